@@ -56,3 +56,10 @@ def lower_ascii(col):
 
 def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
+def sliced(batches, rows: int = 256):
+    """Arrow batches cut into smaller ones, so that what a worker makes of a batch stays small."""
+    for b in batches:
+        for k in range(0, max(b.num_rows, 1), rows):
+            yield b.slice(k, rows)
