@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import byte_bpe, exact_dedup, fingerprints, mixing, toxicity, url_filter
+from . import byte_bpe, exact_dedup, fingerprints, mixing, near_dedup, toxicity, url_filter
 
 
 def queries():
     return {
         "op1_mix_sources": mixing.op1_mix_sources,
         "op4_fingerprints": fingerprints.op4_fingerprints,
+        "op5_near_dedup": near_dedup.op5_near_dedup,
         "op6_toxicity": toxicity.op6_toxicity,
         "op7_byte_bpe": byte_bpe.op7_byte_bpe,
         "op2_url_filter": url_filter.op2_url_filter,
