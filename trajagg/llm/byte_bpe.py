@@ -27,16 +27,17 @@ import base64
 import hashlib
 import heapq
 import json
-import pickle
 import zlib
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from .common import discard, documents, shuffle_partitions, sliced, stored
 
-DICTIONARY_WORDS, DICTIONARY_BYTES, FOLD_BYTES, SLOTS = 300_000, 32, 48, 1 << 16
+DICTIONARY_WORDS, DICTIONARY_BYTES, FOLD_BYTES, SLOTS = 300_000, 32, 48, 1 << 14
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -53,34 +54,47 @@ def rank_literal(ranks: dict[bytes, int]):
     return F.from_json(F.lit(json.dumps(slots)), "array<map<string,int>>")
 
 
+def latin(word):
+    return F.decode(F.encode(word, "UTF-8"), "ISO-8859-1")
+
+
 def rank_of(table, piece):
     return F.try_element_at(F.get(table, F.pmod(F.crc32(F.encode(piece, "UTF-8")), F.lit(SLOTS)).cast("int")), piece)
 
 
-def merged_ids(word, table):
+def bound(value, use):
+    """``use(value)`` with the value computed once."""
+    return F.get(F.transform(F.array(value), use), F.lit(0))
+
+
+def merged_ids(word, ranks_column):
     """array<int> of the ids of ``word``, a latin-1 string (one character for each byte)."""
+    return bound(ranks_column, lambda table: fold(word, table))  # the literal stands in the plan once
 
-    def bound(value, use):
-        return F.get(F.transform(F.array(value), use), F.lit(0))
 
+def fold(word, table):
+    none = F.array().cast("array<int>")
     n = F.length(word)
     pieces = F.transform(F.sequence(F.lit(1), n), lambda i: F.substring(word, i, F.lit(1)))
-    first = bound(pieces, lambda p: F.struct(p.alias("p"), F.when(F.size(p) > 1, F.transform(F.sequence(F.lit(0), F.size(p) - 2), lambda i: rank_of(table, F.concat(F.get(p, i), F.get(p, i + 1))))).otherwise(F.array().cast("array<int>")).alias("r")))
+
+    def start(p):
+        pairs = F.transform(F.sequence(F.lit(0), F.size(p) - 2), lambda i: rank_of(table, F.concat(F.get(p, i), F.get(p, i + 1))))
+        return F.struct(p.alias("p"), F.when(F.size(p) > 1, pairs).otherwise(none).alias("r"))
 
     def merge(s, _):
         p, r = s["p"], s["r"]
 
         def at(j):  # j: place of the pair, from 1
             new = F.concat(F.get(p, j - 1), F.get(p, j))
-            left = F.when(j > 1, F.concat(F.slice(r, F.lit(1), j - 2), F.array(rank_of(table, F.concat(F.get(p, j - 2), new))))).otherwise(F.array().cast("array<int>"))
-            right = F.when(j < F.size(r), F.concat(F.array(rank_of(table, F.concat(new, F.get(p, j + 1)))), F.slice(r, j + 2, F.size(r)))).otherwise(F.array().cast("array<int>"))
+            left = F.when(j > 1, F.concat(F.slice(r, F.lit(1), j - 2), F.array(rank_of(table, F.concat(F.get(p, j - 2), new))))).otherwise(none)
+            right = F.when(j < F.size(r), F.concat(F.array(rank_of(table, F.concat(new, F.get(p, j + 1)))), F.slice(r, j + 2, F.size(r)))).otherwise(none)
             return F.struct(F.concat(F.slice(p, F.lit(1), j - 1), F.array(new), F.slice(p, j + 2, F.size(p))).alias("p"), F.concat(left, right).alias("r"))
 
         return bound(F.array_min(r), lambda m: F.when(m.isNull(), s).otherwise(bound(F.array_position(r, m).cast("int"), at)))
 
-    folded = F.aggregate(F.sequence(F.lit(2), F.greatest(n, F.lit(2))), first, merge, lambda s: F.transform(s["p"], lambda x: rank_of(table, x)))
+    folded = F.aggregate(F.sequence(F.lit(2), F.greatest(n, F.lit(2))), bound(pieces, start), merge, lambda s: F.transform(s["p"], lambda x: rank_of(table, x)))
     whole = rank_of(table, word)
-    return F.when(n == 0, F.array().cast("array<int>")).when(whole.isNotNull(), F.array(whole)).otherwise(folded)
+    return F.when(n == 0, none).when(whole.isNotNull(), F.array(whole)).otherwise(folded)
 
 
 def decoded_bytes(ids, ranks: dict[bytes, int]):
@@ -123,8 +137,6 @@ def heap_merge(piece: bytes, ranks: dict[bytes, int]) -> list[int]:
 def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schema: str, id_col: str = "doc_id", text_col: str = "text", dictionary_words: int = DICTIONARY_WORDS) -> DataFrame:
     """Encode whole texts.  ``finish(ids: numpy int32 array, decoded: bytes)`` makes a text's output values for the columns of ``schema``
     (beside the id), so that the ids themselves need not leave the worker."""
-    import numpy as np
-
     spark = docs.sparkSession
     table = rank_literal(ranks)
     texts = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
@@ -138,30 +150,30 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
         if room < 0:
             break
         least = s["count"]
-    known: list = []
-    if least is not None:
-        frequent = counts.filter((F.col("count") >= least) & (F.octet_length("word") <= DICTIONARY_BYTES)).select("word", F.decode(F.encode("word", "UTF-8"), "ISO-8859-1").alias("latin"))
-        known = [(r["word"], r["ids"]) for r in frequent.repartition(shuffle_partitions(spark)).select("word", merged_ids(F.col("latin"), table).alias("ids")).collect()]
+    frequent = counts.filter(F.lit(False) if least is None else (F.col("count") >= least) & (F.octet_length("word") <= DICTIONARY_BYTES))
+    frequent = frequent.repartition(2 * shuffle_partitions(spark)).select("word", merged_ids(latin(F.col("word")), table).alias("ids")).toArrow()
     discard(counts)
-    shared = spark.sparkContext.broadcast(pickle.dumps((known, ranks)))
-    del known
-    out_type = spark.createDataFrame([], schema).schema if isinstance(schema, str) else schema
-    id_type = texts.schema["id"].dataType
+    sink = pa.BufferOutputStream()
+    with pa.ipc.new_stream(sink, frequent.schema) as w:
+        w.write_table(frequent)
+    shared = spark.sparkContext.broadcast((sink.getvalue().to_pybytes(), ranks))
+    del frequent, sink
+    out_type = spark.createDataFrame([], schema).schema
+    id_type = texts.schema["id"].dataType.simpleString()
     names = out_type.names
 
     def to_codes(batches):
         import regex
 
-        known, ranks = pickle.loads(shared.value)
-        place = {w: k for k, (w, _) in enumerate(known)}
-        del known
+        known, ranks = shared.value
+        place = {w: k for k, w in enumerate(pa.ipc.open_stream(known).read_all().column("word").to_pylist())}
         find = regex.compile(pattern).findall
         for batch in sliced(batches):
             codes, others, longs = [], [], []
             for t in batch.column(1).to_pylist():
                 words = find(t)
                 row = list(map(place.get, words))
-                new: dict[str, int] = {}  # odd below 0: a word to fold; even below 0: a long one, merged here
+                new: dict[str, int] = {}  # words that the dictionary lacks: -1, -2, ...
                 short: list[str] = []
                 long: list[list[int]] = []
                 if None in row:
@@ -169,11 +181,11 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
                         if c is None:
                             w = words[k]
                             if (seen := new.get(w)) is None:
+                                seen = new[w] = -1 - len(short)
                                 if len(w) > FOLD_BYTES:
+                                    short.append("")
                                     long.append(heap_merge(w.encode(), ranks))
-                                    seen = new[w] = -2 * len(long)
                                 else:
-                                    seen = new[w] = -2 * len(short) - 1
                                     short.append(w.encode().decode("latin-1"))
                             row[k] = seen
                 codes.append(np.array(row, np.int32).tobytes())
@@ -182,30 +194,38 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(codes, pa.binary()), pa.array(others, pa.list_(pa.string())), pa.array(longs, pa.list_(pa.list_(pa.int32())))], ["id", "codes", "others", "longs"])
 
     def to_ids(batches):
-        known, ranks = pickle.loads(shared.value)
-        word_ids = [np.array(i, np.int32) for _, i in known]
-        del known
+        known, ranks = shared.value
+        lists = pa.ipc.open_stream(known).read_all().column("ids").combine_chunks()
+        lists = lists.chunk(0) if isinstance(lists, pa.ChunkedArray) else lists
+        values, ends = lists.values.to_numpy(zero_copy_only=False).astype(np.int32), lists.offsets.to_numpy().astype(np.int64)
         pieces = [b""] * (max(ranks.values(), default=-1) + 1)
         for p, r in ranks.items():
             pieces[r] = p
         for batch in sliced(batches):
+            own: list[int] = []  # ids of the words that the dictionary lacks, of all texts of the slice
+            own_ends, codes = [len(values)], []
+            for c, others, longs in zip(*(batch.column(k).to_pylist() for k in (1, 2, 3)), strict=True):
+                c = np.frombuffer(c, np.int32).astype(np.int64)
+                codes.append(np.where(c < 0, len(ends) - 1 + len(own_ends) - 1 - 1 - c, c))
+                long = iter(longs)
+                for o in others:
+                    own += o or next(long)
+                    own_ends.append(len(values) + len(own))
+            starts = np.concatenate((ends[:-1], own_ends[:-1])).astype(np.int64)
+            sizes = np.concatenate((np.diff(ends), np.diff(own_ends))).astype(np.int64)
+            table = np.concatenate((values, np.array(own, np.int32)))
             made = []
-            for codes, others, longs in zip(*(batch.column(k).to_pylist() for k in (1, 2, 3)), strict=True):
-                parts = [word_ids[c] if c >= 0 else (others[-c // 2] if c % 2 else longs[-c // 2 - 1]) for c in np.frombuffer(codes, np.int32).tolist()]
-                ids = np.concatenate(parts).astype(np.int32) if parts else np.zeros(0, np.int32)
+            for c in codes:
+                n = sizes[c]
+                to = np.cumsum(n)
+                ids = table[np.repeat(starts[c] - to + n, n) + np.arange(to[-1] if len(to) else 0)]
                 made.append(finish(ids, b"".join(map(pieces.__getitem__, ids.tolist()))))
-            yield pa.RecordBatch.from_pydict({"id": batch.column(0)} | {c: [m[k] for m in made] for k, c in enumerate(names)}, pa.schema([("id", batch.schema.field(0).type), *((f.name, arrow_type(f.dataType)) for f in out_type)]))
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([m[k] for m in made], to_arrow_type(f.dataType)) for k, f in enumerate(out_type))], ["id", *names])
 
-    coded = texts.mapInArrow(to_codes, f"id {id_type.simpleString()}, codes binary, others array<string>, longs array<array<int>>")
-    coded = coded.withColumn("others", F.transform("others", lambda w: merged_ids(w, table)))
+    coded = texts.mapInArrow(to_codes, f"id {id_type}, codes binary, others array<string>, longs array<array<int>>")
+    coded = coded.withColumn("others", bound(table, lambda t: F.transform("others", lambda w: fold(w, t))))
     columns = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in out_type)
-    return coded.mapInArrow(to_ids, f"id {id_type.simpleString()}, {columns}").withColumnRenamed("id", id_col)
-
-
-def arrow_type(kind):
-    from pyspark.sql.pandas.types import to_arrow_type
-
-    return to_arrow_type(kind)
+    return coded.mapInArrow(to_ids, f"id {id_type}, {columns}").withColumnRenamed("id", id_col)
 
 
 def digest(ids, decoded: bytes):
