@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import byte_bpe, exact_dedup, fingerprints, mixing, near_dedup, toxicity, url_filter
+from . import byte_bpe, exact_dedup, fingerprints, mixing, near_dedup, repeats, toxicity, url_filter
 
 
 def queries():
@@ -14,6 +14,7 @@ def queries():
         "op7_byte_bpe": byte_bpe.op7_byte_bpe,
         "op2_url_filter": url_filter.op2_url_filter,
         "op8_exact_dedup": exact_dedup.op8_exact_dedup,
+        "op10_suffix_dedup": repeats.op10_suffix_dedup,
     }
 
 
