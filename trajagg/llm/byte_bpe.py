@@ -1,9 +1,9 @@
 """Byte-level BPE encoding and decoding with Spark higher-order functions.
 
-The merging itself is one column expression, ``merged_ids``: a word's bytes are an array of one-byte pieces, and a fold merges
-the adjacent pair of lowest rank (the leftmost of equals) until none has a rank.  The ranks are a literal map inside the
-expression, held as an array of small maps picked by a hash so that a look-up does not grow with the vocabulary.  The fold keeps the ranks of
-all adjacent pairs beside the pieces and renews two of them at each merge.
+The merging itself is one column expression, ``merged_ids``: a word is the array of its bytes (as ids), and a fold merges the adjacent
+pair of lowest rank (the leftmost of equals) until none has a rank.  The ranks are a literal map inside the expression, from pairs of ids to the id they
+make, laid out as a hash table so that a look-up does not grow with the vocabulary.  The fold keeps the ranks of all adjacent
+pairs beside the ids and renews two of them at each merge.
 
 Each distinct word is worth folding once, but words are too many to join each occurrence in a text with them (that would shuffle
 several times the corpus).  So:
@@ -37,7 +37,7 @@ from pyspark.sql.pandas.types import to_arrow_type
 
 from .common import discard, documents, shuffle_partitions, sliced, stored
 
-DICTIONARY_WORDS, DICTIONARY_BYTES, FOLD_BYTES, SLOTS = 300_000, 32, 48, 1 << 14
+DICTIONARY_WORDS, DICTIONARY_BYTES, FOLD_BYTES = 300_000, 32, 48
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -45,21 +45,48 @@ def read_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(a): int(b) for a, b in (line.split() for line in f if line.strip())}
 
 
+def pair_ranks(ranks: dict[bytes, int]) -> dict[tuple[int, int], int]:
+    """(left id, right id) to the rank of what they merge to."""
+    return {(ranks[t[:k]], ranks[t[k:]]): r for t, r in ranks.items() for k in range(1, len(t)) if t[:k] in ranks and t[k:] in ranks}
+
+
+def slots_of(key: int, size: int) -> tuple[int, int]:
+    return key * 4093 % 1000000007 % size, key * 8191 % 715827883 % size + size
+
+
 def rank_literal(ranks: dict[bytes, int]):
-    """The ranks as a foldable column: SLOTS small maps from latin-1 pieces to ranks; the slot is the CRC-32 of the piece's UTF-8 form."""
-    slots: list[dict] = [{} for _ in range(SLOTS)]
-    for piece, rank in ranks.items():
-        text = piece.decode("latin-1")
-        slots[zlib.crc32(text.encode()) % SLOTS][text] = rank
-    return F.from_json(F.lit(json.dumps(slots)), "array<map<string,int>>")
+    """(table, size): the ranks of pairs as a literal hash map, two possible slots a pair, each slot key << 20 | rank (-1: free)."""
+    pairs = {a << 20 | b: r for (a, b), r in pair_ranks(ranks).items()}
+    size = 16
+    while size < 1.3 * len(pairs):
+        size *= 2
+    while True:
+        table = [-1] * (2 * size)
+        if all(_place(table, size, k, k << 20 | r) for k, r in pairs.items()):
+            return F.from_json(F.lit(json.dumps(table)), "array<bigint>"), size
+        size *= 2
+
+
+def _place(table: list[int], size: int, key: int, entry: int) -> bool:
+    at = slots_of(key, size)[0]
+    for _ in range(500):
+        entry, table[at] = table[at], entry
+        if entry < 0:
+            return True
+        at = sum(slots_of(entry >> 20, size)) - at
+    return False
 
 
-def latin(word):
-    return F.decode(F.encode(word, "UTF-8"), "ISO-8859-1")
+def rank_of(table, size, a, b):
+    """The rank of the pair of ids, or null."""
+    key = F.shiftleft(a.cast("long"), 20).bitwiseOR(b.cast("long"))
 
+    def at(times, prime, base):
+        return F.get(table, (key * F.lit(times) % F.lit(prime) % F.lit(size) + F.lit(base)).cast("int"))
 
-def rank_of(table, piece):
-    return F.try_element_at(F.get(table, F.pmod(F.crc32(F.encode(piece, "UTF-8")), F.lit(SLOTS)).cast("int")), piece)
+    one, two = at(4093, 1000000007, 0), at(8191, 715827883, size)
+    rank = lambda e: e.bitwiseAND(F.lit((1 << 20) - 1)).cast("int")
+    return F.when(F.shiftright(one, 20) == key, rank(one)).when(F.shiftright(two, 20) == key, rank(two))
 
 
 def bound(value, use):
@@ -67,34 +94,30 @@ def bound(value, use):
     return F.get(F.transform(F.array(value), use), F.lit(0))
 
 
-def merged_ids(word, ranks_column):
-    """array<int> of the ids of ``word``, a latin-1 string (one character for each byte)."""
-    return bound(ranks_column, lambda table: fold(word, table))  # the literal stands in the plan once
-
-
-def fold(word, table):
+def merged_ids(start, table, size):
+    """array<int>: the ids of a word that is given as the array of its bytes' ids, by a fold that merges one pair a step."""
     none = F.array().cast("array<int>")
-    n = F.length(word)
-    pieces = F.transform(F.sequence(F.lit(1), n), lambda i: F.substring(word, i, F.lit(1)))
 
-    def start(p):
-        pairs = F.transform(F.sequence(F.lit(0), F.size(p) - 2), lambda i: rank_of(table, F.concat(F.get(p, i), F.get(p, i + 1))))
+    def first(p):
+        pairs = F.transform(F.sequence(F.lit(0), F.size(p) - 2), lambda i: rank_of(table, size, F.get(p, i), F.get(p, i + 1)))
         return F.struct(p.alias("p"), F.when(F.size(p) > 1, pairs).otherwise(none).alias("r"))
 
     def merge(s, _):
         p, r = s["p"], s["r"]
 
-        def at(j):  # j: place of the pair, from 1
-            new = F.concat(F.get(p, j - 1), F.get(p, j))
-            left = F.when(j > 1, F.concat(F.slice(r, F.lit(1), j - 2), F.array(rank_of(table, F.concat(F.get(p, j - 2), new))))).otherwise(none)
-            right = F.when(j < F.size(r), F.concat(F.array(rank_of(table, F.concat(new, F.get(p, j + 1)))), F.slice(r, j + 2, F.size(r)))).otherwise(none)
-            return F.struct(F.concat(F.slice(p, F.lit(1), j - 1), F.array(new), F.slice(p, j + 2, F.size(p))).alias("p"), F.concat(left, right).alias("r"))
+        def at(m, j):  # j: place of the pair, from 1; m: its rank, which is the id of what it makes
+            left = F.when(j > 1, F.concat(F.slice(r, F.lit(1), j - 2), F.array(rank_of(table, size, F.get(p, j - 2), m)))).otherwise(none)
+            right = F.when(j < F.size(r), F.concat(F.array(rank_of(table, size, m, F.get(p, j + 1))), F.slice(r, j + 2, F.size(r)))).otherwise(none)
+            return F.struct(F.concat(F.slice(p, F.lit(1), j - 1), F.array(m), F.slice(p, j + 2, F.size(p))).alias("p"), F.concat(left, right).alias("r"))
+
+        return bound(F.array_min(r), lambda m: F.when(m.isNull(), s).otherwise(bound(F.array_position(r, m).cast("int"), lambda j: at(m, j))))
 
-        return bound(F.array_min(r), lambda m: F.when(m.isNull(), s).otherwise(bound(F.array_position(r, m).cast("int"), at)))
+    return F.aggregate(F.sequence(F.lit(2), F.greatest(F.size(start), F.lit(2))), bound(start, first), merge, lambda s: s["p"])
 
-    folded = F.aggregate(F.sequence(F.lit(2), F.greatest(n, F.lit(2))), bound(pieces, start), merge, lambda s: F.transform(s["p"], lambda x: rank_of(table, x)))
-    whole = rank_of(table, word)
-    return F.when(n == 0, none).when(whole.isNotNull(), F.array(whole)).otherwise(folded)
+
+def byte_ids(word: bytes, ranks: dict[bytes, int]) -> list[int]:
+    """What the fold of a word starts from: the word itself where it is in the vocabulary, else its bytes."""
+    return [ranks[word]] if word in ranks else [ranks[word[i : i + 1]] for i in range(len(word))]
 
 
 def decoded_bytes(ids, ranks: dict[bytes, int]):
@@ -138,7 +161,7 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
     """Encode whole texts.  ``finish(ids: numpy int32 array, decoded: bytes)`` makes a text's output values for the columns of ``schema``
     (beside the id), so that the ids themselves need not leave the worker."""
     spark = docs.sparkSession
-    table = rank_literal(ranks)
+    table, size = rank_literal(ranks)
     texts = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
 
     split = texts.select(F.explode(F.regexp_extract_all("text", F.lit("(?U)" + pattern), F.lit(0))).alias("word"))
@@ -151,7 +174,13 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
             break
         least = s["count"]
     frequent = counts.filter(F.lit(False) if least is None else (F.col("count") >= least) & (F.octet_length("word") <= DICTIONARY_BYTES))
-    frequent = frequent.repartition(2 * shuffle_partitions(spark)).select("word", merged_ids(latin(F.col("word")), table).alias("ids")).toArrow()
+
+    def to_bytes(batches):
+        for batch in sliced(batches, 4096):
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([byte_ids(w.encode(), ranks) for w in batch.column(0).to_pylist()], pa.list_(pa.int32()))], ["word", "start"])
+
+    frequent = frequent.repartition(2 * shuffle_partitions(spark)).select("word").mapInArrow(to_bytes, "word string, start array<int>")
+    frequent = frequent.select("word", bound(table, lambda t: merged_ids(F.col("start"), t, size)).alias("ids")).toArrow()
     discard(counts)
     sink = pa.BufferOutputStream()
     with pa.ipc.new_stream(sink, frequent.schema) as w:
@@ -174,7 +203,7 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
                 words = find(t)
                 row = list(map(place.get, words))
                 new: dict[str, int] = {}  # words that the dictionary lacks: -1, -2, ...
-                short: list[str] = []
+                short: list[list[int]] = []
                 long: list[list[int]] = []
                 if None in row:
                     for k, c in enumerate(row):
@@ -183,15 +212,15 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
                             if (seen := new.get(w)) is None:
                                 seen = new[w] = -1 - len(short)
                                 if len(w) > FOLD_BYTES:
-                                    short.append("")
+                                    short.append([])
                                     long.append(heap_merge(w.encode(), ranks))
                                 else:
-                                    short.append(w.encode().decode("latin-1"))
+                                    short.append(byte_ids(w.encode(), ranks))
                             row[k] = seen
                 codes.append(np.array(row, np.int32).tobytes())
                 others.append(short)
                 longs.append(long)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(codes, pa.binary()), pa.array(others, pa.list_(pa.string())), pa.array(longs, pa.list_(pa.list_(pa.int32())))], ["id", "codes", "others", "longs"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(codes, pa.binary()), pa.array(others, pa.list_(pa.list_(pa.int32()))), pa.array(longs, pa.list_(pa.list_(pa.int32())))], ["id", "codes", "others", "longs"])
 
     def to_ids(batches):
         known, ranks = shared.value
@@ -222,8 +251,8 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
                 made.append(finish(ids, b"".join(map(pieces.__getitem__, ids.tolist()))))
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([m[k] for m in made], to_arrow_type(f.dataType)) for k, f in enumerate(out_type))], ["id", *names])
 
-    coded = texts.mapInArrow(to_codes, f"id {id_type}, codes binary, others array<string>, longs array<array<int>>")
-    coded = coded.withColumn("others", bound(table, lambda t: F.transform("others", lambda w: fold(w, t))))
+    coded = texts.mapInArrow(to_codes, f"id {id_type}, codes binary, others array<array<int>>, longs array<array<int>>")
+    coded = coded.withColumn("others", bound(table, lambda t: F.transform("others", lambda w: merged_ids(w, t, size))))
     columns = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in out_type)
     return coded.mapInArrow(to_ids, f"id {id_type}, {columns}").withColumnRenamed("id", id_col)
 
