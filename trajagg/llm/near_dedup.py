@@ -9,7 +9,9 @@
    the members of other components, so a round is linear in the rows.  Candidates pass a size bound and the collision-corrected Jaccard estimate
    of their registers (kept down to five standard errors under the limit), then the exact test on full shingle sets.
 5. Links are joined into components; groups that are one component are settled.  After ``ROUNDS`` rounds, what is left is finished exactly: in the
-   groups still split, all members are compared with all of other components by their registers, in blocks, and what passes is tested in full.
+   groups still split, members are compared with those of other components by their registers, in blocks of ``BLOCK`` members and only in the first
+   band that a pair shares; members with a likely partner are tested on full sets inside the block, which gives out one link for each two
+   components that it joins, not one for each pair.
 
 So no link between different texts is lost once a band is shared, and no group is held by one task.  Tables between steps lie in the shared folder.
 
@@ -21,16 +23,15 @@ share an id are one node of the link graph; a row with a null id goes with an eq
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, documents, sliced, stored
+from .common import discard, documents, shuffle_partitions, sliced, stored
 from .components import components
 from .hashing import U, mix, text_shingles
 
-BUCKETS, MANTISSA, BAND, BANDS, ROUNDS, BLOCK = 128, 10, 5, 25, 4, 512
+BUCKETS, MANTISSA, BAND, BANDS, ROUNDS, BLOCK = 128, 10, 5, 25, 2, 512
 SMALL = 1_000_000  # ids that may be broadcast: 16 MB
 
 
@@ -117,24 +118,23 @@ def keyed(reps: DataFrame) -> DataFrame:
 
 def likely(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     """The distinct pairs (a, b) that pass the size bound and the estimate."""
-    least = percent / 100 - 5 * (percent / 100 * (1 - percent / 100) / BUCKETS) ** 0.5
-
     def run(batches):
         for b in batches:
             if b.num_rows:
                 na, nb = (b.column(k).to_numpy(zero_copy_only=False) for k in (2, 3))
                 ra, rb = (np.frombuffer(b"".join(b.column(k).to_pylist()), np.uint16).reshape(-1, BUCKETS) for k in (4, 5))
-                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1)], ["a", "b"]).filter(pa.array(pass_mark(ra, rb, na, nb, least)))
+                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1)], ["a", "b"]).filter(pa.array(pass_mark(ra, rb, na, nb, percent)))
 
     side = reps.select("rep", "n", "regs")
     joined = pairs.join(side.toDF("a", "na", "ra"), "a").join(side.toDF("b", "nb", "rb"), "b").filter(F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent)
     return joined.select("a", "b", "na", "nb", "ra", "rb").mapInArrow(run, "a long, b long")
 
 
-def pass_mark(ra, rb, na, nb, least):
-    """Few full registers say little: such pairs always go on to the full test."""
-    few = np.minimum((ra != 0).sum(axis=-1), (rb != 0).sum(axis=-1)) < 48
-    return few | (estimate(ra, rb, na, nb) >= least)
+def pass_mark(ra, rb, na, nb, percent):
+    """Pairs whose estimate lies at most five standard errors (of the registers that are full in either) under the limit."""
+    p = percent / 100
+    either = np.maximum(((ra != 0) | (rb != 0)).sum(axis=-1), 1)
+    return estimate(ra, rb, na, nb) >= p - 5 * np.sqrt(p * (1 - p) / either)
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -161,32 +161,122 @@ def split_groups(members: DataFrame, labels: DataFrame | None, turn: int) -> Dat
     return rows.join(groups.select("key", F.col("pick.rep").alias("pivot"), F.col("pick.c").alias("pc")), "key")
 
 
-def block_pairs(rows: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
-    """All likely pairs across components inside the groups that are left, compared in blocks of members."""
-    least = percent / 100 - 5 * (percent / 100 * (1 - percent / 100) / BUCKETS) ** 0.5
-    same = rows.groupBy("key").agg(F.count("*").alias("m"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("s"))
-    once = same.groupBy("m", "s").agg(F.min("key").alias("key"))  # bands that gather the same members are one group
-    cut = F.ceil(F.col("m") / F.lit(BLOCK)).cast("int")
-    rows = rows.join(once, "key").withColumn("cut", cut).withColumn("at", F.pmod(F.xxhash64("rep"), F.col("cut")).cast("int"))
+def in_blocks(rows: DataFrame) -> DataFrame:
+    """``key, i, j, at, rep, c``: groups dealt as pairs of blocks of about ``BLOCK`` members, each member to the pairs that hold its block."""
+    sizes = rows.groupBy("key").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("cut"))
+    rows = rows.join(sizes, "key").withColumn("at", F.pmod(F.xxhash64("rep"), F.col("cut")).cast("int"))
     spread = rows.select("key", "rep", "c", "at", F.explode(F.sequence(F.lit(0), F.col("cut") - 1)).alias("other"))
-    spread = spread.select("key", "rep", "c", F.least("at", "other").alias("i"), F.greatest("at", "other").alias("j"), (F.col("at") <= F.col("other")).alias("left")).distinct()
-    spread = spread.join(reps.select("rep", "n", "regs"), "rep")
-
-    def compare(g: pd.DataFrame) -> pd.DataFrame:
-        g = g.reset_index(drop=True)
-        regs = np.frombuffer(b"".join(g["regs"]), np.uint16).reshape(-1, BUCKETS)
-        n, c, rep = g["n"].to_numpy(), g["c"].to_numpy(), g["rep"].to_numpy()
-        a, b = [], []
-        for k in range(len(g) - 1):
-            rest = np.arange(k + 1, len(g))
-            rest = rest[(c[rest] != c[k]) & (np.minimum(n[rest], n[k]) * 100 >= np.maximum(n[rest], n[k]) * percent)]
-            if len(rest):
-                rest = rest[pass_mark(regs[rest], regs[k][None], n[rest], n[k], least)]
-                a += [rep[k]] * len(rest)
-                b += rep[rest].tolist()
-        return pd.DataFrame({"a": np.minimum(a, b).astype(np.int64), "b": np.maximum(a, b).astype(np.int64)}) if a else pd.DataFrame({"a": pd.Series(dtype="int64"), "b": pd.Series(dtype="int64")})
-
-    return spread.groupBy("key", "i", "j").applyInPandas(compare, "a long, b long").distinct()
+    return spread.select("key", F.least("at", "other").alias("i"), F.greatest("at", "other").alias("j"), "at", "rep", "c")
+
+
+def whole_runs(batches, names):
+    """Tables that hold whole runs of equal ``names``, with the runs' bounds; the rows come sorted by them."""
+    held = None
+    for batch in _then_none(batches):
+        parts = ([held] if held is not None else []) + ([pa.Table.from_batches([batch])] if batch is not None and batch.num_rows else [])
+        if not parts:
+            continue
+        table = pa.concat_tables(parts).combine_chunks()
+        cols = [table.column(c).to_numpy() for c in names]
+        turn = np.flatnonzero(np.logical_or.reduce([c[1:] != c[:-1] for c in cols])) + 1
+        if batch is None:
+            yield table, np.concatenate(([0], turn, [table.num_rows]))
+        elif len(turn):
+            held = table.slice(turn[-1])
+            yield table.slice(0, turn[-1]), np.concatenate(([0], turn))
+        else:
+            held = table
+
+
+def _then_none(batches):
+    yield from batches
+    yield None
+
+
+class Members:
+    """Columns of a table of group members, and the pairs of a run that are to be looked at."""
+
+    def __init__(self, table: pa.Table, percent: int):
+        self.key, self.i, self.j, self.at, self.rep, self.c, self.n = (table.column(k).to_numpy() for k in ("key", "i", "j", "at", "rep", "c", "n"))
+        self.c, self.percent = self.c.copy(), percent
+        self.regs = np.frombuffer(b"".join(table.column("regs").to_pylist()), np.uint16).reshape(-1, BUCKETS)
+        bands = band_keys(np.stack([filled(r) for r in self.regs]))
+        self.bands, self.band = bands, (bands == self.key[:, None]).argmax(axis=1)
+
+    def good(self, a, b):
+        """Of pairs of rows: in different components, sizes fit, this is the first band that they share, the estimate passes."""
+        ok = (self.c[a] != self.c[b]) & (np.minimum(self.n[a], self.n[b]) * 100 >= np.maximum(self.n[a], self.n[b]) * self.percent)
+        ok &= (self.bands[a] == self.bands[b]).argmax(axis=1) == self.band[a]
+        pick = np.flatnonzero(ok)
+        ok[pick] = pass_mark(self.regs[a[pick]], self.regs[b[pick]], self.n[a[pick]], self.n[b[pick]], self.percent)
+        return ok
+
+    def partners(self, k: int, lo: int, hi: int):
+        rest = np.arange(k + 1, hi)
+        if self.i[k] != self.j[k]:  # two blocks: pairs within one are looked at elsewhere
+            rest = rest[self.at[rest] != self.at[k]]
+        return rest[self.good(np.full(len(rest), k), rest)] if len(rest) else rest
+
+
+def candidates_left(rows: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
+    """``key, rep, c`` of the members with a likely partner in another component of their group."""
+    parts = 4 * _parts(rows)
+    spread = in_blocks(rows).join(reps.select("rep", "n", "regs"), "rep").repartition(parts, "key", "i", "j").sortWithinPartitions("key", "i", "j", "rep")
+
+    def run(batches):
+        for table, bounds in whole_runs(batches, ("key", "i", "j")):
+            m = Members(table, percent)
+            hit = np.zeros(table.num_rows, bool)
+            twos = bounds[:-1][np.diff(bounds) == 2]
+            good = twos[m.good(twos, twos + 1)] if len(twos) else twos
+            hit[good] = hit[good + 1] = True
+            for lo, hi in zip(bounds[:-1], bounds[1:], strict=True):
+                for k in range(lo, hi) if hi - lo > 2 else ():
+                    with_k = m.partners(k, lo, hi)
+                    if len(with_k):
+                        hit[k] = hit[with_k] = True
+            yield pa.RecordBatch.from_arrays([pa.array(m.key[hit]), pa.array(m.rep[hit]), pa.array(m.c[hit])], ["key", "rep", "c"])
+
+    names = ["key", "i", "j", "at", "rep", "c", "n", "regs"]
+    return spread.select(*names).mapInArrow(run, "key long, rep long, c long").distinct()
+
+
+def block_links(rows: DataFrame, reps: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links that join all components of the groups which have a link at all: likely partners are tested on full sets inside
+    the block, and a member is no longer tested against what it has been joined with, so at most one link a member comes out."""
+    parts = 4 * _parts(rows)
+    spread = in_blocks(rows).join(reps.select("rep", "n", "regs"), "rep").join(sets.toDF("rep", "grams"), "rep")
+    spread = spread.repartition(parts, "key", "i", "j").sortWithinPartitions("key", "i", "j", "rep")
+
+    def run(batches):
+        small = (piece for b in batches for piece in sliced([b], 1024))
+        for table, bounds in whole_runs(small, ("key", "i", "j")):
+            m = Members(table, percent)
+            grams = [np.frombuffer(g, U) for g in table.column("grams").to_pylist()]
+            a, b = [], []
+            for lo, hi in zip(bounds[:-1], bounds[1:], strict=True):
+                for k in range(lo, hi):
+                    rest = m.partners(k, lo, hi)
+                    if not len(rest):
+                        continue
+                    x, y = grams[k], np.concatenate([grams[r] for r in rest])
+                    found = x[np.minimum(np.searchsorted(x, y), len(x) - 1)] == y
+                    size = np.array([len(grams[r]) for r in rest])
+                    both = np.add.reduceat(found, np.cumsum(size) - size)
+                    for r in rest[100 * both >= percent * (len(x) + size - both)]:
+                        if m.c[r] != m.c[k]:
+                            a.append(m.rep[k])
+                            b.append(m.rep[r])
+                            part = m.c[lo:hi]
+                            part[part == m.c[r]] = m.c[k]
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b), pa.int64()), pa.array(np.maximum(a, b), pa.int64())], ["a", "b"]) if a else pa.RecordBatch.from_pydict({"a": pa.array([], pa.int64()), "b": pa.array([], pa.int64())})
+
+    names = ["key", "i", "j", "at", "rep", "c", "n", "regs", "grams"]
+    return spread.select(*names).mapInArrow(run, "a long, b long")
+
+
+def _parts(df: DataFrame) -> int:
+    return shuffle_partitions(df.sparkSession)
 
 
 def near_groups(docs: DataFrame, shingle: int = 3, percent: int = 85, id_col: str = "doc_id", text_col: str = "text", rounds: int = ROUNDS) -> DataFrame:
@@ -209,9 +299,11 @@ def near_groups(docs: DataFrame, shingle: int = 3, percent: int = 85, id_col: st
         if turn < rounds:
             pairs = left.filter("c <> pc").select(F.least("rep", "pivot").alias("a"), F.greatest("rep", "pivot").alias("b")).distinct()
             pairs = likely(pairs, reps, percent)
+            links = stored(confirmed(pairs, sets, percent), "near-links")
         else:
-            pairs = block_pairs(left.select("key", "rep", "c"), reps, percent)
-        links = stored(confirmed(pairs, sets, percent), "near-links")
+            likely_left = stored(candidates_left(left.select("key", "rep", "c"), reps, percent), "near-likely")
+            links = stored(block_links(likely_left, reps, sets, percent), "near-links")
+            discard(likely_left)
         members_left = stored(left.select("key", "rep"), "near-members")
         discard(left, members)
         members = members_left
