@@ -10,8 +10,8 @@ out of reach, and most suffixes need none: the work is dealt so that equal strin
    of those segments is cut from the texts and brought to its anchor's shard.
 3. A shard is a run of whole anchors.  In it, windows are narrowed by the bytes common to ``STEP`` neighbouring offsets; contexts that share these with another
    are laid end to end, their suffix array is made by induced sorting, and permuted common prefixes of ``LENGTH`` or more mark repeats.
-4. Anchors with more than ``GROUP`` differing segments (a passage that starts or ends in very many texts) are not gathered: their windows are counted one by
-   one by hash, with map-side combine, so no task holds the group.
+4. Anchors with more than ``GROUP`` differing segments (a passage that starts or ends in very many texts) are not gathered: their windows are narrowed by
+   counts of hashes with map-side combine (``marks_by_narrowing``), so no task holds the group.
 5. Marked ranges go back to the segments' places, are merged for each text, and the texts are cut.
 
 Segments, contexts and the windows of step 4 are compared by 64-bit hashes beside the anchor's own 64 bits.  A text is known by its id and a
@@ -25,6 +25,7 @@ an empty table gives an empty result; other columns are ignored.
 from __future__ import annotations
 
 import hashlib
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -36,6 +37,7 @@ from .hashing import BASE, U, mix, powers, text_buffer
 from .suffix_array import common_prefixes, induced_sort
 
 LENGTH, GRAM, STEP, GROUP, SHARD_BYTES, SMALL = 200, 32, 24, 512, 4_000_000, 1_000_000
+WIDTHS = (24, 3, 1)
 NO_ID = -(1 << 63)
 
 
@@ -188,35 +190,53 @@ def marks_in_shards(open_segments: DataFrame, length: int, step: int) -> DataFra
     return sorted_in.mapInArrow(run, "h long, seg long, a int, b int")
 
 
-def marks_one_by_one(open_segments: DataFrame, length: int) -> DataFrame:
-    """The same for anchors with very many segments: every window counted by hash."""
-
-    def run(batches):
-        for b in sliced(batches, 512):
-            if not b.num_rows:
-                continue
-            data, bounds = text_buffer(b.column(3))
-            n = b.column(2).to_numpy().astype(np.int64)
-            row = np.repeat(np.arange(b.num_rows), n)
-            at = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
-            start = bounds[row] + at
-            w = span_hash(prefix_values(data), start, start + length)
-            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(row)), b.column(1).take(pa.array(row)), pa.array(at.astype(np.int32)), pa.array(w.view(np.int64))], ["h", "seg", "at", "w"])
-
-    windows = open_segments.select("h", "seg", "len", "bytes").mapInArrow(run, "h long, seg long, at int, w long")
-    twice = windows.groupBy("h", "w").agg(F.count("*").alias("c")).filter("c > 1").select("h", "w")
-    return windows.join(twice, ["h", "w"]).select("h", "seg", F.col("at").alias("a"), F.col("at").alias("b"))
+def marks_by_narrowing(open_segments: DataFrame, length: int, widths=WIDTHS) -> DataFrame:
+    """The same for anchors with very many segments, without gathering them.
+
+    The windows of a segment are cut into ranges of ``width`` neighbouring offsets, each with the bytes that its windows share (core) and all their bytes
+    (context).  A core held once is no repeat; a context held twice is one as a whole; other ranges are cut again with the next width.
+    At width 1 core and context are the window.  Every step is a count by hash with map-side combine."""
+    segments_here = stored(open_segments.select("h", "seg", "off", "len", "bytes"), "repeat-hot")
+    left = segments_here.select("h", "seg", (F.col("off") - F.col("len") + 1).alias("near"), F.col("off").alias("far"))
+    marks = []
+    for width in widths:
+
+        def run(batches, width=width):
+            for b in sliced(batches, 512):
+                if not b.num_rows:
+                    continue
+                data, bounds = text_buffer(b.column(3))
+                off, near, far = (b.column(k).to_numpy().astype(np.int64) for k in (2, 4, 5))
+                n = far // width - near // width + 1
+                row = np.repeat(np.arange(b.num_rows), n)
+                j = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n) + (near // width)[row]
+                near, far = np.maximum(near[row], j * width), np.minimum(far[row], j * width + width - 1)
+                total, anchor = prefix_values(data), bounds[row] + off[row]
+                core = mix(span_hash(total, anchor - j * width, anchor - (j * width + width - 1) + length) + j.astype(U) * BASE)
+                context = mix(span_hash(total, anchor - far, anchor - near + length) + near.astype(U) * BASE + far.astype(U))
+                cols = [b.column(0).take(pa.array(row)), b.column(1).take(pa.array(row)), *(pa.array(x.astype(np.int32)) for x in (off[row] - far, off[row] - near, near, far)), *(pa.array(x.view(np.int64)) for x in (core, context))]
+                yield pa.RecordBatch.from_arrays(cols, ["h", "seg", "a", "b", "near", "far", "core", "context"])
+
+        cut = segments_here.join(left, ["h", "seg"]).select("h", "seg", "off", "bytes", "near", "far")
+        cut = stored(cut.mapInArrow(run, "h long, seg long, a int, b int, near int, far int, core long, context long"), "repeat-ranges")
+        held = stored(cut.groupBy("h", "core", "context").agg(F.count("*").alias("c"), F.min(F.struct("seg", "near", "far")).alias("one")), "repeat-contexts")
+        marks.append(cut.join(held.filter("c > 1").select("h", "core", "context"), ["h", "core", "context"], "left_semi").select("h", "seg", "a", "b"))
+        if width > 1:  # one holder of each context goes on, where its core has others
+            shared = stored(held.groupBy("h", "core").agg(F.count("*").alias("k")).filter("k > 1").select("h", "core"), "repeat-cores")
+            left = stored(held.join(shared, ["h", "core"], "left_semi").select("h", "one.*"), "repeat-left")
+    return reduce(DataFrame.unionByName, marks)
 
 
 def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM, step: int = STEP, group: int = GROUP) -> DataFrame:
     """``id, th, spans``: for each text with repeats, its repeated byte ranges (start, end), ascending and apart.  A table in the shared folder."""
     texts = keyed_texts(docs, id_col, text_col)
     found = stored(find_segments(texts, length, gram), "repeat-segments")
-    anchors = found.groupBy("h").agg(F.count("*").alias("c")).filter("c > 1").select("h")
+    anchors = stored(found.groupBy("h").agg(F.count("*").alias("c")).filter("c > 1").select("h"), "repeat-anchors")
     places = stored(found.join(anchors, "h", "left_semi"), "repeat-places")
-    discard(found)
+    discard(found, anchors)
     kinds = places.groupBy("h", "seg").agg(F.count("*").alias("c"), F.min(F.struct("id", "th", "at")).alias("one"), F.first("off").alias("off"), F.first("len").alias("len"))
-    per = kinds.groupBy("h").agg(F.count("*").alias("d"))
+    kinds = stored(kinds, "repeat-kinds-alone")
+    per = stored(kinds.groupBy("h").agg(F.count("*").alias("d")), "repeat-per-anchor")
     kinds = stored(kinds.join(per, "h"), "repeat-kinds")
     whole = kinds.filter("c > 1").select("h", "seg", F.lit(0).alias("a"), (F.col("len") - 1).cast("int").alias("b"))
 
@@ -238,7 +258,7 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     opened = cut_from.select("text", "s").mapInArrow(cut, "h long, seg long, off int, len int, c long, d long, bytes binary")
     # a text held by repeated rows of one id comes once for each
     opened = stored(opened.dropDuplicates(["h", "seg"]), "repeat-open")
-    marks = whole.unionByName(marks_in_shards(opened.filter(F.col("d") <= group), length, step)).unionByName(marks_one_by_one(opened.filter(F.col("d") > group), length))
+    marks = whole.unionByName(marks_in_shards(opened.filter(F.col("d") <= group), length, step)).unionByName(marks_by_narrowing(opened.filter(F.col("d") > group), length))
     hits = places.join(marks, ["h", "seg"]).select("id", "th", F.struct((F.col("at") + F.col("a")).alias("f"), (F.col("at") + F.col("b") + length).alias("t")).alias("r"))
     spans = stored(hits.groupBy("id", "th").agg(F.sort_array(F.collect_set("r")).alias("r")), "repeat-spans")  # as many as the text has windows at most
     discard(places, kinds, wanted, opened)
