@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -63,3 +64,15 @@ def sliced(batches, rows: int = 256):
     for b in batches:
         for k in range(0, max(b.num_rows, 1), rows):
             yield b.slice(k, rows)
+
+
+@contextmanager
+def arrow_rows(spark: SparkSession, rows: int):
+    """What is computed inside gets Arrow batches of at most ``rows`` rows, so that wide rows do not fill a worker; the session's value returns after."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    spark.conf.set(key, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)

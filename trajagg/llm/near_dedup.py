@@ -27,11 +27,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, documents, shuffle_partitions, sliced, stored
+from .common import arrow_rows, discard, documents, shuffle_partitions, sliced, stored
 from .components import components
 from .hashing import U, mix, text_shingles
 
 BUCKETS, MANTISSA, BAND, BANDS, ROUNDS, BLOCK = 128, 10, 5, 25, 2, 512
+ARROW_ROWS = 2_000
 SMALL = 1_000_000  # ids that may be broadcast: 16 MB
 
 
@@ -281,6 +282,11 @@ def _parts(df: DataFrame) -> int:
 
 def near_groups(docs: DataFrame, shingle: int = 3, percent: int = 85, id_col: str = "doc_id", text_col: str = "text", rounds: int = ROUNDS) -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` for every row of ``docs``."""
+    with arrow_rows(docs.sparkSession, ARROW_ROWS):  # all Python stages run inside, as stored tables
+        return _near_groups(docs, shingle, percent, id_col, text_col, rounds)
+
+
+def _near_groups(docs: DataFrame, shingle: int, percent: int, id_col: str, text_col: str, rounds: int) -> DataFrame:
     rows = stored(sketches(docs, shingle, id_col, text_col), "near-sketches")
     classes = rows.filter("n > 0 and id is not null").groupBy("n", "f1", "f2").agg(F.min("id").alias("rep"), F.count("*").alias("size"), F.first("regs").alias("regs"))
     reps = stored(classes, "near-classes")
