@@ -22,10 +22,11 @@ class Indexed:
 
     points: DataFrame
     catalog: DataFrame
+    pairs: DataFrame | None = None  # the pair relation, where it is stored
 
     @property
     def members(self) -> DataFrame:
-        return self.points.select("leaf_no", "traj_id").distinct()
+        return self.pairs if self.pairs is not None else self.points.select("leaf_no", "traj_id").distinct()
 
 
 def dense_numbers(rows: DataFrame, block, keys: list[str], name: str) -> DataFrame:

@@ -82,7 +82,7 @@ def _(s):
 
 @on("quadtime_catalog", f"{PTS}, {sql.quad()} SELECT leaf_no, d::INTEGER AS d, px, py, slot, {BOX} FROM catalog")
 def _(s):
-    return s.indexed.catalog
+    return INDEX.build(s.points, EVENTS).catalog
 
 
 @on("timequad_catalog", f"{PTS}, {sql.quad(TIMEQUAD)} SELECT leaf_no, d::INTEGER AS d, px, py, slot, {BOX} FROM catalog")

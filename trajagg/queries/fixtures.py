@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..plans import attributes, cover, sampling
 from ..plans.cover import Query
 from ..plans.index import GridIndex, PackedIndex, QuadTimeIndex
-from ..sources import mappings
+from ..sources import mappings, store
 from ..sources.mappings import DAY_US, EVENTS
 
 SEED, REPS, RATIO = 7, 3, 200
@@ -31,6 +31,9 @@ TIMEQUAD = QuadTimeIndex(slot_cap=2000, cell_cap=120, order="time_space")
 GRANULARITIES = (160, 80, 40)
 
 
+_built: dict[tuple[str, str], str] = {}
+
+
 class Setting:
     """Lazily built parts of the setting; nothing is computed until a query's result is."""
 
@@ -41,13 +44,24 @@ class Setting:
     def points(self) -> DataFrame:
         return mappings.user_events(self.spark, self.sf_dir)
 
+    @cached_property
+    def stored(self) -> str:
+        """The index and the attributes are built once for a session and table folder, and stored; queries read them."""
+        key = (self.spark.sparkContext.applicationId, self.sf_dir)
+        if key not in _built:
+            path = store.scratch(self.spark, "index")
+            store.write(INDEX.build(self.points, EVENTS), path)
+            attributes.trajectory_attributes(self.points).write.parquet(f"{path}/attrs")
+            _built[key] = path
+        return _built[key]
+
     @cached_property
     def indexed(self):
-        return INDEX.build(self.points, EVENTS)
+        return store.read(self.spark, self.stored)
 
     @cached_property
     def attrs(self) -> DataFrame:
-        return attributes.trajectory_attributes(self.points)
+        return self.spark.read.parquet(f"{self.stored}/attrs")
 
     @cached_property
     def maps(self) -> DataFrame:
