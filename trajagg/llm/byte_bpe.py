@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
-from .common import discard, documents, shuffle_partitions, sliced, stored
+from .common import discard, documents, shuffle_partitions, sliced, stored, tidy
 
 DICTIONARY_WORDS, DICTIONARY_BYTES, FOLD_BYTES = 300_000, 32, 48
 
@@ -221,6 +221,8 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
                 others.append(short)
                 longs.append(long)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(codes, pa.binary()), pa.array(others, pa.list_(pa.list_(pa.int32()))), pa.array(longs, pa.list_(pa.list_(pa.int32())))], ["id", "codes", "others", "longs"])
+        del place, known, ranks
+        tidy()
 
     def to_ids(batches):
         known, ranks = shared.value
@@ -230,6 +232,7 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
         pieces = [b""] * (max(ranks.values(), default=-1) + 1)
         for p, r in ranks.items():
             pieces[r] = p
+        table = values
         for batch in sliced(batches):
             own: list[int] = []  # ids of the words that the dictionary lacks, of all texts of the slice
             own_ends, codes = [len(values)], []
@@ -250,6 +253,8 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
                 ids = table[np.repeat(starts[c] - to + n, n) + np.arange(to[-1] if len(to) else 0)]
                 made.append(finish(ids, b"".join(map(pieces.__getitem__, ids.tolist()))))
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([m[k] for m in made], to_arrow_type(f.dataType)) for k, f in enumerate(out_type))], ["id", *names])
+        del lists, values, ends, table, pieces, known, ranks
+        tidy()
 
     coded = texts.mapInArrow(to_codes, f"id {id_type}, codes binary, others array<array<int>>, longs array<array<int>>")
     coded = coded.withColumn("others", bound(table, lambda t: F.transform("others", lambda w: merged_ids(w, t, size))))

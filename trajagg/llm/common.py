@@ -59,11 +59,37 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-def sliced(batches, rows: int = 256):
-    """Arrow batches cut into smaller ones, so that what a worker makes of a batch stays small."""
+def sliced(batches, rows: int = 128):
+    """Arrow batches cut into smaller ones, so that what a worker makes of a batch stays small; gives memory back at the end."""
     for b in batches:
         for k in range(0, max(b.num_rows, 1), rows):
             yield b.slice(k, rows)
+    tidy()
+
+
+def tidy() -> None:
+    """Give freed memory back to the system: idle workers stay, and count against their executor."""
+    import ctypes
+    import gc
+
+    import pyarrow
+
+    gc.collect()
+    pyarrow.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library: nothing to trim
+        pass
+
+
+def without(docs: DataFrame, lost: DataFrame, id_col: str) -> DataFrame:
+    """``docs`` less the rows whose id is in ``lost`` (one column): few ids are sent out, so that no text is shuffled; many are joined."""
+    lost = stored(lost.toDF("__lost").distinct(), "lost")
+    small = lost.count() <= SMALL_IDS
+    return docs.join(F.broadcast(lost) if small else lost, docs[id_col] == F.col("__lost"), "left_anti")
+
+
+SMALL_IDS = 1_000_000  # 16 MB
 
 
 @contextmanager

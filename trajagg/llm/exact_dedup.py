@@ -25,7 +25,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import SPACE, documents, shuffle_partitions, stored
+from .common import SPACE, documents, shuffle_partitions, stored, without
 
 BLOCK_BYTES = 4096
 
@@ -104,8 +104,7 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 def drop_exact_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``docs`` without the rows that lose to an equal text of smaller id; all columns stay."""
-    lost = exact_groups(docs, id_col, text_col).filter(~F.col("kept")).select(F.col(id_col).alias("__lost")).distinct()
-    return docs.join(lost, F.col(id_col) == F.col("__lost"), "left_anti")
+    return without(docs, exact_groups(docs, id_col, text_col).filter(~F.col("kept")).select(id_col), id_col)
 
 
 def op8_exact_dedup(spark, sf_dir):

@@ -28,7 +28,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, documents, stored
+from .common import SMALL_IDS, WORD, documents, stored
 
 BLOCK_WORDS, MIN_BLOCKS, SHARD_ROWS, MAX_SHARDS = 64, 64, 1024, 4096
 CYCLE = (5.0, 2.0, 1.0)
@@ -71,7 +71,7 @@ def targets(sizes: list[int], weights: list[float], max_repeats: float = 3.0) ->
     while True:
         spare = total - sum(max_repeats * sizes[i] for i in full)
         heavy = sum(w for i, w in enumerate(weights) if i not in full)
-        out = [max_repeats * s if i in full else spare * w / heavy for i, (s, w) in enumerate(zip(sizes, weights, strict=True))]
+        out = [max_repeats * s if i in full else spare * w / (heavy or 1.0) for i, (s, w) in enumerate(zip(sizes, weights, strict=True))]
         over = {i for i, t in enumerate(out) if i not in full and t > max_repeats * sizes[i]}
         if not over:
             return out
@@ -136,7 +136,8 @@ def apply_mix(docs: DataFrame, id_col: str = "doc_id", **how) -> DataFrame:
     """``docs`` with each row as many times as the mix takes it, cut ends of a run rounded to whole rows; all columns stay."""
     mix = mix_sources(docs, id_col=id_col, **how)
     times = mix.filter("taken > 0").groupBy(F.col(id_col).alias("__id")).agg(F.max(F.round(F.col("taken") / F.col("size")).cast("int")).alias("__times")).filter("`__times` > 0")
-    kept = docs.join(times, docs[id_col] == F.col("__id"))
+    times = stored(times, "mix-times")
+    kept = docs.join(F.broadcast(times) if times.count() <= SMALL_IDS else times, docs[id_col] == F.col("__id"))
     return kept.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__times")))).select(*(docs[c] for c in docs.columns))
 
 

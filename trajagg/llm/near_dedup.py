@@ -27,11 +27,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_rows, discard, documents, shuffle_partitions, sliced, stored
+from .common import arrow_rows, discard, documents, shuffle_partitions, sliced, stored, without
 from .components import components
 from .hashing import U, mix, text_shingles
 
-BUCKETS, MANTISSA, BAND, BANDS, ROUNDS, BLOCK = 128, 10, 5, 25, 2, 512
+BUCKETS, MANTISSA, BAND, BANDS, ROUNDS, BLOCK = 128, 10, 5, 25, 2, 2048
 ARROW_ROWS = 2_000
 SMALL = 1_000_000  # ids that may be broadcast: 16 MB
 
@@ -330,8 +330,7 @@ def _near_groups(docs: DataFrame, shingle: int, percent: int, id_col: str, text_
 
 def drop_near_copies(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``docs`` with one document of each group; all columns stay."""
-    lost = near_groups(docs, shingle, percent, id_col, text_col).filter(~F.col("kept")).select(F.col(id_col).alias("__lost")).distinct()
-    return docs.join(lost, docs[id_col] == F.col("__lost"), "left_anti")
+    return without(docs, near_groups(docs, shingle, percent, id_col, text_col).filter(~F.col("kept")).select(id_col), id_col)
 
 
 def op5_near_dedup(spark, sf_dir):

@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from .common import documents, sliced
 from .hashing import U, mix, text_buffer, word_hashes, word_spans
 
-DIMENSIONS, SAMPLE_ROWS, EPOCHS = 1 << 20, 12_000, 8
+DIMENSIONS, SAMPLE_ROWS, EPOCHS = 1 << 20, 8_000, 8
 ALPHA, BETA, L1, L2 = 2.0, 1.0, 6.0, 0.1
 
 
@@ -88,17 +88,25 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     return train(features, y)
 
 
+def dense_weights(model) -> np.ndarray:
+    dense = np.zeros(DIMENSIONS, np.float64)
+    dense[model[0]] = model[1]
+    return dense
+
+
+def scores(texts: pa.Array, dense: np.ndarray, bias: float) -> np.ndarray:
+    sums = np.array([dense[f].sum() for f in text_features(texts)]) if len(texts) else np.zeros(0)
+    return 1 / (1 + np.exp(-np.clip(bias + sums, -35, 35)))
+
+
 def score(docs: DataFrame, model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``id, score`` for each row."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
-        at, weights, bias = shared.value
-        dense = np.zeros(DIMENSIONS, np.float64)
-        dense[at] = weights
+        dense = dense_weights(shared.value)
         for b in sliced(batches):
-            sums = np.array([dense[f].sum() for f in text_features(b.column(1))]) if b.num_rows else np.zeros(0)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(1 / (1 + np.exp(-np.clip(bias + sums, -35, 35))), pa.float64())], ["id", "score"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(scores(b.column(1), dense, shared.value[2]), pa.float64())], ["id", "score"])
 
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     return rows.mapInArrow(run, f"id {rows.schema['id'].dataType.simpleString()}, score double").withColumnRenamed("id", id_col)
@@ -110,10 +118,18 @@ def toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", **how)
     return scored.select(id_col, F.coalesce(held_out_fold(id_col), F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
-def drop_toxic(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", **how) -> DataFrame:
-    """``docs`` without the rows predicted toxic; all columns stay."""
-    bad = toxicity(docs, labels, id_col, **how).filter("predicted = 1").select(F.col(id_col).alias("__bad")).distinct()
-    return docs.join(bad, docs[id_col] == F.col("__bad"), "left_anti")
+def drop_toxic(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
+    """``docs`` without the rows predicted toxic, in one pass; all columns stay."""
+    shared = docs.sparkSession.sparkContext.broadcast(fit(docs, labels, id_col, text_col, **how))
+    at_text = docs.columns.index(text_col)
+
+    def run(batches):
+        dense = dense_weights(shared.value)
+        for b in sliced(batches):
+            if b.num_rows:
+                yield b.filter(pa.array(scores(b.column(at_text), dense, shared.value[2]) < 0.5))
+
+    return docs.mapInArrow(run, docs.schema)
 
 
 def op6_toxicity(spark, sf_dir):
