@@ -5,9 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources import store
 from ..sources.mappings import MAPPINGS
 from . import attributes, cover, metrics, sampling, workload
-from .index import QuadTimeIndex
+from .index import Indexed, QuadTimeIndex
 
 DAY = 86_400_000_000
 #: cell_cap, slot_cap of the three granularities, coarse to fine
@@ -23,6 +24,16 @@ class Experiment:
         self.indexed = QuadTimeIndex(6 if mapping == "user_events" else 8, cell, slot, bucket).build(self.points, self.domain)
         self.maps = attributes.as_map(attributes.trajectory_attributes(self.points))
 
+    def stored(self) -> "Experiment":
+        """Write the index to leaf-clustered tables and go on from those."""
+        path = store.scratch(self.spark, "experiment")
+        store.write(self.indexed, path)
+        self.indexed = store.read(self.spark, path)
+        self.maps.write.parquet(f"{path}/maps")
+        self.maps = self.spark.read.parquet(f"{path}/maps")
+        self.path = path
+        return self
+
     def parts(self, specs):
         q = cover.queries_df(self.spark, specs)
         c = cover.covered(self.indexed.catalog, q)
@@ -55,7 +66,9 @@ class Experiment:
     def single_times(self, ratios=(1, 16, 256), side: float = 0.9) -> dict[str, float]:
         """Seconds of the exhaustive answer over points and of sampling, each reading what it must."""
         q, c, n = self.parts(workload.single_queries(self.domain, 1, side))
-        took = {"exhaustive": metrics.timed(sampling.exact(self.indexed, q, c, self.maps))}
+        whole = Indexed(self.indexed.points, self.indexed.catalog)  # the exhaustive answer scans the leaves' points
+        took = {"exhaustive": metrics.timed(sampling.exact(whole, q, c, self.maps))}
+        took["exhaustive_postings"] = metrics.timed(sampling.exact_from_postings(self.indexed.members, c))
         for x in ratios:
             b = n.withColumn("budget", sampling.per_mille(F.col("n"), x))
             took[f"single_{x}"] = metrics.timed(sampling.estimate(self.indexed, q, c, self.maps, b, 3))

@@ -116,6 +116,11 @@ class QuadTimeIndex:
         return Indexed(p, catalog_of(p, ["d", "px", "py", "slot"]))
 
 
+def _at_most(cuts: str, column: str):
+    """How many of the cuts the column's value reaches."""
+    return F.size(F.filter(cuts, lambda c: c <= F.col(column))).cast("long")
+
+
 @dataclass(frozen=True)
 class PackedIndex:
     """Sort-tile packing: slabs of x, strips of y, runs of time; exact cuts by rank (``exact``) or by approximate quantiles."""
@@ -135,7 +140,7 @@ class PackedIndex:
             else:
                 cuts = p.groupBy(*by).agg(F.percentile_approx(column, F.array(*(F.lit(k / n) for k in range(1, n))), F.lit(10_000)).alias("cuts"))
                 p = p.join(cuts, by) if by else p.crossJoin(F.broadcast(cuts))  # one row
-                p = p.withColumn(name, F.size(F.filter("cuts", lambda c, column=column: c <= F.col(column))).cast("long")).drop("cuts")
+                p = p.withColumn(name, _at_most("cuts", column)).drop("cuts")
         p = p.withColumn("leaf_no", (F.col("sx") * self.ny + F.col("sy")) * self.nt + F.col("st")).drop("sx", "sy", "st")
         return Indexed(p, catalog_of(p))
 
