@@ -56,7 +56,11 @@ def minima_of(shingles, stride: int = STRIDE):
     """The minima of all windows under all seeds, in one array."""
     at = F.sequence(F.lit(1), F.greatest(F.size(shingles), F.lit(1)), F.lit(stride))
     windows = F.transform(at, lambda i: F.slice(shingles, i, F.lit(WINDOW)))
-    return F.flatten(F.transform(windows, lambda w: F.array(*(F.array_min(F.transform(w, lambda h, s=s: h.bitwiseXOR(F.lit(s)))) for s in SEEDS))))
+    return F.flatten(F.transform(windows, lambda w: F.array(*(F.array_min(F.transform(w, _masked(s))) for s in SEEDS))))
+
+
+def _masked(seed: int):
+    return lambda h: h.bitwiseXOR(F.lit(seed))
 
 
 def template_index(spark, templates: dict[str, str]):
