@@ -35,9 +35,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
-from .common import discard, documents, shuffle_partitions, sliced, stored, tidy
+from .common import arrow_rows, discard, documents, shuffle_partitions, sliced, stored, tidy
 
-DICTIONARY_WORDS, DICTIONARY_BYTES, FOLD_BYTES = 300_000, 32, 48
+DICTIONARY_WORDS, DICTIONARY_BYTES, FOLD_BYTES, ARROW_ROWS = 300_000, 32, 48, 512
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -187,6 +187,7 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
         w.write_table(frequent)
     shared = spark.sparkContext.broadcast((sink.getvalue().to_pybytes(), ranks))
     del frequent, sink
+    tidy()
     out_type = spark.createDataFrame([], schema).schema
     id_type = texts.schema["id"].dataType.simpleString()
     names = out_type.names
@@ -285,7 +286,8 @@ def vocabulary(name: str = "byte_bpe_multi_50k.tiktoken"):
 def token_digests(docs: DataFrame, **how) -> DataFrame:
     """``doc_id, n_tokens, ids_sha256, decoded_sha256`` for each row."""
     ranks, pattern = vocabulary()
-    return encode(docs, ranks, pattern, digest, "n_tokens long, ids_sha256 string, decoded_sha256 string", **how)
+    with arrow_rows(docs.sparkSession, ARROW_ROWS):  # two Python stages and their batches share an executor: keep them small
+        return stored(encode(docs, ranks, pattern, digest, "n_tokens long, ids_sha256 string, decoded_sha256 string", **how), "bpe-digests")
 
 
 def op7_byte_bpe(spark, sf_dir):

@@ -101,7 +101,7 @@ def mix_sources(docs: DataFrame, weights=None, seed: int = 7, max_repeats: int =
     least = min((a for a in aims if a > 0), default=0)
     block = max(1, min(block_words, int(least // MIN_BLOCKS)))
     quotas = sainte_lague(aims, round(sum(aims) / block), [-(-max_repeats * w // block) for w in words])
-    plan = [(x, k, words[k], aims[k], int(quotas[k]), max(1, min(MAX_SHARDS, -(-by_name[x]["rows"] // SHARD_ROWS)))) for k, x in enumerate(names)]
+    plan = [(x, k, words[k], float(aims[k]), int(quotas[k]), max(1, min(MAX_SHARDS, -(-by_name[x]["rows"] // SHARD_ROWS)))) for k, x in enumerate(names)]
     plan = spark.createDataFrame(plan, "name string, sidx int, source_size long, target double, quota long, shards int")
     plan = F.broadcast(plan) if len(names) <= 20_000 else plan
 

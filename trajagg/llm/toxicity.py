@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, sliced
+from .common import documents, sliced, tidy
 from .hashing import U, mix, text_buffer, word_hashes, word_spans
 
 DIMENSIONS, SAMPLE_ROWS, EPOCHS = 1 << 20, 8_000, 8
@@ -81,11 +81,16 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([f.tobytes() for f in text_features(b.column(2))], pa.binary())], ["id", "y", "f"])
 
     got = rows.select("id", "y", "text").mapInArrow(run, f"id {rows.schema['id'].dataType.simpleString()}, y int, f binary").toArrow().sort_by([("id", "ascending"), ("f", "ascending")])
-    features = [np.frombuffer(f, np.int32) for f in got.column("f").to_pylist()]
     y = np.array(got.column("y").to_pylist(), float)
     if not len(y):
         return np.zeros(0, np.int64), np.zeros(0), -2.0
-    return train(features, y)
+    packed = got.column("f").combine_chunks().cast(pa.large_binary())
+    ends = np.frombuffer(packed.buffers()[1], np.int64, len(packed) + 1, packed.offset * 8)
+    data = np.frombuffer(packed.buffers()[2], np.uint8) if ends[-1] else np.zeros(0, np.uint8)
+    model = train([data[i:j].view(np.int32) for i, j in zip(ends[:-1], ends[1:], strict=True)], y)
+    del got, packed, ends, data
+    tidy()
+    return model
 
 
 def dense_weights(model) -> np.ndarray:
