@@ -221,7 +221,7 @@ class Members:
 
 def candidates_left(rows: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     """``key, rep, c`` of the members with a likely partner in another component of their group."""
-    parts = 4 * _parts(rows)
+    parts = _parts(rows)
     spread = in_blocks(rows).join(reps.select("rep", "n", "regs"), "rep").repartition(parts, "key", "i", "j").sortWithinPartitions("key", "i", "j", "rep")
 
     def run(batches):
@@ -245,7 +245,7 @@ def candidates_left(rows: DataFrame, reps: DataFrame, percent: int) -> DataFrame
 def block_links(rows: DataFrame, reps: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Links that join all components of the groups which have a link at all: likely partners are tested on full sets inside
     the block, and a member is no longer tested against what it has been joined with, so at most one link a member comes out."""
-    parts = 4 * _parts(rows)
+    parts = _parts(rows)
     spread = in_blocks(rows).join(reps.select("rep", "n", "regs"), "rep").join(sets.toDF("rep", "grams"), "rep")
     spread = spread.repartition(parts, "key", "i", "j").sortWithinPartitions("key", "i", "j", "rep")
 
