@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..sources import store
 from ..sources.mappings import MAPPINGS
-from . import attributes, cover, metrics, sampling, workload
+from . import attributes, cover, metrics, sampling, stored, workload
 from .index import Indexed, QuadTimeIndex
 
 DAY = 86_400_000_000
@@ -71,5 +73,7 @@ class Experiment:
         took["exhaustive_postings"] = metrics.timed(sampling.exact_from_postings(self.indexed.members, c))
         for x in ratios:
             b = n.withColumn("budget", sampling.per_mille(F.col("n"), x))
-            took[f"single_{x}"] = metrics.timed(sampling.estimate(self.indexed, q, c, self.maps, b, 3))
+            began = time.perf_counter()  # the store's reads run jobs of their own
+            metrics.timed(stored.estimate(self.spark, self.path, q, c, self.maps, b, 3))
+            took[f"single_{x}"] = time.perf_counter() - began
         return took

@@ -1,0 +1,35 @@
+"""Single leaf sampling over the leaf store: what is read is what was drawn.
+
+Draws come from the catalog alone.  The drawn leaves' pairs are read with literal leaf and block numbers, so other files and row groups are skipped; k is looked up in the
+postings (stored by trajectory) of the trajectories met there, and of no others.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from ..sources import store
+from . import sampling
+from .cover import matching, visits
+
+FEW = 10_000
+
+
+def leaf_values(spark: SparkSession, path: str, queries: DataFrame, cover: DataFrame, attr_maps: DataFrame, draws: DataFrame, measure: str = "length") -> DataFrame:
+    """``qid, leaf_no, f, h, g`` of the drawn leaves."""
+    drawn = draws.select("qid", "leaf_no").distinct()
+    wanted = store.read_leaves(spark, path, drawn).select("leaf_no", "traj_id").join(drawn, "leaf_no")
+    touched = wanted.select("traj_id").distinct()
+    postings = spark.read.parquet(f"{path}/postings")
+    few = [r["traj_id"] for r in touched.limit(FEW + 1).collect()]
+    postings = postings.filter(F.col("traj_id").isin(few)) if len(few) <= FEW else postings.join(touched, "traj_id", "left_semi")
+    k = visits(postings.join(cover.select("qid", "leaf_no"), "leaf_no"))
+    rows = wanted.join(k, ["qid", "traj_id"]).join(matching(attr_maps, queries), ["qid", "traj_id"])
+    return rows.groupBy("qid", "leaf_no").agg(F.sum(1 / F.col("k")).alias("f"), F.sum(F.element_at("attrs", measure) / F.col("k")).alias("h"), F.count("*").alias("g"))
+
+
+def estimate(spark: SparkSession, path: str, queries: DataFrame, cover: DataFrame, attr_maps: DataFrame, budgets: DataFrame, seed: int, reps: int = 1, measure: str = "length") -> DataFrame:
+    """As ``sampling.estimate``, from the store."""
+    draws = sampling.draw_leaves(cover, budgets, seed, reps)
+    return sampling.estimates(draws, leaf_values(spark, path, queries, cover, attr_maps, draws, measure), budgets)

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import budget as bounds
-from ..plans import attributes, cover, index, metrics, noindex, sampling, workload
+from ..plans import attributes, cover, index, metrics, noindex, sampling, stored, workload
 from ..sources import mappings
 from ..sources.mappings import EVENTS
 from . import sql
@@ -278,6 +278,11 @@ def _(s):
     return _single(s)
 
 
+@on("sls_count_stored", f"{sql.with_values()} SELECT {EST} FROM est")
+def _(s):
+    return stored.estimate(s.spark, s.stored, s.queries, s.cover, s.maps, s.budgets, SEED, REPS)
+
+
 @on("sls_count_attr", f"{sql.with_values(LIMITED)} SELECT qid, rep, {r('n_traj')} FROM est", LIMITED)
 def _(s):
     return _single(s).select("qid", "rep", "n_traj")
