@@ -50,43 +50,46 @@ def pair_ranks(ranks: dict[bytes, int]) -> dict[tuple[int, int], int]:
     return {(ranks[t[:k]], ranks[t[k:]]): r for t, r in ranks.items() for k in range(1, len(t)) if t[:k] in ranks and t[k:] in ranks}
 
 
-def slots_of(key: int, size: int) -> tuple[int, int]:
-    return key * 4093 % 1000000007 % size, key * 8191 % 715827883 % size + size
+BITS = 20  # of an id
+NO_RANK = 1 << BITS  # and above: no such pair
+EDGE = NO_RANK - 1  # stands at both ends of a word and pairs with nothing
+FREE = 1 << 61
+
+
+def slots_of(a: int, b: int, size: int) -> tuple[int, int]:
+    return (a * 40503 + b * 30011) & (size - 1), ((a * 7919 + b * 104729) >> 3 & (size - 1)) + size
 
 
 def rank_literal(ranks: dict[bytes, int]):
-    """(table, size): the ranks of pairs as a literal hash map, two possible slots a pair, each slot key << 20 | rank (-1: free)."""
-    pairs = {a << 20 | b: r for (a, b), r in pair_ranks(ranks).items()}
+    """(table, size): the ranks of pairs as a literal hash map, two possible slots a pair, each slot left id, right id, rank in one number."""
+    pairs = pair_ranks(ranks)
     size = 16
-    while size < 1.3 * len(pairs):
+    while size < 1.2 * len(pairs):
         size *= 2
     while True:
-        table = [-1] * (2 * size)
-        if all(_place(table, size, k, k << 20 | r) for k, r in pairs.items()):
+        table = [FREE] * (2 * size)
+        if all(_place(table, size, ((a << BITS) + b << BITS) + r) for (a, b), r in pairs.items()):
             return F.from_json(F.lit(json.dumps(table)), "array<bigint>"), size
         size *= 2
 
 
-def _place(table: list[int], size: int, key: int, entry: int) -> bool:
-    at = slots_of(key, size)[0]
+def _place(table: list[int], size: int, entry: int) -> bool:
+    at = None
     for _ in range(500):
+        one, two = slots_of(entry >> 2 * BITS, entry >> BITS & EDGE, size)
+        at = two if at == one else one
         entry, table[at] = table[at], entry
-        if entry < 0:
+        if entry == FREE:
             return True
-        at = sum(slots_of(entry >> 20, size)) - at
     return False
 
 
 def rank_of(table, size, a, b):
-    """The rank of the pair of ids, or null."""
-    key = F.shiftleft(a.cast("long"), 20).bitwiseOR(b.cast("long"))
-
-    def at(times, prime, base):
-        return F.get(table, (key * F.lit(times) % F.lit(prime) % F.lit(size) + F.lit(base)).cast("int"))
-
-    one, two = at(4093, 1000000007, 0), at(8191, 715827883, size)
-    rank = lambda e: e.bitwiseAND(F.lit((1 << 20) - 1)).cast("int")
-    return F.when(F.shiftright(one, 20) == key, rank(one)).when(F.shiftright(two, 20) == key, rank(two))
+    """The rank of the pair of ids; NO_RANK or more where they make nothing (a slot of another pair differs above the rank's bits)."""
+    key = F.shiftleft(a, 2 * BITS).bitwiseOR(F.shiftleft(b, BITS))
+    one = (a * F.lit(40503) + b * F.lit(30011)).bitwiseAND(F.lit(size - 1))
+    two = F.shiftright(a * F.lit(7919) + b * F.lit(104729), 3).bitwiseAND(F.lit(size - 1)) + F.lit(size)
+    return F.least(F.get(table, one.cast("int")).bitwiseXOR(key), F.get(table, two.cast("int")).bitwiseXOR(key))
 
 
 def bound(value, use):
@@ -95,24 +98,26 @@ def bound(value, use):
 
 
 def merged_ids(start, table, size):
-    """array<int>: the ids of a word that is given as the array of its bytes' ids, by a fold that merges one pair a step."""
-    none = F.array().cast("array<int>")
+    """array<bigint>: the ids of a word that is given as the array of its bytes' ids, by a fold that merges one pair a step."""
+    edge = F.array(F.lit(EDGE).cast("long"))
 
     def first(p):
         pairs = F.transform(F.sequence(F.lit(0), F.size(p) - 2), lambda i: rank_of(table, size, F.get(p, i), F.get(p, i + 1)))
-        return F.struct(p.alias("p"), F.when(F.size(p) > 1, pairs).otherwise(none).alias("r"))
+        return F.struct(p.alias("p"), pairs.alias("r"))
 
     def merge(s, _):
         p, r = s["p"], s["r"]
 
         def at(m, j):  # j: place of the pair, from 1; m: its rank, which is the id of what it makes
-            left = F.when(j > 1, F.concat(F.slice(r, F.lit(1), j - 2), F.array(rank_of(table, size, F.get(p, j - 2), m)))).otherwise(none)
-            right = F.when(j < F.size(r), F.concat(F.array(rank_of(table, size, m, F.get(p, j + 1))), F.slice(r, j + 2, F.size(r)))).otherwise(none)
-            return F.struct(F.concat(F.slice(p, F.lit(1), j - 1), F.array(m), F.slice(p, j + 2, F.size(p))).alias("p"), F.concat(left, right).alias("r"))
+            return F.struct(
+                F.concat(F.slice(p, F.lit(1), j - 1), F.array(m), F.slice(p, j + 2, F.size(p))).alias("p"),
+                F.concat(F.slice(r, F.lit(1), j - 2), F.array(rank_of(table, size, F.get(p, j - 2), m), rank_of(table, size, m, F.get(p, j + 1))), F.slice(r, j + 2, F.size(r))).alias("r"),
+            )
 
-        return bound(F.array_min(r), lambda m: F.when(m.isNull(), s).otherwise(bound(F.array_position(r, m).cast("int"), lambda j: at(m, j))))
+        return bound(F.array_min(r), lambda m: F.when(m >= NO_RANK, s).otherwise(bound(F.array_position(r, m).cast("int"), lambda j: at(m, j))))
 
-    return F.aggregate(F.sequence(F.lit(2), F.greatest(F.size(start), F.lit(2))), bound(start, first), merge, lambda s: s["p"])
+    whole = bound(F.concat(edge, start.cast("array<bigint>"), edge), first)
+    return F.aggregate(F.sequence(F.lit(2), F.greatest(F.size(start), F.lit(2))), whole, merge, lambda s: F.slice(s["p"], F.lit(2), F.size(s["p"]) - 2))
 
 
 def byte_ids(word: bytes, ranks: dict[bytes, int]) -> list[int]:
@@ -180,7 +185,7 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([byte_ids(w.encode(), ranks) for w in batch.column(0).to_pylist()], pa.list_(pa.int32()))], ["word", "start"])
 
     frequent = frequent.repartition(2 * shuffle_partitions(spark)).select("word").mapInArrow(to_bytes, "word string, start array<int>")
-    frequent = frequent.select("word", bound(table, lambda t: merged_ids(F.col("start"), t, size)).alias("ids")).toArrow()
+    frequent = frequent.select("word", bound(table, lambda t: merged_ids(F.col("start"), t, size)).cast("array<int>").alias("ids")).toArrow()
     discard(counts)
     sink = pa.BufferOutputStream()
     with pa.ipc.new_stream(sink, frequent.schema) as w:
