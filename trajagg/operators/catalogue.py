@@ -25,9 +25,9 @@ def op(name: str, text: str):
     def add(f):
         def run(spark, sf_dir) -> DataFrame:
             df = f(spark, sf_dir)
-            return df.select(*(F.round(c, 6).alias(c) if t == "double" else F.col(c) for c, t in df.dtypes))
+            return df.select(*((F.round(c, 6) + 0.0).alias(c) if t == "double" else F.col(c) for c, t in df.dtypes))
 
-        QUERIES[f"op_{name}"], SQL[f"op_{name}"] = run, text
+        QUERIES[f"op_{name}"], SQL[f"op_{name}"] = run, text.replace(", 6) AS ", ", 6) + 0.0 AS ")
         return f
 
     return add
@@ -83,10 +83,10 @@ def _(spark, sf_dir):
     return p.select(F.col("tie").alias("event_id"), F.floor(F.col("x") / 16).alias("ix"), F.floor(F.ln(F.col("x") + 1) * 4).alias("log_bin"), haversine(F.lit(5.0), F.lit(5.0), F.col("x") / 10, F.col("y") / 10).alias("miles"))
 
 
-@op("project_string_date_json", "SELECT event_id, strftime(ts, '%Y-%m-%d') AS day, hour(ts)::INTEGER AS hr, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, substr(md5(event_type), 1, 6) AS tag FROM events")
+@op("project_string_date_json", "SELECT event_id, strftime(ts, '%Y-%m-%d') AS day, hour(ts)::INTEGER AS hr, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, substr(md5(event_type), 1, 8) AS tag FROM events")
 def _(spark, sf_dir):
     e = load(spark, sf_dir, "events")
-    return e.select("event_id", F.date_format("ts", "yyyy-MM-dd").alias("day"), F.hour("ts").alias("hr"), F.get_json_object("props", "$.k").cast("int").alias("k"), F.substring(F.md5("event_type"), 1, 6).alias("tag"))
+    return e.select("event_id", F.date_format("ts", "yyyy-MM-dd").alias("day"), F.hour("ts").alias("hr"), F.get_json_object("props", "$.k").cast("int").alias("k"), F.substring(F.md5("event_type"), 1, 8).alias("tag"))
 
 
 # ---- joins ----

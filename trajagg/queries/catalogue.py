@@ -20,14 +20,14 @@ SQL: dict[str, str] = {}
 
 
 def rounded(df: DataFrame) -> DataFrame:
-    return df.select(*(F.round(c, 6).alias(c) if t == "double" else F.col(c) for c, t in df.dtypes))
+    return df.select(*((F.round(c, 6) + 0.0).alias(c) if t == "double" else F.col(c) for c, t in df.dtypes))  # + 0.0: no negative zero
 
 
 def case(name: str, text: str | None = None):
     def add(f):
         QUERIES[name] = lambda spark, sf_dir: rounded(f(spark, sf_dir))
         if text:
-            SQL[name] = text
+            SQL[name] = text.replace(", 6) AS ", ", 6) + 0.0 AS ")
         return f
 
     return add
