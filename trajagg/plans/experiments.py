@@ -7,6 +7,7 @@ import time
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.budget import required_budget
 from ..sources import store
 from ..sources.mappings import MAPPINGS
 from . import attributes, cover, metrics, sampling, stored, workload
@@ -77,3 +78,25 @@ class Experiment:
             metrics.timed(stored.estimate(self.spark, self.path, q, c, self.maps, b, 3))
             took[f"single_{x}"] = time.perf_counter() - began
         return took
+
+    def shared_times(self, ratio: int = 16) -> dict[str, float]:
+        """Seconds for one three-query set: exhaustive, each query by itself, and together."""
+        q, c, n = self.parts(workload.query_sets(self.domain, 1)[0])
+        b = n.withColumn("budget", sampling.per_mille(F.col("n"), ratio))
+        took = {"exhaustive": metrics.timed(sampling.exact(Indexed(self.indexed.points, self.indexed.catalog), q, c, self.maps))}
+        took["independent"] = metrics.timed(sampling.estimate(self.indexed, q, c, self.maps, b, 3))
+        took["shared"] = metrics.timed(sampling.estimate_shared(self.indexed, q, c, self.maps, b, 3))
+        return took
+
+    def guarantee(self, eps_share: float = 0.1, alpha: float = 0.05, reps: int = 200) -> dict[str, float]:
+        """Share of repetitions that miss ``eps_share`` of the true count at the guaranteed budget, for a box over part of the domain."""
+        d = self.domain
+        q, c, n = self.parts([cover.Query(1, (d.x0 + 0.15 * (d.x1 - d.x0), d.x0 + 0.6 * (d.x1 - d.x0)), (d.y0, d.y0 + 0.8 * (d.y1 - d.y0)), (d.t0, d.t1))])
+        values = sampling.leaf_values(self.indexed, q, c, self.maps).cache()
+        truth = sampling.leaf_identity(values)
+        count, leaves = truth.first()["n_traj"], n.first()["n"]
+        delta = values.agg(F.max("f")).first()[0]  # the most that a leaf adds
+        budget = required_budget(leaves, delta, eps_share * count, alpha)
+        b = n.withColumn("budget", F.lit(budget).cast("long"))
+        missed = metrics.coverage(sampling.estimates(sampling.draw_leaves(c, b, 3, reps), values, b), truth, F.lit(eps_share * count)).first()["violations"]
+        return {"n": leaves, "budget": budget, "missed": missed, "alpha": alpha}

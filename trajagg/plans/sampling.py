@@ -12,8 +12,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions import budget as budget_module
 from ..functions.scalars import draw
-from .cover import inside, matching, pairs, visits
+from .cover import inside, matching, pairs, sizes, visits
 from .index import Indexed
 
 # ---- exact answers ----
@@ -234,3 +235,26 @@ def theoretical_variance(values: DataFrame, cover: DataFrame, signed: DataFrame,
     single = F.col("n") / F.col("budget") * (F.col("t2") - F.col("t1") * F.col("t1") / F.col("n"))
     shared = F.col("n") / F.col("budget") * F.col("within")
     return q.select("qid", single.alias("var_single"), shared.alias("var_shared"), (single - shared).alias("gap"))
+
+
+# ---- from guarantees to answers ----
+
+
+def answer(indexed: Indexed, queries: DataFrame, cover: DataFrame, attr_maps: DataFrame, eps: float, alpha: float, seed: int) -> DataFrame:
+    """``qid, plan, n, budget, n_traj``: each query within ``eps`` of its count with probability 1 - alpha at least.
+
+    Budgets follow from the guarantee and the fullest leaf; queries whose budget reaches all their leaves are answered exactly, the others share stratified draws."""
+    budget_module.check(eps, alpha)
+    delta = F.broadcast(indexed.catalog.agg(F.max("n_traj").alias("delta")))  # one row
+    need = sizes(cover).crossJoin(delta).withColumn("budget", budget_module.required_budget_column(F.col("n"), F.col("delta"), F.lit(eps), F.lit(alpha))).drop("delta")
+    plans = need.withColumn("plan", F.when(F.col("budget") >= F.col("n"), "exact").otherwise("sample"))
+    only = lambda df, plan: df.join(F.broadcast(plans.filter(F.col("plan") == plan).select("qid")), "qid", "left_semi")
+    whole = exact(indexed, only(queries, "exact"), only(cover, "exact"), attr_maps).select("qid", F.col("n_traj").cast("double").alias("n_traj"))
+    drawn = only(need, "sample").select("qid", "n", "budget")
+    part = estimate_shared(indexed, only(queries, "sample"), only(cover, "sample"), attr_maps, drawn, seed).select("qid", "n_traj")
+    return plans.join(whole.unionByName(part), "qid", "left").select("qid", "plan", "n", "budget", F.coalesce("n_traj", F.lit(0.0)).alias("n_traj"))
+
+
+def point_totals(points: DataFrame, queries: DataFrame) -> DataFrame:
+    """``qid, n_points, total_w, mean_w``: plain sums over points in the boxes, where nothing has to be distinct."""
+    return inside(points, queries).groupBy("qid").agg(F.count("*").alias("n_points"), F.sum("w").alias("total_w"), F.avg("w").alias("mean_w"))

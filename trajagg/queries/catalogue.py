@@ -487,6 +487,21 @@ def _(s):
     return sampling.theoretical_variance(s.values, s.cover, s.signed, s.budgets)
 
 
+@on(
+    "answer_with_guarantee",
+    f"{sql.with_values(LIMITED)}, dl AS (SELECT max(n_traj) AS delta FROM catalog), gb AS (SELECT qid, n, greatest(1, ceil(ln(2 / 0.05::DOUBLE) * pow(delta * n, 2) / (2 * 20.0::DOUBLE * 20.0::DOUBLE)))::BIGINT AS budget FROM nn, dl) "
+    "SELECT qid, 'exact' AS plan, n, budget, n_traj::DOUBLE AS n_traj FROM gb JOIN truth USING (qid)",
+    LIMITED,
+)
+def _(s):
+    return sampling.answer(s.indexed, s.queries, s.cover, s.maps, 20.0, 0.05, SEED)
+
+
+@on("point_totals", f"{sql.base()} SELECT qid, count(*) AS n_points, round(sum(w), 6) AS total_w, round(avg(w), 6) AS mean_w FROM inpts GROUP BY qid")
+def _(s):
+    return sampling.point_totals(s.points, s.queries)
+
+
 # ---- measures ----
 
 
