@@ -53,7 +53,7 @@ def pair_ranks(ranks: dict[bytes, int]) -> dict[tuple[int, int], int]:
 BITS = 20  # of an id
 NO_RANK = 1 << BITS  # and above: no such pair
 EDGE = NO_RANK - 1  # stands at both ends of a word and pairs with nothing
-FREE = 1 << 61
+FREE = None
 
 
 def slots_of(a: int, b: int, size: int) -> tuple[int, int]:
@@ -79,7 +79,7 @@ def _place(table: list[int], size: int, entry: int) -> bool:
         one, two = slots_of(entry >> 2 * BITS, entry >> BITS & EDGE, size)
         at = two if at == one else one
         entry, table[at] = table[at], entry
-        if entry == FREE:
+        if entry is FREE:
             return True
     return False
 
@@ -89,7 +89,8 @@ def rank_of(table, size, a, b):
     key = F.shiftleft(a, 2 * BITS).bitwiseOR(F.shiftleft(b, BITS))
     one = (a * F.lit(40503) + b * F.lit(30011)).bitwiseAND(F.lit(size - 1))
     two = F.shiftright(a * F.lit(7919) + b * F.lit(104729), 3).bitwiseAND(F.lit(size - 1)) + F.lit(size)
-    return F.least(F.get(table, one.cast("int")).bitwiseXOR(key), F.get(table, two.cast("int")).bitwiseXOR(key))
+    made = F.least(F.get(table, one.cast("int")).bitwiseXOR(key), F.get(table, two.cast("int")).bitwiseXOR(key))
+    return F.coalesce(made, F.lit(NO_RANK).cast("long"))
 
 
 def bound(value, use):
