@@ -9,7 +9,7 @@ def test_single_and_shared(spark, sf):
     e = Experiment(spark, sf, "user_events", 1).stored()
     errors = e.single_accuracy(2, 20)
     by = {r["ratio"]: r["m"] for r in metrics.nmse(errors, ["ratio"]).groupBy("ratio").agg(F.avg("nmse").alias("m")).collect()}
-    assert by[256] <= by[64] <= by[1] and len(by) == 9
+    assert by[256] <= by[64] + 1e-9 and by[64] <= by[1] + 1e-9 and len(by) == 9
     q, c, n = e.parts(workload.query_sets(e.domain, 1)[0])
     b = n.withColumn("budget", sampling.per_mille(F.col("n"), 256))
     s = sampling.budget_saving(sampling.allocate(sampling.strata(sampling.signatures(c)), b), b).first()

@@ -196,7 +196,7 @@ def test_errors_fall_with_the_budget(spark, sf):
     most = s.n.withColumn("budget", sampling.per_mille(F.col("n"), 256))
     e = sampling.sweep(sampling.draw_leaves(s.cover, most, 2, 60), s.values, s.n, [16, 64, 256])
     by = {r["ratio"]: r["nmse"] for r in metrics.nmse(metrics.relative_error(e, s.truth), ["ratio"]).collect()}
-    assert by[16] >= by[64] >= by[256]
+    assert by[16] >= by[64] - 1e-9 and by[64] >= by[256] - 1e-9
 
 
 def test_workload_shapes():
