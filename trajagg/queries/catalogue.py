@@ -574,7 +574,7 @@ def _(s):
     return noindex.merged_sketches(noindex.leaf_sketches(s.indexed.points), s.cover)
 
 
-@on("index_grid_sls", None)
+@on("index_grid_sls", ",\n".join([PTS, sql.attrs(), sql.grid(), sql.query_rows(), sql.covers("gcatalog", "gp"), sql.values()]) + f" SELECT {EST} FROM est")
 def _(s):
     i = GRID.build(s.points, EVENTS)
     c = cover.covered(i.catalog, s.queries)
