@@ -13,7 +13,7 @@ several times the corpus).  So:
    and ``DICTIONARY_BYTES`` a word): a cache only, results do not depend on it;
 3. an Arrow stage splits each text, writes known words by their place in that dictionary and lists the others once for each text;
 4. those others are folded by the same expression in place, without a shuffle;
-5. a second Arrow stage puts the ids in order.  Decoding concatenates the binary pieces of the ids.
+5. a second Arrow stage, over the stored codes, puts the ids in order.  Decoding concatenates the binary pieces of the ids.
 
 Pieces of more than ``FOLD_BYTES`` bytes (unbroken strings) are merged in stage 3 by ``heap_merge``, which gives the same ids in n log n steps.
 
@@ -265,6 +265,7 @@ def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schem
 
     coded = texts.mapInArrow(to_codes, f"id {id_type}, codes binary, others array<array<int>>, longs array<array<int>>")
     coded = coded.withColumn("others", bound(table, lambda t: F.transform("others", lambda w: merged_ids(w, t, size))))
+    coded = stored(coded, "bpe-coded")  # cut here, so that an executor never holds the workers of both Python stages
     columns = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in out_type)
     return coded.mapInArrow(to_ids, f"id {id_type}, {columns}").withColumnRenamed("id", id_col)
 
