@@ -96,7 +96,8 @@ def identities(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
     """``doc_id, keep_id, group_size, kept, text_sha256`` for every row of ``docs``."""
     rows = stored(identities(docs, id_col, text_col, **how), "names-rows")
-    groups = rows.groupBy("n", "name").agg(F.min("id").alias("keep_id"), F.count("*").alias("group_size"))
+    # a table of its own: then the join's exchange serves the join alone, and Spark can split a very large group's partition
+    groups = stored(rows.groupBy("n", "name").agg(F.min("id").alias("keep_id"), F.count("*").alias("group_size")), "names-groups")
     return rows.join(groups, ["n", "name"]).select(
         F.col("id").alias(id_col), "keep_id", "group_size", F.col("id").eqNullSafe(F.col("keep_id")).alias("kept"), F.col("sha").alias("text_sha256")
     )
