@@ -310,6 +310,25 @@ def test_licences_in_texts(spark, odd, none):
     assert {r["licenses"] for r in licenses.scan(odd).collect()} == {""} and licenses.scan(none).count() == 0
 
 
+def test_no_licence_is_missed(spark):
+    """Unchanged notices, and copies that hold just enough, in random words: each is found with the share that brute force counts."""
+    rnd = random.Random(70)
+    noise = lambda n: ["".join(rnd.choice("mnopqr") for _ in range(5)) for _ in range(n)]
+    grams = lambda words: {tuple(words[j : j + 5]) for j in range(len(words) - 4)}
+    rows, want = [], {}
+    for name, text in sorted(licenses.TEMPLATES.items()):
+        w = re.findall("[a-z0-9]+", text.lower())
+        for k in range(60):
+            cut = k % 3 and (len(w) - 4) // 5
+            held = w if not cut else w[cut:] if k % 3 == 1 else w[:-cut]
+            words = noise(rnd.randrange(5, 60)) + held + noise(rnd.randrange(5, 60))
+            want[len(rows)] = (name, len(grams(words) & grams(w)) / len(grams(w)))
+            rows.append((len(rows), " ".join(words)))
+    got = {r["doc_id"]: r for r in licenses.scan(frame(spark, rows)).collect()}
+    missed = [(i, name, share) for i, (name, share) in want.items() if share >= 0.8 and (name not in got[i]["licenses"].split(",") or got[i]["containment"] < share)]
+    assert sum(share >= 0.8 for _, share in want.values()) > 400 and not missed
+
+
 # ---- 10 repeats ----
 
 

@@ -1,10 +1,10 @@
-"""License scans: MinHash over overlapping word windows finds templates, exact shingle containment confirms them.
+"""License scans: MinHash over overlapping word windows and a least-hash cover find templates, exact shingle containment confirms them.
 
 Words are runs of [a-z0-9] after A-Z are lower-cased; shingles are five words.  A text's shingle hashes are cut into windows of ``WINDOW`` shingles, each
 begun ``STRIDE`` after the one before; a window's minima under ``SEEDS`` are its bands of one row each.  A template has the minima of its own windows at
-*every* offset, so a text window that lies inside a copy of the template agrees in all bands, and one that holds nine or more
-of its shingles agrees in one of six bands with probability 0.99 at least.  Templates of up to ``STRIDE`` shingles are looked up in
-windows of one shingle, where a copy always agrees.  Candidates are confirmed if the text holds ``percent`` of the template's distinct shingles.
+*every* offset, of its beginnings and of its ends, so text windows that begin or end inside a copy are met too.  That alone can miss a copy.  So each template
+of whose distinct shingles k may be missing is also looked up by its k + 1 least hashes: a text without all of these misses too many, so every text that
+holds enough becomes a candidate.  Candidates are confirmed if the text holds ``percent`` of the template's distinct shingles.
 
 All steps are expressions on one row: no join, no shuffle, no Python.  The templates are a literal, so the plan grows with their number, not with the data.
 
@@ -55,32 +55,44 @@ def shingles_of(words):
 def minima_of(shingles, stride: int = STRIDE):
     """The minima of all windows under all seeds, in one array."""
     at = F.sequence(F.lit(1), F.greatest(F.size(shingles), F.lit(1)), F.lit(stride))
-    windows = F.transform(at, lambda i: F.slice(shingles, i, F.lit(WINDOW)))
-    return F.flatten(F.transform(windows, lambda w: F.array(*(F.array_min(F.transform(w, _masked(s))) for s in SEEDS))))
+    return _minima(F.transform(at, lambda i: F.slice(shingles, i, F.lit(WINDOW))))
 
 
-def _masked(seed: int):
-    return lambda h: h.bitwiseXOR(F.lit(seed))
+def beginnings_of(shingles):
+    """The minima of the first 1, 2, ... ``WINDOW - 1`` shingles under all seeds, in one array."""
+    return _minima(F.transform(F.sequence(F.lit(1), F.lit(WINDOW - 1)), lambda k: F.slice(shingles, F.lit(1), k)))
 
 
-def template_index(spark, templates: dict[str, str]):
-    """[(name, distinct shingles, keys)] of the templates, by the same expressions as the texts'."""
+def _minima(windows):
+    return F.flatten(F.transform(windows, lambda w: F.array(*(F.array_min(F.transform(w, _seeded(s))) for s in SEEDS))))
+
+
+def _seeded(seed: int):
+    return lambda h: F.xxhash64(F.lit(seed), h)
+
+
+def template_index(spark, templates: dict[str, str], percent: int = PERCENT):
+    """[(name, distinct shingles, cover, keys)] of the templates, by the same expressions as the texts'.  A text that holds enough holds one of the cover."""
     rows = spark.createDataFrame(list(templates.items()), "name string, text string").withColumn("s", shingles_of(words_of(F.col("text"))))
-    rows = rows.select("name", F.array_distinct("s").alias("s"), F.size("s").alias("n"), F.array_distinct(minima_of(F.col("s"), 1)).alias("m"))
-    return [(r["name"], r["s"], r["m"] if r["n"] > STRIDE else None) for r in rows.orderBy("name").collect()]  # a row for each template
+    rows = rows.select("name", F.array_distinct("s").alias("d"), F.array_union(minima_of(F.col("s"), 1), beginnings_of(F.col("s"))).alias("m"))
+    out = []
+    for r in rows.orderBy("name").collect():  # a row for each template
+        spare = len(r["d"]) * (100 - percent) // 100  # so many may be missing
+        out.append((r["name"], r["d"], sorted(r["d"])[: spare + 1], [k for k in r["m"] if k is not None]))
+    return out
 
 
 def scan(docs: DataFrame, templates: dict[str, str] | None = None, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_words, licenses, containment`` for each row: the names of the templates it holds, in order, and the largest share held (0 if none)."""
-    index = template_index(docs.sparkSession, templates or TEMPLATES)
+    index = template_index(docs.sparkSession, templates or TEMPLATES, percent)
     longs = lambda values: F.from_json(F.lit("[" + ",".join(map(str, values)) + "]"), "array<bigint>")
-    short_keys = longs(sorted({h for _, s, m in index if m is None for h in s}))
-    long_keys = longs(sorted({k for _, _, m in index for k in m or ()}))
+    covers = longs(sorted({h for _, _, c, _ in index for h in c}))
+    minima = longs(sorted({k for _, _, _, m in index for k in m}))
     rows = docs.select(F.col(id_col).alias("id"), words_of(F.col(text_col)).alias("w")).select("id", F.size("w").cast("long").alias("n_words"), shingles_of(F.col("w")).alias("s"))
-    rows = rows.withColumn("near", F.array_intersect("s", short_keys)).withColumn("keys", F.array_intersect(minima_of(F.col("s")), long_keys))
+    rows = rows.withColumn("near", F.array_intersect("s", covers)).withColumn("keys", F.array_intersect(minima_of(F.col("s")), minima))
     found = []
-    for name, s, m in index:
-        candidate = F.arrays_overlap("near", longs(s)) if m is None else F.arrays_overlap("keys", longs(m))
+    for name, s, c, m in index:
+        candidate = F.arrays_overlap("near", longs(c)) | F.arrays_overlap("keys", longs(m))
         held = F.size(F.array_intersect(longs(s), "s"))
         share = F.when(F.when(F.size("near") + F.size("keys") > 0, candidate) & (held * 100 >= percent * len(s)), held / F.lit(float(len(s))))
         found.append(F.when(share.isNotNull(), F.struct(F.lit(name).alias("name"), share.alias("share"))))
