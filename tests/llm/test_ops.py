@@ -149,6 +149,20 @@ def test_quotes_are_linked_and_left_out(spark):
     assert chat.linked(d.limit(0)).count() == 0
 
 
+LONG = "First part one\nFirst part two\n\nSecond part one\nSecond part two\nThe end"
+
+
+def test_quotes_of_some_lines_are_linked(spark):
+    talk = [
+        (1, 0, "user", LONG), (1, 1, "user", "Second part one\nother\nSecond part two"), (1, 2, "user", "> first PART one\n> First part  two\nyes\n> Second part one\n> Second part two\nno"),
+        (1, 3, "user", "> First part two\n>\n> Second part one\nmaybe"), (1, 4, "user", "> First part one\n> Second part one\nx"), (2, 1, "user", "> First part one\n> First part two\ny"),
+        (None, 0, "user", LONG), (None, 1, "user", "> Second part two\n> The end\nz"), (3, 0, "user", "> First part one\n> First part two\nw"), (3, 1, "user", LONG),
+    ]
+    got = {(r["conv_id"], r["turn"]): (r["n_quotes"], r["n_linked"], r["parent_turn"]) for r in chat.linked(spark.createDataFrame(talk, "conv_id long, turn long, role string, text string")).collect()}
+    assert got[1, 2] == (2, 2, 0) and got[1, 3] == (1, 1, 0) and got[None, 1] == (1, 1, 0)
+    assert got[1, 4] == (1, 0, None) and got[2, 1] == (1, 0, None) and got[3, 0] == (1, 0, None)
+
+
 # ---- 4 fingerprints ----
 
 

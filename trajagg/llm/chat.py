@@ -2,15 +2,16 @@
 
 A line's quote level is the number of ``>`` it opens with.  Maximal runs of lines of one level (1 or more) are quoted passages; a passage, normalised (A-Z
 lower-cased, white space to single spaces, ends trimmed), is hashed and joined to the earliest message of its conversation that holds it as its whole
-body or as one of its lines.  A message's parent is the latest earlier message quoted at its lowest linked level.  Threads follow parents up to
+body or as one of its lines.  A passage of more lines that finds none is joined, by the hash of its lines (normalised, empty ones left out), to the earliest message
+that holds the same lines one after the other.  A message's parent is the latest earlier message quoted at its lowest linked level.  Threads follow parents up to
 their root by pointer doubling; the reply order of a conversation is by (root, turn), so a reply stands in the thread that it quotes.
 
 Only messages with a quote are cut into lines; the index of originals is reduced to one row for each hash before the join, so the join is one to one however often a
-line recurs.  Conversations are rendered in parts of ``PART`` turns (and of about ``PART`` messages where turns repeat), so no task gathers a whole long one.
+line recurs; runs of lines are hashed only of the lengths that the conversation's open passages have, and reduced likewise.  Conversations are rendered in parts of ``PART`` turns (and of about ``PART`` messages where turns repeat), so no task gathers a whole long one.
 All of it is DataFrame code.
 
 Edge cases: a null text is an empty message; a null role is rendered as an empty role; repeated rows are messages of their own with the same links; messages with equal turn stand in
-role and text order; quotes of nothing known stay unlinked and are still left out of the body; null conversation ids form one conversation;
+role and text order; quotes of nothing known, or of parts of lines, stay unlinked and are still left out of the body; null conversation ids form one conversation;
 an empty table gives an empty result; other columns are ignored.
 """
 
@@ -42,13 +43,22 @@ def messages(talk: DataFrame) -> DataFrame:
 
 
 def passages(rows: DataFrame) -> DataFrame:
-    """``conv_id, turn, text, level, passage``: the quoted runs of the distinct messages that quote."""
+    """``conv_id, turn, text, level, passage, lines``: the quoted runs of the distinct messages that quote, and their normalised lines."""
     lines = rows.filter("quote_level > 0").select("conv_id", "turn", "text").distinct()
     lines = lines.select("conv_id", "turn", "text", F.posexplode(F.split("text", "\n", -1)).alias("pos", "line"))
     lines = lines.withColumn("level", level_of(F.col("line"))).filter("level > 0").withColumn("line", F.regexp_replace("line", MARK, ""))
     run = F.col("pos") - F.row_number().over(Window.partitionBy("conv_id", "turn", "text", "level").orderBy("pos"))
     runs = lines.withColumn("run", run).groupBy("conv_id", "turn", "text", "level", "run").agg(F.sort_array(F.collect_list(F.struct("pos", "line"))).alias("x"))
-    return runs.select("conv_id", "turn", "text", "level", normal(F.array_join(F.transform("x", lambda v: v["line"]), " ")).alias("passage")).filter("passage <> ''")
+    quoted = F.transform("x", lambda v: v["line"])
+    return runs.select("conv_id", "turn", "text", "level", normal(F.array_join(quoted, " ")).alias("passage"), filled(quoted).alias("lines")).filter("passage <> ''")
+
+
+def filled(lines):
+    return F.filter(F.transform(lines, normal), lambda x: x != "")
+
+
+def run_hash(lines):
+    return F.sha2(F.array_join(lines, "\n"), 256)
 
 
 def originals(rows: DataFrame) -> DataFrame:
@@ -58,11 +68,27 @@ def originals(rows: DataFrame) -> DataFrame:
     return held.groupBy(F.col("conv_id").alias("conv"), F.sha2("piece", 256).alias("held")).agg(F.min("turn").alias("first"))
 
 
+def runs_held(rows: DataFrame, quotes: DataFrame) -> DataFrame:
+    """``conv, held, first``: the earliest turn of a conversation for each run of body lines as long as one of the ``quotes`` (``conv_id, n_lines``)."""
+    sizes = quotes.groupBy(F.col("conv_id").alias("conv")).agg(F.collect_set("n_lines").alias("sizes"))
+    bodies = rows.select("conv_id", "turn", filled(F.split("body", "\n", -1)).alias("lines")).filter(F.size("lines") > 1)
+    bodies = bodies.join(sizes, F.col("conv_id").eqNullSafe(F.col("conv")))
+    fitting = F.filter("sizes", lambda k: k <= F.size("lines"))
+    runs = F.flatten(F.transform(fitting, lambda k: F.transform(F.sequence(F.lit(1), F.size("lines") - k + 1), lambda i: run_hash(F.slice("lines", i, k)))))
+    return bodies.select("conv", "turn", F.explode(F.array_distinct(runs)).alias("held")).groupBy("conv", "held").agg(F.min("turn").alias("first"))
+
+
 def linked(talk: DataFrame) -> DataFrame:
     """``conv_id, turn, role, body, quote_level, n_quotes, n_linked, parent_turn, root_turn, formatted`` for each message."""
     rows = messages(talk)
     found = passages(rows)
     hits = found.join(originals(rows), F.col("conv_id").eqNullSafe(F.col("conv")) & (F.sha2("passage", 256) == F.col("held")) & (F.col("first") < F.col("turn")), "left")
+    hits = stored(hits.select("conv_id", "turn", "text", "level", "first", F.size("lines").alias("n_lines"), run_hash(F.col("lines")).alias("run")), "chat-hits")
+    unmet = hits.filter("first is null and n_lines > 1")
+    if not unmet.isEmpty():
+        held = runs_held(rows, unmet).withColumnRenamed("first", "began")
+        hits = hits.join(held, F.col("conv_id").eqNullSafe(F.col("conv")) & (F.col("run") == F.col("held")) & (F.col("began") < F.col("turn")) & (F.col("n_lines") > 1), "left")
+        hits = hits.withColumn("first", F.coalesce("first", "began"))
     best = F.max(F.when(F.col("first").isNotNull(), F.struct((-F.col("level")).alias("near"), F.col("first").alias("first"))))
     links = hits.groupBy("conv_id", "turn", "text").agg(F.count("*").alias("n_quotes"), F.count("first").alias("n_linked"), best.alias("best"))
     links = stored(links.select(F.col("conv_id").alias("c"), F.col("turn").alias("t"), F.col("text").alias("x"), "n_quotes", "n_linked", F.col("best.first").alias("parent_turn")), "chat-links")
