@@ -163,6 +163,14 @@ def test_quotes_of_some_lines_are_linked(spark):
     assert got[1, 4] == (1, 0, None) and got[2, 1] == (1, 0, None) and got[3, 0] == (1, 0, None)
 
 
+def test_long_threads_keep_their_order(spark):
+    talk = [(1, 0, "user", "Root")] + [(1, k, "user", f"> Root\nreply {k}") for k in range(1, 1000)]
+    d = spark.createDataFrame(talk, "conv_id long, turn long, role string, text string").repartition(5)
+    parts = sorted(chat.conversations(d).collect(), key=lambda r: r["part"])
+    assert sum(r["n_messages"] for r in parts) == 1000 and max(r["n_messages"] for r in parts) <= chat.PART
+    assert re.findall(r"reply (\d+)", "".join(r["rendered"] for r in parts)) == [str(k) for k in range(1, 1000)]
+
+
 # ---- 4 fingerprints ----
 
 

@@ -7,7 +7,8 @@ that holds the same lines one after the other.  A message's parent is the latest
 their root by pointer doubling; the reply order of a conversation is by (root, turn), so a reply stands in the thread that it quotes.
 
 Only messages with a quote are cut into lines; the index of originals is reduced to one row for each hash before the join, so the join is one to one however often a
-line recurs; runs of lines are hashed only of the lengths that the conversation's open passages have, and reduced likewise.  Conversations are rendered in parts of ``PART`` turns (and of about ``PART`` messages where turns repeat), so no task gathers a whole long one.
+line recurs; runs of lines are hashed only of the lengths that the conversation's open passages have, and reduced likewise.  Conversations are rendered in parts of ``PART`` messages, cut by position in the reply order (a sort by ranges, then two-level
+ranks), so no task gathers a whole long one and the parts one after the other are the conversation.
 All of it is DataFrame code.
 
 Edge cases: a null text is an empty message; a null role is rendered as an empty role; repeated rows are messages of their own with the same links; messages with equal turn stand in
@@ -20,7 +21,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import SPACE, lower_ascii, stored
+from .common import SPACE, lower_ascii, shuffle_partitions, stored
 
 MARK, PART = r"^[ \t]*(>[ \t]*)+", 64
 
@@ -112,14 +113,24 @@ def linked(talk: DataFrame) -> DataFrame:
     )
 
 
+def in_order(talk: DataFrame) -> DataFrame:
+    """``conv_id, root_turn, turn, role, formatted, position`` for each message: its place in the reply order of its conversation, from 0."""
+    order = ["root_turn", "turn", "role", "formatted", "tie"]
+    rows = stored(linked(talk).select("conv_id", *order[:-1]), "chat-linked").withColumn("tie", F.monotonically_increasing_id())
+    rows = rows.repartitionByRange(shuffle_partitions(talk.sparkSession), "conv_id", *order).withColumn("bin", F.spark_partition_id())
+    rows = stored(rows, "chat-ranges")
+    within = F.row_number().over(Window.partitionBy("conv_id", "bin").orderBy(*order))
+    before = F.sum("m").over(Window.partitionBy("c").orderBy("b").rowsBetween(Window.unboundedPreceding, -1))
+    bins = rows.groupBy(F.col("conv_id").alias("c"), F.col("bin").alias("b")).agg(F.count("*").alias("m")).select("c", "b", F.coalesce(before, F.lit(0)).alias("before"))
+    rows = rows.withColumn("within", within).join(bins, F.col("conv_id").eqNullSafe(F.col("c")) & (F.col("bin") == F.col("b")))
+    return rows.select("conv_id", *order[:-1], (F.col("before") + F.col("within") - 1).alias("position"))
+
+
 def conversations(talk: DataFrame) -> DataFrame:
-    """``conv_id, part, piece, n_messages, rendered``: messages in reply order, quotes left out, in parts of bounded size."""
-    rows = linked(talk).withColumn("part", F.floor(F.col("root_turn") / F.lit(PART)))
-    sizes = rows.groupBy(F.col("conv_id").alias("c"), F.col("part").alias("p")).agg(F.ceil(F.count("*") / F.lit(4 * PART)).cast("int").alias("cut"))
-    rows = rows.join(sizes, F.col("conv_id").eqNullSafe(F.col("c")) & F.col("part").eqNullSafe(F.col("p")))
-    rows = rows.withColumn("piece", F.pmod(F.xxhash64("turn", "role", "body"), F.col("cut")))
-    order = F.sort_array(F.collect_list(F.struct("root_turn", "turn", "role", "formatted")))
-    return rows.groupBy("conv_id", "part", "piece").agg(F.count("*").alias("n_messages"), F.array_join(F.transform(order, lambda m: m["formatted"]), "").alias("rendered"))
+    """``conv_id, part, n_messages, rendered``: messages in reply order, quotes left out, ``PART`` to a part."""
+    rows = in_order(talk).withColumn("part", F.floor(F.col("position") / F.lit(PART)))
+    order = F.sort_array(F.collect_list(F.struct("position", "formatted")))
+    return rows.groupBy("conv_id", "part").agg(F.count("*").alias("n_messages"), F.array_join(F.transform(order, lambda m: m["formatted"]), "").alias("rendered"))
 
 
 def op3_chat_format(spark, sf_dir):
