@@ -171,6 +171,24 @@ def test_long_threads_keep_their_order(spark):
     assert re.findall(r"reply (\d+)", "".join(r["rendered"] for r in parts)) == [str(k) for k in range(1, 1000)]
 
 
+def test_conversations_same_as_sql_on_chains(spark, tmp_path):
+    import duckdb
+
+    from tests.conftest import same
+
+    rnd = random.Random(3)
+    talk = [(c, k, rnd.choice(["user", "assistant", None]), f"First {k}\nSecond {k}\nThird {k}") for c in (1, 2, None) for k in range(70)]
+    for n, (c, k, role, text) in enumerate(talk):
+        if k and rnd.random() < 0.8:
+            q, run = rnd.randrange(k), rnd.choice([("First",), ("First", "Second"), ("Second", "Third"), ("First", "Third"), ("First", "Second", "Third")])
+            talk[n] = (c, k, role, "".join(f"{'>' * rnd.choice([1, 1, 2])} {x.upper()}  {q}\n" for x in run) + text)
+    talk += [(3, 0, None, None), (3, None, "user", "> a\nb"), (1, 5, "user", "again"), (1, 5, "user", "again")]
+    spark.createDataFrame(talk, "conv_id long, turn long, role string, text string").repartition(4).write.parquet(str(tmp_path / "conversations.parquet"))
+    c = duckdb.connect()
+    c.sql(f"create view conversations as select * from '{tmp_path}/conversations.parquet/*.parquet'")
+    same(queries.queries()["op3_chat_conversations"](spark, str(tmp_path)), c.sql(queries.oracle_sql()["op3_chat_conversations"]))
+
+
 # ---- 4 fingerprints ----
 
 

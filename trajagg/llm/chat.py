@@ -137,6 +137,10 @@ def op3_chat_format(spark, sf_dir):
     return linked(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
 
 
+def op3_chat_conversations(spark, sf_dir):
+    return conversations(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
+
+
 ORACLE = r"""
 WITH m AS (
   SELECT conv_id, turn, role, coalesce(text, '') AS text, string_split(coalesce(text, ''), chr(10)) AS lines FROM conversations),
@@ -166,3 +170,42 @@ SELECT b.conv_id, b.turn, b.role, b.body, b.quote_level, coalesce(n_quotes, 0) A
   coalesce(parent_turn, b.turn) AS root_turn, '<|start|>' || coalesce(b.role, '') || chr(10) || b.body || '<|end|>' || chr(10) AS formatted
 FROM b LEFT JOIN l ON b.conv_id = l.conv_id AND b.turn = l.turn AND b.text = l.text
 """
+
+
+def _conversations_oracle() -> str:
+    """Own SQL for the conversations: the lines and pieces as above, then runs of lines, roots by recursion, and null ids as one conversation."""
+    normed = lambda x: f"trim(regexp_replace(translate({x}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\\x20\\x09-\\x0D]+', ' ', 'g'))"
+    cut = lambda x: f"list_filter(list_transform({x}, lambda y: {normed('y')}), lambda y: y <> '')"
+    fenced = lambda x: f"chr(10) || array_to_string({x}, chr(10)) || chr(10)"
+    return ORACLE[: ORACLE.index("\nl AS (")].replace("WITH m AS", "WITH RECURSIVE m AS", 1) + f"""
+p2 AS (
+  SELECT row_number() OVER () AS id, *, {normed("array_to_string(quoted, ' ')")} AS passage2, {cut("quoted")} AS ls FROM (
+    SELECT conv_id, turn, text, level, list(regexp_replace(line, '^[ \\t]*(>[ \\t]*)+', '') ORDER BY pos) AS quoted FROM r GROUP BY conv_id, turn, text, level, run)),
+s AS (
+  SELECT conv_id, turn, {cut("string_split(body, chr(10))")} AS ls FROM b),
+w AS (
+  SELECT p2.*, o.first AS whole FROM p2 LEFT JOIN o ON p2.conv_id IS NOT DISTINCT FROM o.conv_id AND passage2 = o.piece AND o.first < p2.turn WHERE passage2 <> ''),
+g AS (
+  SELECT w.id, min(s.turn) AS began FROM w JOIN s ON w.conv_id IS NOT DISTINCT FROM s.conv_id AND s.turn < w.turn AND len(w.ls) > 1
+    AND contains({fenced("s.ls")}, {fenced("w.ls")}) GROUP BY w.id),
+h AS (
+  SELECT w.conv_id, w.turn, w.text, level, coalesce(whole, began) AS first FROM w LEFT JOIN g USING (id)),
+l AS (
+  SELECT conv_id, turn, text, arg_max(first, (1000000 - level) * 1000000 + first) AS parent_turn FROM h WHERE first IS NOT NULL GROUP BY conv_id, turn, text),
+up AS (
+  SELECT conv_id, turn, max(parent_turn) AS parent FROM l GROUP BY conv_id, turn),
+above AS (
+  SELECT conv_id, turn, parent AS root FROM up
+  UNION ALL SELECT above.conv_id, above.turn, up.parent FROM above JOIN up ON above.conv_id IS NOT DISTINCT FROM up.conv_id AND above.root = up.turn),
+roots AS (
+  SELECT conv_id, turn, min(root) AS root FROM above GROUP BY conv_id, turn),
+f AS (
+  SELECT b.conv_id, b.turn, b.role, coalesce(root, b.turn) AS root_turn, '<|start|>' || coalesce(b.role, '') || chr(10) || b.body || '<|end|>' || chr(10) AS formatted
+  FROM b LEFT JOIN roots ON b.conv_id IS NOT DISTINCT FROM roots.conv_id AND b.turn IS NOT DISTINCT FROM roots.turn),
+n AS (
+  SELECT *, row_number() OVER (PARTITION BY conv_id ORDER BY root_turn NULLS FIRST, turn NULLS FIRST, role NULLS FIRST, formatted) - 1 AS position FROM f)
+SELECT conv_id, position // {PART} AS part, count(*) AS n_messages, string_agg(formatted, '' ORDER BY position) AS rendered FROM n GROUP BY conv_id, part
+"""
+
+
+CONVERSATIONS_ORACLE = _conversations_oracle()

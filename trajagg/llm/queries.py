@@ -37,6 +37,7 @@ def queries():
     found = {
         "op1_mix_sources": mixing.op1_mix_sources,
         "op2_url_filter": url_filter.op2_url_filter,
+        "op3_chat_conversations": chat.op3_chat_conversations,
         "op3_chat_format": chat.op3_chat_format,
         "op4_fingerprints": fingerprints.op4_fingerprints,
         "op5_near_dedup": near_dedup.op5_near_dedup,
@@ -52,6 +53,7 @@ def queries():
 def oracle_sql():
     return {
         "op2_url_filter": url_filter.ORACLE,
+        "op3_chat_conversations": chat.CONVERSATIONS_ORACLE,
         "op3_chat_format": chat.ORACLE,
         "op8_exact_dedup": exact_dedup.ORACLE,
         "op9_license_scan": licenses.ORACLE,
