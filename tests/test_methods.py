@@ -111,6 +111,14 @@ def test_mappings_are_sound(spark, sf):
         assert validate(read(spark, sf), domain).isEmpty(), name
 
 
+def test_long_turns_keep_their_length(spark, tmp_path):
+    talk = [(1, 0, "user", "x" * 70_000), (1, 1, "user", "x" * 80_000), (1, 2, "user", None)]
+    spark.createDataFrame(talk, "conv_id long, turn long, role string, text string").write.parquet(str(tmp_path / "conversations.parquet"))
+    read, domain = MAPPINGS["conversation_turns"]
+    points = read(spark, str(tmp_path))
+    assert sorted(r["x"] for r in points.collect()) == [0.0, 70_000.0, 80_000.0] and validate(points, domain).count() == 2
+
+
 @pytest.mark.parametrize("index", [GridIndex(8, 4, 10), INDEX, QuadTimeIndex(slot_cap=300, cell_cap=60, order="time_space"), PackedIndex(3, 3, 3), PackedIndex(3, 3, 3, exact=False)])
 def test_each_index_keeps_every_point_and_the_identity(spark, sf, index):
     s = Setting(spark, sf)

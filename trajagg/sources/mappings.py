@@ -28,6 +28,7 @@ class Domain:
 
 EVENTS = Domain(0.0, 1024.0, 0.0, 128.0, 1_704_067_200_000_000, 1_706_659_200_000_000)
 ITEMS = Domain(0.0, 131072.0, 900.0, 1000.0, 788_918_400_000_000, 1_009_843_200_000_000)
+#: Longer texts lie outside, which ``validate`` reports.
 TURNS = Domain(0.0, 65536.0, 0.0, 4.0, 0, 8_000_000)
 
 
@@ -74,7 +75,7 @@ def conversation_turns(spark: SparkSession, sf_dir: str) -> DataFrame:
     c = load(spark, sf_dir, "conversations")
     role = F.when(F.col("role") == "system", 0.0).when(F.col("role") == "user", 1.0).when(F.col("role") == "assistant", 2.0).otherwise(3.0)
     return c.select(
-        F.col("conv_id").alias("traj_id"), F.least(F.length(F.coalesce("text", F.lit(""))), F.lit(65535)).cast("double").alias("x"), role.alias("y"),
+        F.col("conv_id").alias("traj_id"), F.length(F.coalesce("text", F.lit(""))).cast("double").alias("x"), role.alias("y"),
         (F.col("turn") * 1_000_000).alias("t_us"), F.lit(1.0).alias("w"), F.md5("text").alias("tie"),
     )
 
