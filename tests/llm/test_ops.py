@@ -297,8 +297,8 @@ def test_bytes_as_the_library_has_them(spark, odd, none, texts):
     library = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
     more = ["a" * 3000, "xyzzy" * 50, "  \t \n\n x", "don't we'll I'm", "日本語テキスト и русский", "1234567 3.14", "\u2028a\u0085b\u00a0 c", "ﬁ Ǆ ẞ"]
     rows = [(k, t) for k, t in enumerate([t for _, t, _ in ODD] + more + [t for _, t in texts[:40]])]
-    for words in (3, 100_000):
-        for r in byte_bpe.encode_texts(frame(spark, rows), ranks, pattern, dictionary_words=words).collect():
+    for words in (3, 100_000):  # many blocks and one
+        for r in byte_bpe.encode_texts(frame(spark, rows), ranks, pattern, block_words=words).collect():
             t = rows[r["doc_id"]][1] or ""
             assert r["ids"] == library.encode_ordinary(t) and bytes(r["decoded"]) == t.encode()
     ids = spark.createDataFrame([(library.encode_ordinary("Hello wörld"),)], "ids array<int>")

@@ -1,24 +1,25 @@
 """Byte-level BPE encoding and decoding with Spark higher-order functions.
 
-The merging itself is one column expression, ``merged_ids``: a word is the array of its bytes (as ids), and a fold merges the adjacent
-pair of lowest rank (the leftmost of equals) until none has a rank.  The ranks are a literal map inside the expression, from pairs of ids to the id they
-make, laid out as a hash table so that a look-up does not grow with the vocabulary.  The fold keeps the ranks of all adjacent
-pairs beside the ids and renews two of them at each merge.
+The merging itself is one column expression, ``merged_ids``: a word is the array of its bytes, and a fold merges the adjacent pair of
+lowest rank (the leftmost of equals) until none has a rank.  The ranks are a literal map inside the expression, from pairs of ids to the id they
+make: a sparse matrix whose rows are shifted into one array (``rank_rows``), so a look-up is two array reads whatever the vocabulary's size.
 
-Each distinct word is worth folding once, but words are too many to join each occurrence in a text with them (that would shuffle
-several times the corpus).  So:
+A distinct word is worth folding once, but words are too many to join each occurrence in a text with them (that would shuffle several
+times the corpus).  So:
 
-1. all texts are split and the words counted over the whole corpus (hash aggregate with map-side combine);
-2. the most frequent words, as many as ``DICTIONARY_WORDS`` at most, are folded once and sent to the workers (size-bounded by that number
-   and ``DICTIONARY_BYTES`` a word): a cache only, results do not depend on it;
-3. an Arrow stage splits each text, writes known words by their place in that dictionary and lists the others once for each text;
-4. those others are folded by the same expression in place, without a shuffle;
-5. a second Arrow stage, over the stored codes, puts the ids in order.  Decoding concatenates the binary pieces of the ids.
+1. an Arrow stage splits each text once and writes it as places in the dictionary of its *block* (a run of texts of one task: ``BLOCK_WORDS`` distinct words
+   or ``BLOCK_BYTES`` characters close it, so a worker holds that much and one text at most); a block is one row;
+2. the words of all blocks are counted (each comes once for a block, so no word is hot); those of most blocks, ``DICTIONARY_WORDS`` at most, are folded once
+   and sent to the workers.  This is a cache of bounded size only: results do not depend on it;
+3. a second Arrow stage looks the block's words up there, the others are folded in place, once for each block that has them;
+4. a third puts the words' ids in the places of the block's texts.  Nothing but the counts is shuffled;
+5. decoding concatenates the pieces of the ids, as an expression (``decoded_bytes``).
 
-Pieces of more than ``FOLD_BYTES`` bytes (unbroken strings) are merged in stage 3 by ``heap_merge``, which gives the same ids in n log n steps.
+Pieces of more than ``FOLD_BYTES`` bytes (unbroken strings) are merged in stage 1 by ``heap_merge``, which gives the same ids in n log n steps; a fold takes
+the square of a piece's length.  Pieces that are in the vocabulary as a whole need no fold.
 
 Edge cases: null and empty texts have no ids; repeated rows are encoded as rows of their own; special-token strings in a text are ordinary text;
-other columns are ignored; an empty table gives an empty result.
+other columns are ignored; an empty table gives an empty result; a very long text is a block of its own.
 """
 
 from __future__ import annotations
@@ -27,17 +28,18 @@ import base64
 import hashlib
 import heapq
 import json
-import zlib
+from collections import defaultdict
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.pandas.types import to_arrow_type
 
 from .common import arrow_rows, discard, documents, shuffle_partitions, sliced, stored, tidy
 
-DICTIONARY_WORDS, DICTIONARY_BYTES, FOLD_BYTES, ARROW_ROWS = 300_000, 32, 48, 512
+BLOCK_WORDS, BLOCK_BYTES, FOLD_BYTES, GROUP = 400_000, 64_000_000, 1024, 64
+DICTIONARY_WORDS, DICTIONARY_BYTES = 800_000, 32
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -50,47 +52,84 @@ def pair_ranks(ranks: dict[bytes, int]) -> dict[tuple[int, int], int]:
     return {(ranks[t[:k]], ranks[t[k:]]): r for t, r in ranks.items() for k in range(1, len(t)) if t[:k] in ranks and t[k:] in ranks}
 
 
-BITS = 20  # of an id
-NO_RANK = 1 << BITS  # and above: no such pair
+ID, AT = 20, 16  # bits of an id, of a place in a word
+NO_RANK = 1 << ID  # and above: no such pair
+SHORT = 8  # entries of a row
 EDGE = NO_RANK - 1  # stands at both ends of a word and pairs with nothing
-FREE = None
 
 
-def slots_of(a: int, b: int, size: int) -> tuple[int, int]:
-    return (a * 40503 + b * 30011) & (size - 1), ((a * 7919 + b * 104729) >> 3 & (size - 1)) + size
+def rank_rows(pairs: dict[tuple[int, int], int]) -> tuple[list[int], list[int | None]]:
+    """(shift of each left id, table): ``table[shift[left] + right]`` is left and rank in one number where the pair has a rank; another row's entry or
+    none elsewhere.  Rows with most entries are placed first, at the first shift that fits; short rows at the first of a row of seeded tries."""
+    rows: dict[int, list[int]] = defaultdict(list)
+    for a, b in pairs:
+        rows[a].append(b)
+    shift, wide = [0] * (max(rows, default=-1) + 1), max((b for _, b in pairs), default=0) + 1
+    size = 3 * len(pairs) + wide
+    order = sorted(rows, key=lambda a: (-len(rows[a]), a))
+    free, at = np.ones(size, bool), 0
+    for a in order:
+        if len(rows[a]) <= SHORT:
+            break
+        b, at = np.array(rows[a]), max(0, at - 1024)  # what lies further back is full for longer rows
+        while True:
+            if at + wide + 512 > len(free):
+                free = np.concatenate((free, np.ones(size, bool)))
+            s = np.arange(at, at + 512)
+            for other in b:
+                s = s[free[s + other]]
+                if not len(s):
+                    break
+            if len(s):
+                break
+            at += 512
+        shift[a] = int(s[0])
+        free[shift[a] + b] = False
+    taken = bytearray(~free)
+    tries = len(taken) - wide
+    for a in order:
+        if len(rows[a]) <= SHORT:
+            s = a * 40503 % tries
+            while any(taken[s + b] for b in rows[a]):
+                s = (s + 30011) % tries if tries > 30011 else (s + 1) % tries
+            shift[a] = s
+            for b in rows[a]:
+                taken[s + b] = 1
+    table: list[int | None] = [None] * len(taken)
+    for (a, b), r in pairs.items():
+        table[shift[a] + b] = (a << ID) + r
+    return shift, table
+
+
+_made: dict[int, tuple] = {}
+
+
+def _rows(ranks: dict[bytes, int]):
+    """``rank_rows`` of a vocabulary, made once for each."""
+    if id(ranks) not in _made:
+        _made[id(ranks)] = (ranks, rank_rows(pair_ranks(ranks)))
+    return _made[id(ranks)][1]
+
+
+def literal(values: list, of: str):
+    return F.from_json(F.lit(json.dumps(values, separators=(",", ":"))), f"array<{of}>")
 
 
 def rank_literal(ranks: dict[bytes, int]):
-    """(table, size): the ranks of pairs as a literal hash map, two possible slots a pair, each slot left id, right id, rank in one number."""
-    pairs = pair_ranks(ranks)
-    size = 16
-    while size < 1.2 * len(pairs):
-        size *= 2
-    while True:
-        table = [FREE] * (2 * size)
-        if all(_place(table, size, ((a << BITS) + b << BITS) + r) for (a, b), r in pairs.items()):
-            return F.from_json(F.lit(json.dumps(table)), "array<bigint>"), size
-        size *= 2
-
-
-def _place(table: list[int], size: int, entry: int) -> bool:
-    at = None
-    for _ in range(500):
-        one, two = slots_of(entry >> 2 * BITS, entry >> BITS & EDGE, size)
-        at = two if at == one else one
-        entry, table[at] = table[at], entry
-        if entry is FREE:
-            return True
-    return False
-
-
-def rank_of(table, size, a, b):
-    """The rank of the pair of ids; NO_RANK or more where they make nothing (a slot of another pair differs above the rank's bits)."""
-    key = F.shiftleft(a, 2 * BITS).bitwiseOR(F.shiftleft(b, BITS))
-    one = (a * F.lit(40503) + b * F.lit(30011)).bitwiseAND(F.lit(size - 1))
-    two = F.shiftright(a * F.lit(7919) + b * F.lit(104729), 3).bitwiseAND(F.lit(size - 1)) + F.lit(size)
-    made = F.least(F.get(table, one.cast("int")).bitwiseXOR(key), F.get(table, two.cast("int")).bitwiseXOR(key))
-    return F.coalesce(made, F.lit(NO_RANK).cast("long"))
+    """The literal rank map, the bytes' ids beside it: ``shift``, ``table``, ``bytes``."""
+    shift, table = _rows(ranks)
+    own = [ranks.get(bytes([k])) for k in range(256)]
+    return F.struct(literal(shift, "int").alias("shift"), literal(table, "bigint").alias("table"), literal(own, "int").alias("bytes"))
+
+
+def rank_of(maps, a, b):
+    """The rank of the pair of ids; NO_RANK where they make nothing (an entry of another row differs above the rank's bits)."""
+    found = F.get(maps["table"], F.get(maps["shift"], a.cast("int")) + b.cast("int"))
+    return F.least(found.bitwiseXOR(F.shiftleft(a.cast("long"), ID)), long(NO_RANK))
+
+
+def long(value: int):
+    return F.lit(value).cast("long")
 
 
 def bound(value, use):
@@ -98,41 +137,45 @@ def bound(value, use):
     return F.get(F.transform(F.array(value), use), F.lit(0))
 
 
-def merged_ids(start, table, size):
-    """array<bigint>: the ids of a word that is given as the array of its bytes' ids, by a fold that merges one pair a step."""
-    edge = F.array(F.lit(EDGE).cast("long"))
+def byte_array(word):
+    """array<int>: the bytes of a string."""
+    return F.transform(F.split(F.decode(F.encode(word, "UTF-8"), "ISO-8859-1"), ""), lambda c: F.ascii(c))
 
-    def first(p):
-        pairs = F.transform(F.sequence(F.lit(0), F.size(p) - 2), lambda i: rank_of(table, size, F.get(p, i), F.get(p, i + 1)))
-        return F.struct(p.alias("p"), pairs.alias("r"))
 
-    def merge(s, _):
-        p, r = s["p"], s["r"]
+def merged_ids(word, maps):
+    """array<int>: the ids of a word (string of at least one byte), by a fold that merges one pair a step.
 
-        def at(m, j):  # j: place of the pair, from 1; m: its rank, which is the id of what it makes
-            return F.struct(
-                F.concat(F.slice(p, F.lit(1), j - 1), F.array(m), F.slice(p, j + 2, F.size(p))).alias("p"),
-                F.concat(F.slice(r, F.lit(1), j - 2), F.array(rank_of(table, size, F.get(p, j - 2), m), rank_of(table, size, m, F.get(p, j + 1))), F.slice(r, j + 2, F.size(r))).alias("r"),
-            )
+    An entry of the folded array is the rank of the pair that begins there, the place of its first byte and its id in one number: the least entry is the
+    pair to merge, the leftmost of equals."""
+    id_of = lambda x: x.bitwiseAND(long((1 << ID) - 1))
+    entry = lambda rank, rest: F.shiftleft(rank, ID + AT).bitwiseOR(rest)
+    edge = F.array(long((NO_RANK << ID + AT) + EDGE))
 
-        return bound(F.array_min(r), lambda m: F.when(m >= NO_RANK, s).otherwise(bound(F.array_position(r, m).cast("int"), lambda j: at(m, j))))
+    def first(ids):
+        return F.transform(ids, lambda x, i: entry(rank_of(maps, x, F.get(ids, i + 1)), F.shiftleft(i.cast("long"), ID).bitwiseOR(x.cast("long"))))
 
-    whole = bound(F.concat(edge, start.cast("array<bigint>"), edge), first)
-    return F.aggregate(F.sequence(F.lit(2), F.greatest(F.size(start), F.lit(2))), whole, merge, lambda s: F.slice(s["p"], F.lit(2), F.size(s["p"]) - 2))
+    def merge(parts, _):
+        def at(least, j):  # j: the pair's place, from 1; its rank is the id of what it makes
+            made = F.shiftright(least, ID + AT)
+            before = lambda x: entry(rank_of(maps, id_of(x), made), x.bitwiseAND(long((1 << ID + AT) - 1)))
+            here = entry(rank_of(maps, made, id_of(F.get(parts, j + 1))), least.bitwiseAND(long(((1 << AT) - 1) << ID)).bitwiseOR(made))
+            return F.array_remove(F.transform(parts, lambda x, i: F.when(i == j - 2, before(x)).when(i == j - 1, here).otherwise(x)), F.get(parts, j))
 
+        return bound(F.array_min(parts), lambda m: F.when(m >= long(NO_RANK << ID + AT), parts).otherwise(bound(F.array_position(parts, m).cast("int"), lambda j: at(m, j))))
 
-def byte_ids(word: bytes, ranks: dict[bytes, int]) -> list[int]:
-    """What the fold of a word starts from: the word itself where it is in the vocabulary, else its bytes."""
-    return [ranks[word]] if word in ranks else [ranks[word[i : i + 1]] for i in range(len(word))]
+    def fold(start):
+        whole = F.concat(edge, first(start), edge)
+        return F.aggregate(F.sequence(F.lit(2), F.greatest(F.size(start), F.lit(2))), whole, merge, lambda p: F.transform(F.slice(p, F.lit(2), F.size(p) - 2), lambda x: id_of(x).cast("int")))
+
+    return bound(F.transform(byte_array(word), lambda b: F.get(maps["bytes"], b)), fold)
 
 
 def decoded_bytes(ids, ranks: dict[bytes, int]):
     """binary: the pieces of an id array, concatenated."""
-    words = [""] * (max(ranks.values(), default=-1) + 1)
+    pieces = [""] * (max(ranks.values(), default=-1) + 1)
     for piece, rank in ranks.items():
-        words[rank] = piece.decode("latin-1")
-    table = F.from_json(F.lit(json.dumps(words)), "array<string>")
-    return F.encode(F.array_join(F.transform(ids, lambda i: F.get(table, i)), ""), "ISO-8859-1")
+        pieces[rank] = piece.decode("latin-1")
+    return bound(literal(pieces, "string"), lambda table: F.encode(F.array_join(F.transform(ids, lambda i: F.get(table, i)), ""), "ISO-8859-1"))
 
 
 def heap_merge(piece: bytes, ranks: dict[bytes, int]) -> list[int]:
@@ -163,126 +206,195 @@ def heap_merge(piece: bytes, ranks: dict[bytes, int]) -> list[int]:
     return [ranks[piece[i : end[i]]] for i in range(n) if live[i]]
 
 
-def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, finish, schema: str, id_col: str = "doc_id", text_col: str = "text", dictionary_words: int = DICTIONARY_WORDS) -> DataFrame:
-    """Encode whole texts.  ``finish(ids: numpy int32 array, decoded: bytes)`` makes a text's output values for the columns of ``schema``
-    (beside the id), so that the ids themselves need not leave the worker."""
-    spark = docs.sparkSession
-    table, size = rank_literal(ranks)
-    texts = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+BLOCK = "ids array<{id}>, sizes array<int>, codes array<binary>, open array<string>, done_at array<int>, done array<array<int>>"
+INTS = pa.list_(pa.int32())
 
-    split = texts.select(F.explode(F.regexp_extract_all("text", F.lit("(?U)" + pattern), F.lit(0))).alias("word"))
-    counts = stored(split.groupBy("word").count().filter("count > 1"), "bpe-words")
-    steps = counts.groupBy("count").agg(F.count("*").alias("words")).filter("count > 1").orderBy(F.desc("count")).collect()  # a row for each distinct count
-    least, room = None, dictionary_words
-    for s in steps:
-        room -= s["words"]
-        if room < 0:
-            break
-        least = s["count"]
-    frequent = counts.filter(F.lit(False) if least is None else (F.col("count") >= least) & (F.octet_length("word") <= DICTIONARY_BYTES))
 
-    def to_bytes(batches):
-        for batch in sliced(batches, 4096):
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([byte_ids(w.encode(), ranks) for w in batch.column(0).to_pylist()], pa.list_(pa.int32()))], ["word", "start"])
+def packed(places: np.ndarray) -> bytes:
+    """uint32 numbers, byte by byte: the high bytes are mostly equal."""
+    return pa.compress(np.ascontiguousarray(places.view(np.uint8).reshape(-1, 4).T).tobytes(), codec="zstd", asbytes=True) if len(places) else b""
+
+
+def unpacked(raw: bytes, count: int) -> np.ndarray:
+    if not count:
+        return np.zeros(0, np.uint32)
+    planes = np.frombuffer(pa.decompress(raw, 4 * count, codec="zstd"), np.uint8)
+    return np.ascontiguousarray(planes.reshape(4, -1).T).view(np.uint32).ravel()
+
+
+def split_texts(texts: DataFrame, ranks: dict[bytes, int], pattern: str, block_words: int, block_bytes: int) -> DataFrame:
+    """A row for each block: its texts' ids and numbers of words, the texts as places in the block's dictionary (``GROUP`` texts packed together), and that
+    dictionary: words whose ids are known (``done``) with their places, and in the other places words that are still to be folded (``open``)."""
+    shared = texts.sparkSession.sparkContext.broadcast(ranks)
+
+    def run(batches):
+        import regex
+
+        known, find = shared.value, regex.compile(pattern).findall
+        place: dict[str, int] = defaultdict()
+        place.default_factory = place.__len__
+        ids, rows, size = [], [], 0
+
+        def block():
+            codes = [packed(np.concatenate(rows[k : k + GROUP])) for k in range(0, len(rows), GROUP)]
+            todo, done_at, done = [], [], []
+            for at, word in enumerate(place):
+                raw = word.encode()
+                if raw in known:
+                    done_at.append(at)
+                    done.append([known[raw]])
+                elif len(raw) > FOLD_BYTES:
+                    done_at.append(at)
+                    done.append(heap_merge(raw, known))
+                else:
+                    todo.append(word)
+            made = [pa.concat_arrays(ids), *(pa.array(x, t) for x, t in (([len(r) for r in rows], pa.int32()), (codes, pa.binary()), (todo, pa.string()), (done_at, pa.int32()), (done, INTS)))]
+            return pa.RecordBatch.from_arrays([pa.ListArray.from_arrays(pa.array([0, len(x)], pa.int32()), x) for x in made], ["ids", "sizes", "codes", "open", "done_at", "done"])
+
+        for batch in sliced(batches, 64):
+            first = 0
+            for k, text in enumerate(batch.column(1).to_pylist()):
+                words = find(text)
+                rows.append(np.fromiter(map(place.__getitem__, words), np.uint32, len(words)))
+                size += len(text)
+                if len(place) >= block_words or size >= block_bytes:
+                    ids.append(batch.column(0).slice(first, k + 1 - first))
+                    yield block()
+                    ids, rows, size, first = [], [], 0, k + 1
+                    place.clear()
+            ids.append(batch.column(0).slice(first))
+        if rows:
+            yield block()
+        del ids, rows
+        place.clear()
+        tidy()
+
+    return texts.mapInArrow(run, BLOCK.format(id=texts.schema["id"].dataType.simpleString()))
+
 
-    frequent = frequent.repartition(2 * shuffle_partitions(spark)).select("word").mapInArrow(to_bytes, "word string, start array<int>")
-    frequent = frequent.select("word", bound(table, lambda t: merged_ids(F.col("start"), t, size)).cast("array<int>").alias("ids")).toArrow()
+def frequent_words(coded: DataFrame, maps, dictionary_words: int) -> pa.Table:
+    """``word, ids``: words that most blocks have, in two blocks at least.
+
+    A class holds the words of about as many blocks (a sixteenth of a power of two), so the classes are few for any corpus; the best classes that fit are taken, and of
+    the next one a part by hash."""
+    counts = coded.select(F.explode("open").alias("word")).groupBy("word").count().filter(f"count > 1 and octet_length(word) <= {DICTIONARY_BYTES}")
+    counts = stored(counts.select("word", F.floor(F.log2("count") * 16).cast("int").alias("class")), "bpe-words")
+    room, whole, share = dictionary_words, None, 0.0
+    for c in sorted(counts.groupBy("class").agg(F.count("*").alias("words")).collect(), reverse=True):  # at most 16 * 63 rows
+        if c["words"] > room:
+            share = room / c["words"]
+            break
+        room, whole = room - c["words"], c["class"]
+    least = F.lit(1 << 20 if whole is None else whole)
+    part = F.pmod(F.xxhash64("word"), F.lit(1 << 20)) < F.lit(int(share * (1 << 20)))
+    next_class = counts.filter(F.col("class") < least).agg(F.max("class")).first()[0]
+    words = counts.filter((F.col("class") >= least) | ((F.col("class") == F.lit(next_class)) & part)).select("word").repartition(2 * shuffle_partitions(coded.sparkSession))
+    table = words.select("word", bound(maps, lambda m: merged_ids(F.col("word"), m)).alias("ids")).toArrow()
     discard(counts)
+    return table
+
+
+def flat(lists) -> tuple[np.ndarray, np.ndarray]:
+    """(values, sizes) of a list array without nulls."""
+    return lists.flatten().to_numpy(zero_copy_only=False), np.diff(lists.offsets.to_numpy()).astype(np.int64)
+
+
+def looked_up(coded: DataFrame, frequent: pa.Table) -> DataFrame:
+    """The blocks with the open words that are in ``frequent`` as ``known``: their places among the open words and their ids; the others stay open."""
     sink = pa.BufferOutputStream()
     with pa.ipc.new_stream(sink, frequent.schema) as w:
         w.write_table(frequent)
-    shared = spark.sparkContext.broadcast((sink.getvalue().to_pybytes(), ranks))
+    shared = coded.sparkSession.sparkContext.broadcast(sink.getvalue().to_pybytes())
     del frequent, sink
     tidy()
-    out_type = spark.createDataFrame([], schema).schema
-    id_type = texts.schema["id"].dataType.simpleString()
-    names = out_type.names
-
-    def to_codes(batches):
-        import regex
 
-        known, ranks = shared.value
-        place = {w: k for k, w in enumerate(pa.ipc.open_stream(known).read_all().column("word").to_pylist())}
-        find = regex.compile(pattern).findall
-        for batch in sliced(batches):
-            codes, others, longs = [], [], []
-            for t in batch.column(1).to_pylist():
-                words = find(t)
-                row = list(map(place.get, words))
-                new: dict[str, int] = {}  # words that the dictionary lacks: -1, -2, ...
-                short: list[list[int]] = []
-                long: list[list[int]] = []
-                if None in row:
-                    for k, c in enumerate(row):
-                        if c is None:
-                            w = words[k]
-                            if (seen := new.get(w)) is None:
-                                seen = new[w] = -1 - len(short)
-                                if len(w) > FOLD_BYTES:
-                                    short.append([])
-                                    long.append(heap_merge(w.encode(), ranks))
-                                else:
-                                    short.append(byte_ids(w.encode(), ranks))
-                            row[k] = seen
-                codes.append(np.array(row, np.int32).tobytes())
-                others.append(short)
-                longs.append(long)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(codes, pa.binary()), pa.array(others, pa.list_(pa.list_(pa.int32()))), pa.array(longs, pa.list_(pa.list_(pa.int32())))], ["id", "codes", "others", "longs"])
-        del place, known, ranks
+    def run(batches):
+        import pyarrow.compute as pc
+
+        table = pa.ipc.open_stream(shared.value).read_all().combine_chunks()
+        dictionary = table.column("word").chunk(0) if table.num_rows else pa.array([], pa.string())
+        lists = table.column("ids").chunk(0).cast(INTS) if table.num_rows else pa.array([], INTS)
+        for batch in batches:
+            for k in range(batch.num_rows):
+                row = batch.slice(k, 1)
+                words = row.column("open")[0].values
+                found = pc.index_in(words, value_set=dictionary)
+                hit = found.is_valid()
+                known_at = pa.array(np.flatnonzero(hit.to_numpy(zero_copy_only=False)).astype(np.int32))
+                made = [words.filter(pc.invert(hit)), known_at, lists.take(found.filter(hit))]
+                made = [pa.ListArray.from_arrays(pa.array([0, len(x)], pa.int32()), x) for x in made]
+                names = ["ids", "sizes", "codes", "done_at", "done"]
+                yield pa.RecordBatch.from_arrays([*(row.column(n) for n in names), *made], [*names, "open", "known_at", "known"])
+        del table, dictionary, lists
         tidy()
 
-    def to_ids(batches):
-        known, ranks = shared.value
-        lists = pa.ipc.open_stream(known).read_all().column("ids").combine_chunks()
-        lists = lists.chunk(0) if isinstance(lists, pa.ChunkedArray) else lists
-        values, ends = lists.values.to_numpy(zero_copy_only=False).astype(np.int32), lists.offsets.to_numpy().astype(np.int64)
-        pieces = [b""] * (max(ranks.values(), default=-1) + 1)
-        for p, r in ranks.items():
-            pieces[r] = p
-        table = values
-        for batch in sliced(batches):
-            own: list[int] = []  # ids of the words that the dictionary lacks, of all texts of the slice
-            own_ends, codes = [len(values)], []
-            for c, others, longs in zip(*(batch.column(k).to_pylist() for k in (1, 2, 3)), strict=True):
-                c = np.frombuffer(c, np.int32).astype(np.int64)
-                codes.append(np.where(c < 0, len(ends) - 1 + len(own_ends) - 1 - 1 - c, c))
-                long = iter(longs)
-                for o in others:
-                    own += o or next(long)
-                    own_ends.append(len(values) + len(own))
-            starts = np.concatenate((ends[:-1], own_ends[:-1])).astype(np.int64)
-            sizes = np.concatenate((np.diff(ends), np.diff(own_ends))).astype(np.int64)
-            table = np.concatenate((values, np.array(own, np.int32)))
-            made = []
-            for c in codes:
-                n = sizes[c]
-                to = np.cumsum(n)
-                ids = table[np.repeat(starts[c] - to + n, n) + np.arange(to[-1] if len(to) else 0)]
-                made.append(finish(ids, b"".join(map(pieces.__getitem__, ids.tolist()))))
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([m[k] for m in made], to_arrow_type(f.dataType)) for k, f in enumerate(out_type))], ["id", *names])
-        del lists, values, ends, table, pieces, known, ranks
+    kept = {f.name: f.dataType.simpleString() for f in coded.schema}
+    columns = ", ".join(f"{n} {kept[n]}" for n in ("ids", "sizes", "codes", "done_at", "done", "open"))
+    return coded.mapInArrow(run, f"{columns}, known_at array<int>, known array<array<int>>")
+
+
+def others(at: np.ndarray, count: int) -> np.ndarray:
+    """The numbers below ``count`` that ``at`` lacks."""
+    left = np.ones(count, bool)
+    left[at] = False
+    return np.flatnonzero(left)
+
+
+def assembled(blocks: DataFrame, id_type: str, digest: bool) -> DataFrame:
+    """``id, ids`` (``ids_sha256`` beside them with ``digest``): the words' ids in the places of the texts, block by block."""
+
+    def run(batches):
+        for batch in batches:
+            for k in range(batch.num_rows):
+                row = batch.slice(k, 1)
+                (done, done_n), (known, known_n), (folded, folded_n) = (flat(row.column(n)[0].values) for n in ("done", "known", "open"))
+                done_at, known_at = (row.column(f"{n}_at")[0].values.to_numpy() for n in ("done", "known"))
+                todo = others(done_at, len(done_n) + len(known_n) + len(folded_n))  # what was open after the split
+                values, used = np.concatenate((done, known, folded)).astype(np.int32), 0
+                start, size = np.zeros(len(todo) + len(done_at), np.int32), np.zeros(len(todo) + len(done_at), np.int32)
+                for at, n in ((done_at, done_n), (todo[known_at], known_n), (todo[others(known_at, len(todo))], folded_n)):
+                    size[at] = n
+                    start[at] = used + np.cumsum(n) - n
+                    used += int(n.sum())
+                texts, counts = row.column("ids")[0].values, row.column("sizes")[0].values.to_numpy().astype(np.int64)
+                for a, raw in zip(range(0, len(texts), GROUP), row.column("codes")[0].values.to_pylist(), strict=True):
+                    words = np.concatenate(([0], np.cumsum(counts[a : a + GROUP])))
+                    c = unpacked(raw, int(words[-1]))
+                    n = size[c]
+                    to = np.concatenate(([0], np.cumsum(n, dtype=np.int64)))
+                    ids = values[np.repeat(start[c] - to[:-1], n) + np.arange(to[-1])]
+                    ends = to[words]
+                    made = [texts.slice(a, GROUP), pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(ids))]
+                    if digest:
+                        made.append(pa.array([hashlib.sha256(ids[i:j].astype("<u4", copy=False)).hexdigest() for i, j in zip(ends[:-1], ends[1:], strict=True)], pa.string()))
+                    yield pa.RecordBatch.from_arrays(made, ["id", "ids", "ids_sha256"][: len(made)])
         tidy()
 
-    coded = texts.mapInArrow(to_codes, f"id {id_type}, codes binary, others array<array<int>>, longs array<array<int>>")
-    coded = coded.withColumn("others", bound(table, lambda t: F.transform("others", lambda w: merged_ids(w, t, size))))
-    coded = stored(coded, "bpe-coded")  # cut here, so that an executor never holds the workers of both Python stages
-    columns = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in out_type)
-    return coded.mapInArrow(to_ids, f"id {id_type}, {columns}").withColumnRenamed("id", id_col)
-
+    return blocks.mapInArrow(run, f"id {id_type}, ids array<int>" + ", ids_sha256 string" * digest)
 
-def digest(ids, decoded: bytes):
-    return len(ids), hashlib.sha256(ids.astype("<u4").tobytes()).hexdigest(), hashlib.sha256(decoded).hexdigest()
 
-
-def whole_result(ids, decoded: bytes):
-    return ids.tolist(), decoded
+def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, id_col: str = "doc_id", text_col: str = "text", digest: bool = False, shape=None, block_words: int = BLOCK_WORDS, block_bytes: int = BLOCK_BYTES, dictionary_words: int = DICTIONARY_WORDS) -> DataFrame:
+    """``id_col, ids array<int>`` for each row, with ``digest`` also ``ids_sha256``, as a table in the shared folder; ``shape`` may make other columns of them first."""
+    texts = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    coded = stored(split_texts(texts, ranks, pattern, block_words, block_bytes), "bpe-coded")
+    maps = rank_literal(ranks)
+    frequent = frequent_words(coded, maps, dictionary_words)
+    with arrow_rows(docs.sparkSession, 1):  # a block is a wide row
+        blocks = looked_up(coded, frequent)
+        del frequent
+        blocks = blocks.withColumn("open", bound(maps, lambda m: F.transform("open", lambda w: merged_ids(w, m))))
+        made = assembled(blocks, texts.schema["id"].dataType.simpleString(), digest).withColumnRenamed("id", id_col)
+        made = stored(shape(made) if shape else made, "bpe-ids")
+    discard(coded)
+    return made
 
 
 def encode_texts(docs: DataFrame, ranks: dict[bytes, int], pattern: str, **how) -> DataFrame:
     """``id, ids array<int>, decoded binary`` for each row."""
-    return encode(docs, ranks, pattern, whole_result, "ids array<int>, decoded binary", **how)
+    return encode(docs, ranks, pattern, **how).withColumn("decoded", decoded_bytes(F.col("ids"), ranks))
 
 
+@cache
 def vocabulary(name: str = "byte_bpe_multi_50k.tiktoken"):
     """(ranks, pattern) of an installed public vocabulary file."""
     from trajagg import _tokenizer_assets
@@ -290,11 +402,20 @@ def vocabulary(name: str = "byte_bpe_multi_50k.tiktoken"):
     return read_ranks(str(_tokenizer_assets.path(name))), _tokenizer_assets.PATTERN
 
 
+def tokens(docs: DataFrame, with_ids: bool = True, **how) -> DataFrame:
+    """``doc_id, ids, n_tokens, ids_sha256, decoded_sha256`` for each row; without ``ids`` on demand."""
+    ranks, pattern = vocabulary()
+
+    def shape(made: DataFrame) -> DataFrame:
+        digests = (F.size("ids").cast("long").alias("n_tokens"), "ids_sha256", F.sha2(decoded_bytes(F.col("ids"), ranks), 256).alias("decoded_sha256"))
+        return made.select(made.columns[0], *["ids"] * with_ids, *digests)
+
+    return encode(docs, ranks, pattern, digest=True, shape=shape, **how)
+
+
 def token_digests(docs: DataFrame, **how) -> DataFrame:
     """``doc_id, n_tokens, ids_sha256, decoded_sha256`` for each row."""
-    ranks, pattern = vocabulary()
-    with arrow_rows(docs.sparkSession, ARROW_ROWS):  # two Python stages and their batches share an executor: keep them small
-        return stored(encode(docs, ranks, pattern, digest, "n_tokens long, ids_sha256 string, decoded_sha256 string", **how), "bpe-digests")
+    return tokens(docs, with_ids=False, **how)
 
 
 def op7_byte_bpe(spark, sf_dir):
