@@ -441,3 +441,9 @@ def test_pipeline_stages(spark, sf):
             assert docs.select(F.regexp_replace("text", r"[\x20\x09-\x0D]+", " ")).distinct().count() == docs.count()
         seen = docs.count()
     assert p.run(spark, sf).count() == seen
+
+
+def test_cores_of_one_hash_are_told_apart():
+    data = np.frombuffer(b"abcXabcYabdXabcX", np.uint8)
+    digits = np.stack(repeats.same_cores(data, np.array([0, 4, 8, 12]), np.array([7, 7, 7, 9]), 3), axis=1).tolist()
+    assert digits[0] == digits[1] != digits[2] and digits[3] not in digits[:3]

@@ -9,7 +9,8 @@ out of reach, and most suffixes need none: the work is dealt so that equal strin
 2. Anchors that occur once have no repeat.  Segments equal as a whole are repeated as a whole.  Only anchors with differing segments are open: one copy of each
    of those segments is cut from the texts and brought to its anchor's shard.
 3. A shard is a run of whole anchors.  In it, windows are narrowed by the bytes common to ``STEP`` neighbouring offsets; contexts that share these with another
-   are laid end to end, their suffix array is made by induced sorting, and permuted common prefixes of ``LENGTH`` or more mark repeats.
+   are laid end to end, the common bytes written as three symbols, their suffix array is made by induced sorting, and permuted common prefixes as long as a window
+   mark repeats.
 4. Anchors with more than ``GROUP`` differing segments (a passage that starts or ends in very many texts) are not gathered: their windows are narrowed by
    counts of hashes with map-side combine (``marks_by_narrowing``), so no task holds the group.
 5. Marked ranges go back to the segments' places, are merged for each text, and the texts are cut.
@@ -36,7 +37,7 @@ from .common import discard, documents, shuffle_partitions, sliced, stored
 from .hashing import BASE, U, mix, powers, text_buffer
 from .suffix_array import common_prefixes, induced_sort
 
-LENGTH, GRAM, STEP, GROUP, SHARD_BYTES, SMALL = 200, 32, 24, 512, 4_000_000, 1_000_000
+LENGTH, GRAM, STEP, GROUP, SHARD_BYTES, SMALL = 200, 32, 24, 512, 4_000_000, 250_000
 WIDTHS = (24, 3, 1)
 NO_ID = -(1 << 63)
 
@@ -99,6 +100,24 @@ def find_segments(texts: DataFrame, length: int, gram: int) -> DataFrame:
     return texts.mapInArrow(run, "h long, seg long, id long, th int, at int, off int, len int")
 
 
+DIGIT = 248  # three digits beside the bytes stay under 1024 symbols
+
+
+def same_cores(data, first, group, wide):
+    """Three digits for each core (the ``wide`` bytes from ``first``): equal where the bytes are, which decide beyond the hashes that made the groups."""
+    number, lead, group = np.unique(group, return_index=True, return_inverse=True)
+    unlike = []
+    for a in range(0, len(first), 8192):
+        rows = data[first[a : a + 8192, None] + np.arange(wide)]
+        like = data[first[lead[group[a : a + 8192]]][:, None] + np.arange(wide)]
+        unlike.append(a + np.flatnonzero((rows != like).any(axis=1)))
+    unlike = np.concatenate(unlike)
+    if len(unlike):  # one hash for different bytes
+        rows = np.column_stack((group[unlike], data[first[unlike, None] + np.arange(wide)]))
+        group[unlike] = len(number) + np.unique(rows, axis=0, return_inverse=True)[1].ravel()
+    return group // DIGIT**2, group // DIGIT % DIGIT, group % DIGIT
+
+
 def shard_marks(h, seg, off, size, data, bounds, length, step):
     """(segment, first, last) of repeated windows among the segments of whole anchors, by suffix array.
 
@@ -123,15 +142,24 @@ def shard_marks(h, seg, off, size, data, bounds, length, step):
     use = kind[kinds[group[kind]] > 1]  # one of each context that shares its core with a different one
     found_k, found_a, found_b = [k[marked]], [(off[k] - far)[marked]], [(off[k] - near)[marked]]
     if len(use):
-        size_of = (end - begin)[use]
+        # the bytes of a core stand for themselves by three digits of their group's number: a window is step - 1 bytes around them
+        wide = length - step + 1
+        first = (anchor - j * step)[use]
+        digits = same_cores(data, first, group[use], wide)
+        begin, end, size_of = begin[use], end[use], (end - begin)[use] - wide + len(digits)
+        window = step - 1 + len(digits)
         start = np.cumsum(size_of + 1) - size_of - 1
         t = np.ones(int(start[-1] + size_of[-1] + 2), np.int32)  # 1 parts contexts, 0 closes
         t[-1] = 0
-        inner = np.arange(int(size_of.sum())) - np.repeat(np.cumsum(size_of) - size_of, size_of)
-        t[np.repeat(start, size_of) + inner] = data[np.repeat(begin[use], size_of) + inner].astype(np.int32) + 2
+        for from_, to, at in ((begin, first, start), (first + wide, end, start + first - begin + len(digits))):
+            n = to - from_
+            inner = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+            t[np.repeat(at, n) + inner] = data[np.repeat(from_, n) + inner].astype(np.int32) + 2
+        for d, digit in enumerate(digits):
+            t[start + first - begin + d] = 258 + DIGIT * d + digit
         sa = induced_sort(t)
-        common = common_prefixes(t, sa, length)
-        hit = common >= length  # as the suffix before it; so is that one
+        common = common_prefixes(t, sa, window)
+        hit = common >= window  # as the suffix before it; so is that one
         same = np.zeros(len(t), bool)
         same[hit] = True
         at = np.flatnonzero(hit[sa])
@@ -139,13 +167,12 @@ def shard_marks(h, seg, off, size, data, bounds, length, step):
         pos = np.flatnonzero(same)
         ctx = np.searchsorted(start, pos, "right") - 1
         rel = pos - start[ctx]
-        ok = rel + length <= size_of[ctx]
+        ok = rel + window <= size_of[ctx]
         ctx, rel = ctx[ok], rel[ok]
-        # ranges of neighbouring windows, then to all holders of the context
+        # ranges of neighbouring windows; contexts with copies are marked as a whole already, for all their holders
         cut = np.flatnonzero((np.diff(ctx) != 0) | (np.diff(rel) != 1)) + 1
         lo, hi = np.concatenate(([0], cut)).astype(np.int64), np.concatenate((cut, [len(ctx)])).astype(np.int64) - 1
         if len(ctx):
-            # contexts with copies are marked already
             src = use[ctx[lo]]
             single = copies[one[src]] == 1
             src, ra, rb = src[single], rel[lo][single], rel[hi][single]

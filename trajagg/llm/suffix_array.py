@@ -161,24 +161,41 @@ def induced_sort(t: np.ndarray) -> np.ndarray:
     return induce(t, s, order)
 
 
+SHORT = 16  # characters compared for every position at once
+
+
 def common_prefixes(t: np.ndarray, sa: np.ndarray, limit: int) -> np.ndarray:
-    """Permuted: for each position of ``t``, the common prefix with the suffix before it in ``sa``, counted up to ``limit``."""
+    """Permuted: for each position of ``t``, the common prefix with the suffix before it in ``sa``, counted up to ``limit``.
+
+    The first ``SHORT`` characters are compared position by position.  What is still equal lies in runs: neighbouring positions whose suffixes before them are
+    neighbours too.  Such a run is compared once, to its end and ``limit`` characters on, and each position's prefix ends at the first difference ahead."""
     n = len(t)
     before = np.full(n, -1, np.int64)
     before[sa[1:]] = sa[:-1]
     out = np.zeros(n, np.int32)
     live = np.flatnonzero(before >= 0)
-    padded = np.concatenate((t, np.zeros(limit + 1, t.dtype)))
-    step = 0
-    while len(live) and step < limit:  # a slice of characters at a time, over the positions still equal
-        width = min(8, limit - step)
+    padded = np.concatenate((t, np.full(limit + 1, -1, t.dtype)))
+    for step in range(min(SHORT, limit)):
         i, j = live + step, before[live] + step
-        fit = np.maximum(i, j) < n
-        live, i, j = live[fit], i[fit], j[fit]
-        same = np.ones(len(live), bool)
-        for k in range(width):
-            same &= padded[np.minimum(i + k, n)] == padded[np.minimum(j + k, n)]
-            out[live[same]] += 1
-        live = live[same]
-        step += width
+        live = live[(padded[i] == padded[j]) & (np.maximum(i, j) < n)]
+        out[live] += 1
+    if not len(live) or limit <= SHORT:
+        return out
+    first = np.flatnonzero(np.concatenate(([True], (np.diff(live) != 1) | (np.diff(before[live]) != 1))))
+    size = np.diff(np.append(first, len(live)))
+    for part in np.split(np.arange(len(first)), np.searchsorted(np.cumsum(size + limit), np.arange(PART, int((size + limit).sum()), PART))):
+        width = size[part] + limit
+        base = np.cumsum(width) - width
+        within = np.arange(int(width.sum())) - np.repeat(base, width)
+        i = np.repeat(live[first[part]], width) + within
+        j = np.repeat(before[live[first[part]]], width) + within
+        end = np.repeat(base + width, width)
+        differ = (np.maximum(i, j) >= n) | (padded[np.minimum(i, n)] != padded[np.minimum(j, n)])
+        ahead = np.minimum.accumulate(np.where(differ, np.arange(len(differ)), len(differ))[::-1])[::-1]
+        ahead = np.minimum(ahead, end)
+        own = within < np.repeat(size[part], width)
+        out[i[own]] = np.minimum(limit, (ahead - np.arange(len(differ)))[own])
     return out
+
+
+PART = 4_000_000  # characters of runs compared at once
