@@ -6,7 +6,7 @@ from trajagg.plans.experiments import Experiment
 
 
 def test_single_and_shared(spark, sf):
-    e = Experiment(spark, sf, "user_events", 1).stored()
+    e = Experiment(spark, sf, "user_events", 1, copies=2).stored()
     errors = e.single_accuracy(2, 20)
     by = {r["ratio"]: r["m"] for r in metrics.nmse(errors, ["ratio"]).groupBy("ratio").agg(F.avg("nmse").alias("m")).collect()}
     assert by[256] <= by[64] + 1e-9 and by[64] <= by[1] + 1e-9 and len(by) == 9
@@ -14,9 +14,22 @@ def test_single_and_shared(spark, sf):
     b = n.withColumn("budget", sampling.per_mille(F.col("n"), 256))
     s = sampling.budget_saving(sampling.allocate(sampling.strata(sampling.signatures(c)), b), b).first()
     assert s["ssls_draws"] < s["isls_draws"]
-    assert set(e.shared_times()) == {"exhaustive", "independent", "shared"} and "single_16" in e.single_times((16,))
-    shared = e.shared_accuracy(128, 1, 10)
-    assert {r["method"] for r in shared.select("method").distinct().collect()} == {"independent", "shared"}
+    assert set(e.shared_times()) == {"exhaustive", "independent_16", "shared_16"} and "single_16" in e.single_times((16,))
+    cost = e.search_costs((16,))
+    assert cost["exhaustive"]["points"]["rows"] > cost["single_16"]["members"]["rows"] > 0
+    shared = e.shared_accuracy(1, 10)
+    assert shared.groupBy("method", "ratio", "place").count().count() == 2 * 9 * 3
+    e.discard()
+
+
+def test_search_for_leaves(spark, sf):
+    from trajagg.plans.index import QuadTimeIndex
+    from trajagg.sources.mappings import EVENTS, user_events
+
+    points = user_events(spark, sf)
+    for target in (10, 60):
+        count = QuadTimeIndex().with_leaves(points, EVENTS, target).build(points, EVENTS).catalog.count()
+        assert abs(count - target) <= max(2, 0.2 * target)
 
 
 def test_guarantee(spark, sf):

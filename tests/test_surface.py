@@ -6,6 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 from trajagg.functions import udfs
 from trajagg.plans import cover, sampling
+from trajagg.plans.index import Indexed, QuadTimeIndex
 from trajagg.queries import surface
 from trajagg.queries.fixtures import INDEX, PLAIN, Setting
 from trajagg.sources import files, store
@@ -39,8 +40,11 @@ def test_store_round_trip_and_pruned_read(spark, sf, tmp_path):
     store.write(i, str(tmp_path), leaves_per_block=4)
     back = store.read(spark, str(tmp_path))
     assert rows(back.members) == rows(i.members)
-    few = spark.createDataFrame([(1,), (9,)], "leaf_no long")
-    got = store.read_leaves(spark, str(tmp_path), few)
+    few = back.catalog.filter("leaf_no in (1, 9)").select("leaf_no", "block")
+    for limit in (10, 1):  # literals, and a join
+        got = store.read_leaves(spark, str(tmp_path), store.settled(few, limit))
+        assert rows(got.select("leaf_no", "traj_id")) == rows(i.members.filter("leaf_no in (1, 9)"))
+    got = store.read_leaves(spark, str(tmp_path), store.settled(few))
     assert rows(got.select("leaf_no", "traj_id")) == rows(i.members.filter("leaf_no in (1, 9)"))
     assert "PartitionFilters: [isnotnull(block" in got._jdf.queryExecution().toString() or "block#" in got._jdf.queryExecution().toString()
 
@@ -64,6 +68,37 @@ def test_sql_text_agrees_with_plans(spark, sf):
     assert surface.answer_sql(spark, "estimate", seed="1", budget=30, **box).first()["n_traj"] > 0
 
 
+def test_shared_sql_text(spark, sf):
+    """The text draws as the plans do (repetition 1 is part of the plans' keys, so the text's seed carries it) and is unbiased like them."""
+    s = Setting(spark, sf)
+    surface.register_views(s.indexed, s.attrs, s.queries)
+    truth = {r["qid"]: r["n_traj"] for r in s.truth.collect()}
+    sums = dict.fromkeys(truth, 0.0)
+    for seed in range(12):
+        got = surface.answer_sql(spark, "shared", seed=str(seed), ratio=400).collect()
+        assert sorted(r["qid"] for r in got) == sorted(truth) and all(r["draws_used"] > 0 for r in got)
+        for r in got:
+            sums[r["qid"]] += r["n_traj"] / 12
+    assert all(abs(sums[q] - truth[q]) < 0.35 * truth[q] + 1 for q in truth)
+
+
+def test_reads_what_it_draws(spark, sf, tmp_path):
+    """Sampling reads the blocks of its draws, the exhaustive answer all points."""
+    from trajagg.plans.metrics import physical_cost
+
+    s = Setting(spark, sf, index=QuadTimeIndex(slot_cap=5))
+    store.write(Indexed(s.indexed.points, None), str(tmp_path / "s"), leaves_per_block=1)
+    i, few = store.read(spark, str(tmp_path / "s")), s.n.withColumn("budget", F.lit(2).cast("long"))
+    whole = physical_cost(sampling.exact(Indexed(i.points, i.catalog), s.queries, s.cover, s.maps))
+    leaves = i.catalog.count()
+    assert leaves > 100 and whole["points"]["files"] == leaves
+    for how in (sampling.estimate, sampling.estimate_shared):
+        cost = physical_cost(how(i, s.queries, s.cover, s.maps, few, 7))
+        assert "points" not in cost
+        assert 0 < cost["members"]["files"] <= 2 * 12  # twelve draws at most; a plan may read them twice
+        assert 0 < cost["members"]["rows"] < i.members.count() / 4
+
+
 def test_udfs(spark):
     udfs.register(spark)
     assert [r["rank"] for r in spark.sql("select * from expand_draws(7, '1:1', 10, 3) order by t").collect()] == [4, 5, 0]
@@ -131,14 +166,26 @@ def test_query_buffer(spark, sf, tmp_path):
 
 
 def test_append_points(spark, sf, tmp_path):
+    """After new points of old and new trajectories, in leaves that had them and in leaves that had none, all answers are those of a store built anew."""
     s = Setting(spark, sf)
-    path = str(tmp_path / "store")
-    store.write(s.indexed, path)
-    before = store.read(spark, path).points.count()
-    s.indexed.points.limit(20).coalesce(1).write.parquet(str(tmp_path / "new"))
-    new = spark.readStream.schema(s.indexed.points.schema).parquet(str(tmp_path / "new"))
-    from trajagg.plans.index import Indexed
-
-    streams.append_points(new, lambda batch: Indexed(batch, None), path).option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start().awaitTermination()
-    assert store.read(spark, path).points.count() == before + 20
-    assert sampling.exact_from_postings(store.read(spark, path).members.distinct(), s.cover).count() == 3
+    path, again = str(tmp_path / "store"), str(tmp_path / "again")
+    whole = s.indexed.points
+    part = "traj_id % 5 = 0 and event_id_hash % 3 < 2 or leaf_no % 7 = 1"
+    marked = whole.withColumn("event_id_hash", F.pmod(F.xxhash64("tie"), F.lit(3)))
+    late = marked.filter(part).drop("event_id_hash")
+    store.write(Indexed(marked.filter(f"not ({part})").drop("event_id_hash"), None), path)
+    store.write(Indexed(whole, None), again)
+    late.repartition(3).write.parquet(str(tmp_path / "new"))
+    new = spark.readStream.schema(late.schema).option("maxFilesPerTrigger", 2).parquet(str(tmp_path / "new"))
+    streams.append_points(new, lambda batch: batch, path).option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start().awaitTermination()
+    a, b = store.read(spark, path), store.read(spark, again)
+    assert late.count() and rows(a.points.select(*b.points.columns)) == rows(b.points)
+    assert rows(a.catalog.select(*b.catalog.columns)) == rows(b.catalog)
+    assert rows(a.members.select("leaf_no", "traj_id")) == rows(b.members.select("leaf_no", "traj_id"))
+    assert rows(spark.read.parquet(f"{path}/postings")) == rows(spark.read.parquet(f"{again}/postings"))
+    for how in (sampling.estimate, sampling.estimate_shared):
+        one, two = (how(i, s.queries, s.cover, s.maps, s.budgets, 7).select("qid", F.round("n_traj", 6).alias("n")) for i in (a, b))
+        assert rows(one) == rows(two) and one.count() == 3
+    values = sampling.leaf_identity(sampling.leaf_values(a, s.queries, s.cover, s.maps))
+    truth = {r["qid"]: r["n_traj"] for r in s.truth.collect()}
+    assert all(abs(r["n_traj"] - truth[r["qid"]]) < 1e-6 for r in values.collect())

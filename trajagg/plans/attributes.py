@@ -35,6 +35,9 @@ def attribute_histogram(attrs: DataFrame, column: str, bins: int, low: float, hi
 
 
 def as_map(attrs: DataFrame) -> DataFrame:
-    """``traj_id, attrs map<string,double>`` for predicates that come as data."""
-    entries = [x for c in attrs.columns if c != "traj_id" and dict(attrs.dtypes)[c] != "string" for x in (F.lit(c), F.col(c).cast("double"))]
-    return attrs.select("traj_id", F.create_map(*entries).alias("attrs"))
+    """``traj_id, attrs map<string,double>, tags map<string,string>`` for predicates that come as data: numbers, and strings."""
+    def packed(wanted, kind):
+        entries = [x for c, t in attrs.dtypes if c != "traj_id" and wanted(t) for x in (F.lit(c), F.col(c).cast(kind))]
+        return (F.create_map(*entries) if entries else F.create_map()).cast(f"map<string,{kind}>")
+
+    return attrs.select("traj_id", packed(lambda t: t != "string", "double").alias("attrs"), packed(lambda t: t == "string", "string").alias("tags"))

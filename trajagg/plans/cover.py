@@ -1,6 +1,6 @@
 """Queries as data, the leaves they cover, and how often trajectories visit those.
 
-A query is a half-open space-time box with ranges over trajectory attributes; a set of queries is a DataFrame made on the driver, so it is small by construction and may be
+A query is a half-open space-time box with ranges over trajectory attributes and lists of values that they may have; a set of queries is a DataFrame made on the driver, so it is small by construction and may be
 broadcast.  ``boundary="cover"`` counts a leaf that the box touches as a whole; ``"clip"`` counts the points inside the box only.  Estimators, exact answers
 and visit counts all take their membership from ``pairs``, so like is compared with like.
 """
@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from .index import Indexed
 
-SCHEMA = "qid int, x_lo double, x_hi double, y_lo double, y_hi double, t_lo long, t_hi long, ranges array<struct<attr:string,lo:double,hi:double>>"
+SCHEMA = "qid int, x_lo double, x_hi double, y_lo double, y_hi double, t_lo long, t_hi long, ranges array<struct<attr:string,lo:double,hi:double>>, members array<struct<attr:string,among:array<string>>>, eps double, alpha double"
 
 
 @dataclass(frozen=True)
@@ -25,9 +25,12 @@ class Query:
     y: tuple[float, float]
     t: tuple[int, int]
     ranges: Sequence[tuple[str, float, float]] = field(default=())
+    members: Sequence[tuple[str, Sequence[str]]] = field(default=())  # attribute and the values that it may have
+    eps: float | None = None  # wanted: within eps of the count ...
+    alpha: float | None = None  # ... but for this probability
 
     def row(self):
-        return (self.qid, *map(float, self.x), *map(float, self.y), *self.t, [tuple(r) for r in self.ranges])
+        return (self.qid, *map(float, self.x), *map(float, self.y), *self.t, [tuple(r) for r in self.ranges], [(a, list(v)) for a, v in self.members], self.eps, self.alpha)
 
 
 def queries_df(spark: SparkSession, queries: Sequence[Query]) -> DataFrame:
@@ -83,7 +86,10 @@ def postings_bitmap(members: DataFrame) -> DataFrame:
     return members.groupBy("traj_id", F.bitmap_bucket_number(F.col("leaf_no")).alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(F.col("leaf_no"))).alias("bits"))
 
 
-def matching(attr_maps: DataFrame, queries: DataFrame) -> DataFrame:
-    """``qid, traj_id, attrs``: trajectories whose attributes satisfy a query's ranges (bounds included)."""
-    ok = F.forall("ranges", lambda r: F.coalesce(F.try_element_at(F.col("attrs"), r["attr"]).between(r["lo"], r["hi"]), F.lit(False)))
-    return attr_maps.join(F.broadcast(queries.select("qid", "ranges"))).filter(ok).select("qid", "traj_id", "attrs")
+def matching(seen: DataFrame, attr_maps: DataFrame, queries: DataFrame) -> DataFrame:
+    """The rows of ``seen`` (qid, traj_id, ...) whose trajectories satisfy their query's ranges (bounds included) and member lists, with ``attrs`` and ``tags``.
+    Attributes are looked up for the trajectories seen only, each with the queries that saw it."""
+    ranges = F.forall("ranges", lambda r: F.coalesce(F.try_element_at(F.col("attrs"), r["attr"]).between(r["lo"], r["hi"]), F.lit(False)))
+    members = F.forall("members", lambda m: F.coalesce(F.array_contains(m["among"], F.try_element_at(F.col("tags"), m["attr"])), F.lit(False)))
+    limits = F.broadcast(queries.select("qid", "ranges", "members"))
+    return seen.join(attr_maps, "traj_id").join(limits, "qid").filter(ranges & members).drop("ranges", "members")

@@ -7,7 +7,7 @@ is storage by place.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -23,6 +23,7 @@ class Indexed:
     points: DataFrame
     catalog: DataFrame
     pairs: DataFrame | None = None  # the pair relation, where it is stored
+    path: str | None = None  # the leaf store, where these tables are read from one
 
     @property
     def members(self) -> DataFrame:
@@ -94,27 +95,51 @@ class QuadTimeIndex:
     bucket_us: int = 2_531_250_000
     order: str = "space_time"
 
-    def build(self, points: DataFrame, d: Domain) -> Indexed:
-        p = cells(points, d, self.depth).withColumn("tb", F.expr(f"(t_us - {d.t0}) div {self.bucket_us}"))
+    def _placed(self, points: DataFrame, d: Domain) -> DataFrame:
+        return cells(points, d, self.depth).withColumn("tb", F.expr(f"(t_us - {d.t0}) div {self.bucket_us}"))
+
+    def _leaves(self, histogram: DataFrame) -> DataFrame:
+        """``ix, iy, tb`` with the quad cell and time slot that hold them.  ``histogram``: ix, iy, tb, n."""
+        def total(rows, *by):
+            return rows.groupBy(*by).agg(F.sum("n").alias("n"))
+
         if self.order == "space_time":
-            quad = quad_leaves(p.groupBy("ix", "iy").agg(F.count("*").alias("n")), self.depth, self.cell_cap, [])
-            p = p.join(F.broadcast(quad) if self.depth <= 9 else quad, ["ix", "iy"])  # at most 4**depth rows
-            slot = slots(p.groupBy("d", "px", "py", "tb").agg(F.count("*").alias("n")), ["d", "px", "py"], self.slot_cap)
-            p = p.join(slot, ["d", "px", "py", "tb"])
-        else:
-            slot = slots(p.groupBy("tb").agg(F.count("*").alias("n")), [], self.slot_cap)  # a row for each time bucket
-            p = p.join(F.broadcast(slot), ["tb"])
-            quad = quad_leaves(p.groupBy("slot", "ix", "iy").agg(F.count("*").alias("n")), self.depth, self.cell_cap, ["slot"])
-            p = p.join(quad, ["slot", "ix", "iy"])
+            quad = histogram.join(quad_leaves(total(histogram, "ix", "iy"), self.depth, self.cell_cap, []), ["ix", "iy"])
+            slot = slots(total(quad, "d", "px", "py", "tb"), ["d", "px", "py"], self.slot_cap)
+            return quad.join(slot, ["d", "px", "py", "tb"])
+        slot = histogram.join(slots(total(histogram, "tb"), [], self.slot_cap), ["tb"])  # a row for each time bucket
+        return slot.join(quad_leaves(total(slot, "slot", "ix", "iy"), self.depth, self.cell_cap, ["slot"]), ["slot", "ix", "iy"])
+
+    def build(self, points: DataFrame, d: Domain) -> Indexed:
+        """Leaves are made and numbered on the histogram; the points are joined with it once, at the end."""
+        p = self._placed(points, d)
+        held = self._leaves(p.groupBy("ix", "iy", "tb").agg(F.count("*").alias("n"))).select("ix", "iy", "tb", "d", "px", "py", "slot")
         z = z_order(F.expr(f"shiftleft(px, {self.depth} - d)"), F.expr(f"shiftleft(py, {self.depth} - d)"), self.depth)
-        keys = ["z", "d", "slot"]
-        leaves = p.select("d", "px", "py", "slot").distinct().withColumn("z", z)
-        if self.order != "space_time":
-            keys = ["slot", "z", "d"]
+        leaves = held.select("d", "px", "py", "slot").distinct().withColumn("z", z)
+        keys = ["z", "d", "slot"] if self.order == "space_time" else ["slot", "z", "d"]
         leaves = dense_numbers(leaves, F.col(keys[0]), keys, "leaf_no").drop("z")
-        p = p.join(leaves, ["d", "px", "py", "slot"])
+        p = p.join(held.join(leaves, ["d", "px", "py", "slot"]), ["ix", "iy", "tb"])
         return Indexed(p, catalog_of(p, ["d", "px", "py", "slot"]))
 
+    def with_leaves(self, points: DataFrame, d: Domain, target: int, tries: int = 12) -> QuadTimeIndex:
+        """The index of this shape with nearest to ``target`` leaves: capacities are scaled together and searched by halving, each try a count on the histogram
+        (made once), never on the points.  The search ends early within 2 % of the target."""
+        histogram = self._placed(points, d).groupBy("ix", "iy", "tb").agg(F.count("*").alias("n")).persist()
+        low, high, best = 1.0 / self.slot_cap, max(1.0, histogram.agg(F.sum("n")).first()[0] / self.slot_cap), None
+        try:
+            for _ in range(tries):
+                scale = (low * high) ** 0.5
+                one = replace(self, cell_cap=max(1, round(self.cell_cap * scale)), slot_cap=max(1, round(self.slot_cap * scale)))
+                count = one._leaves(histogram).select("d", "px", "py", "slot").distinct().count()
+                if best is None or abs(count - target) < abs(best[0] - target):
+                    best = (count, one)
+                if abs(count - target) <= 0.02 * target:
+                    break
+                low, high = (scale, high) if count > target else (low, scale)
+        finally:
+            histogram.unpersist()
+        return best[1]
+
 
 def _at_most(cuts: str, column: str):
     """How many of the cuts the column's value reaches."""

@@ -51,12 +51,43 @@ def boundary_bias(cover_truth: DataFrame, clip_truth: DataFrame) -> DataFrame:
     return relative_error(cover_truth, clip_truth).select("qid", F.col("err").alias("bias"))
 
 
-def timed(df: DataFrame) -> float:
-    """Seconds to compute all of ``df``."""
+def seconds(make) -> float:
+    """Seconds to make a DataFrame (or several, one after the other) and to compute all of it; making may run jobs of its own."""
     began = time.perf_counter()
-    df.write.format("noop").mode("overwrite").save()
+    made = make()
+    for df in made if isinstance(made, list) else [made]:
+        df.write.format("noop").mode("overwrite").save()
     return time.perf_counter() - began
 
 
+def _scans(plan) -> list:
+    """The file scans of an executed plan, each once."""
+    kind = plan.getClass().getSimpleName()
+    if kind == "AdaptiveSparkPlanExec":
+        return _scans(plan.executedPlan())
+    if kind.endswith("QueryStageExec"):
+        return _scans(plan.plan())
+    if kind == "ReusedExchangeExec":
+        return []
+    found = [plan] if kind == "FileSourceScanExec" else []
+    for part in (plan.children(), plan.subqueries() if kind == "FileSourceScanExec" else None):
+        for k in range(part.size() if part is not None else 0):
+            found += _scans(part.apply(k))
+    return found
+
+
+def physical_cost(df: DataFrame) -> dict[str, dict[str, int]]:
+    """Computes ``df`` and gives, for each table folder that its plan scans, the files, bytes (of those files) and rows read."""
+    rows = len(df.collect())
+    cost: dict[str, dict[str, int]] = {"answer": {"rows": rows}}
+    for scan in _scans(df._jdf.queryExecution().executedPlan()):
+        name = str(scan.relation().location().rootPaths().head().getName())
+        metric = lambda m, scan=scan: int(scan.metrics().apply(m).value())
+        held = cost.setdefault(name, {"files": 0, "bytes": 0, "rows": 0})
+        for key, m in (("files", "numFiles"), ("bytes", "filesSize"), ("rows", "numOutputRows")):
+            held[key] += metric(m)
+    return cost
+
+
 def time_reduction(exact_s: float, s: float) -> float:
     return (exact_s - s) / exact_s

@@ -14,7 +14,8 @@ from pyspark.sql import functions as F
 
 from ..functions import budget as budget_module
 from ..functions.scalars import draw
-from .cover import inside, matching, pairs, sizes, visits
+from ..sources import store
+from .cover import inside, matching, pairs, visits
 from .index import Indexed
 
 # ---- exact answers ----
@@ -23,7 +24,7 @@ from .index import Indexed
 def exact(indexed: Indexed, queries: DataFrame, cover: DataFrame, attr_maps: DataFrame, boundary: str = "cover", measure: str = "length") -> DataFrame:
     """``qid, n_traj, total, mean``: exhaustive answers over all covered leaves."""
     seen = pairs(indexed, queries, cover, boundary).select("qid", "traj_id").distinct()
-    return totals(seen.join(matching(attr_maps, queries), ["qid", "traj_id"]), measure)
+    return totals(matching(seen, attr_maps, queries), measure)
 
 
 def totals(seen: DataFrame, measure: str) -> DataFrame:
@@ -34,7 +35,7 @@ def totals(seen: DataFrame, measure: str) -> DataFrame:
 def exact_scan(points: DataFrame, queries: DataFrame, attr_maps: DataFrame, measure: str = "length") -> DataFrame:
     """The same for points inside the boxes, without an index."""
     seen = inside(points.select("traj_id", "x", "y", "t_us"), queries).select("qid", "traj_id").distinct()
-    return totals(seen.join(matching(attr_maps, queries), ["qid", "traj_id"]), measure)
+    return totals(matching(seen, attr_maps, queries), measure)
 
 
 def exact_from_postings(members: DataFrame, cover: DataFrame) -> DataFrame:
@@ -50,21 +51,43 @@ def naive_leaf_sum(catalog: DataFrame, cover: DataFrame) -> DataFrame:
 # ---- leaf contributions ----
 
 
-def leaf_values(indexed: Indexed, queries: DataFrame, cover: DataFrame, attr_maps: DataFrame, leaves: DataFrame | None = None, boundary: str = "cover", measure: str = "length") -> DataFrame:
+def leaf_values(indexed: Indexed, queries: DataFrame, cover: DataFrame, attr_maps: DataFrame, leaves: DataFrame | None = None, boundary: str = "cover", measure: str = "length", reads: store.Settled | None = None) -> DataFrame:
     """``qid, leaf_no, f, h, g``: sums of 1/k and of measure/k, and the plain count, over the matching trajectories of a leaf.
 
-    ``leaves`` (qid, leaf_no): the leaves wanted; k is then looked up for the trajectories of those leaves only."""
-    every = pairs(indexed, queries, cover, boundary)
+    ``leaves`` (qid, leaf_no): the leaves wanted; k is then looked up for the trajectories of those leaves only.  ``reads``: the same leaves with their
+    blocks and counts, where the index is stored: then no other leaf is read."""
     if leaves is None:
-        wanted, k = every, visits(every)
+        wanted = pairs(indexed, queries, cover, boundary)
+        k = visits(wanted)
     else:
-        wanted = every.join(leaves.select("qid", "leaf_no").distinct(), ["qid", "leaf_no"], "left_semi")
-        touched = wanted.select("qid", "traj_id").distinct()
-        k = visits(every.join(touched, ["qid", "traj_id"], "left_semi"))
-    rows = wanted.join(k, ["qid", "traj_id"]).join(matching(attr_maps, queries), ["qid", "traj_id"])
+        leaves = leaves.select("qid", "leaf_no").distinct()
+        if boundary != "cover":
+            every = pairs(indexed, queries, cover, boundary)
+            wanted = every.join(leaves, ["qid", "leaf_no"], "left_semi")
+            postings = every.join(wanted.select("qid", "traj_id").distinct(), ["qid", "traj_id"], "left_semi")
+        else:
+            held = indexed.members if reads is None else store.read_leaves(leaves.sparkSession, indexed.path, reads)
+            wanted = held.select("leaf_no", "traj_id").join(leaves, "leaf_no")
+            touched = wanted.select("traj_id").distinct()
+            postings = indexed.members.join(touched, "traj_id", "left_semi") if reads is None else store.read_postings(leaves.sparkSession, indexed.path, touched, most_touched(reads))
+            postings = postings.select("leaf_no", "traj_id").join(cover.select("qid", "leaf_no"), "leaf_no")
+        k = visits(postings)
+    rows = matching(wanted.join(k, ["qid", "traj_id"]), attr_maps, queries)
     return rows.groupBy("qid", "leaf_no").agg(F.sum(1 / F.col("k")).alias("f"), F.sum(F.element_at("attrs", measure) / F.col("k")).alias("h"), F.count("*").alias("g"))
 
 
+def most_touched(reads: store.Settled) -> int | None:
+    """At most so many trajectories are met in the leaves: their counts, added up; None where the leaves are too many to ask."""
+    if reads.table is None:
+        return None
+    return sum(dict(zip(*(reads.table.column(c).to_pylist() for c in ("leaf_no", "n_traj")), strict=True)).values())
+
+
+def placed(draws: DataFrame, indexed: Indexed) -> store.Settled | None:
+    """The draws computed once, each with its leaf's block and count, where the index is stored."""
+    return store.settled(draws.join(indexed.catalog.select("leaf_no", "block", "n_traj"), "leaf_no")) if indexed.path else None
+
+
 def leaf_identity(values: DataFrame) -> DataFrame:
     """Exact count and sum as sums of leaf contributions."""
     return values.groupBy("qid").agg(F.sum("f").alias("n_traj"), F.sum("h").alias("total"))
@@ -112,7 +135,7 @@ def draw_without_replacement(cover: DataFrame, budgets: DataFrame, seed: int, re
 
 def estimates(draws: DataFrame, values: DataFrame, budgets: DataFrame) -> DataFrame:
     """``qid, rep, n, budget, leaves_read, n_traj, total, mean``: (n / budget) times what the draws hold; a leaf drawn twice is read once and counts twice."""
-    times = draws.groupBy("qid", "rep", "leaf_no").agg(F.count("*").alias("m"))
+    times = draws.groupBy("qid", "rep", "leaf_no").agg(F.count("*").alias("m")) if "m" not in draws.columns else draws
     got = times.join(values, ["qid", "leaf_no"], "left")
     sums = got.groupBy("qid", "rep").agg(
         F.count("*").alias("leaves_read"), F.sum(F.coalesce("f", F.lit(0.0)) * F.col("m")).alias("sf"), F.sum(F.coalesce("h", F.lit(0.0)) * F.col("m")).alias("sh")
@@ -124,9 +147,13 @@ def estimates(draws: DataFrame, values: DataFrame, budgets: DataFrame) -> DataFr
 
 
 def estimate(indexed: Indexed, queries: DataFrame, cover: DataFrame, attr_maps: DataFrame, budgets: DataFrame, seed: int, reps: int = 1, boundary: str = "cover", measure: str = "length", replacement: bool = True) -> DataFrame:
-    """Single leaf sampling of each query by itself; only drawn leaves and the postings of their trajectories are read."""
+    """Single leaf sampling of each query by itself.  Of a stored index only the drawn leaves' blocks and the postings are read, and the draws are computed
+    once; of an index in memory the pair relation is scanned."""
     draws = (draw_leaves if replacement else draw_without_replacement)(cover, budgets, seed, reps)
-    return estimates(draws, leaf_values(indexed, queries, cover, attr_maps, draws, boundary, measure), budgets)
+    times = draws.groupBy("qid", "rep", "leaf_no").agg(F.count("*").alias("m"))
+    reads = placed(times, indexed) if boundary == "cover" else None
+    times = times if reads is None else reads.frame
+    return estimates(times, leaf_values(indexed, queries, cover, attr_maps, times, boundary, measure, reads), budgets)
 
 
 def sweep(draws: DataFrame, values: DataFrame, n: DataFrame, ratios: list[int]) -> DataFrame:
@@ -146,10 +173,17 @@ def progressive(draws: DataFrame, values: DataFrame, n: DataFrame, points: list[
     return a.select("qid", "rep", "budget", (F.col("n") * F.col("m")).alias("n_traj"), (1.959963984540054 * F.col("n") * F.sqrt(F.col("v") / F.col("budget"))).alias("half_width"))
 
 
+def stop_early(steps: DataFrame, eps: float) -> DataFrame:
+    """``qid, rep, budget, n_traj, half_width, reached``: of progressive estimates the first whose half-width is at most ``eps``, or the last one."""
+    order = Window.partitionBy("qid", "rep").orderBy(F.col("reached").desc(), F.when(F.col("reached"), F.col("budget")).otherwise(-F.col("budget")))
+    rows = steps.withColumn("reached", F.col("half_width") <= eps)
+    return rows.withColumn("turn", F.row_number().over(order)).filter("turn = 1").select("qid", "rep", "budget", "n_traj", "half_width", "reached")
+
+
 def grouped(draws: DataFrame, indexed: Indexed, queries: DataFrame, cover: DataFrame, attr_maps: DataFrame, budgets: DataFrame, group) -> DataFrame:
     """``qid, rep, grp, n_traj``: estimates for each value of ``group`` (a column of traj_id and attrs)."""
     every = pairs(indexed, queries, cover)
-    rows = every.join(visits(every), ["qid", "traj_id"]).join(matching(attr_maps, queries), ["qid", "traj_id"]).withColumn("grp", group)
+    rows = matching(every.join(visits(every), ["qid", "traj_id"]), attr_maps, queries).withColumn("grp", group)
     per = rows.groupBy("qid", "leaf_no", "grp").agg(F.sum(1 / F.col("k")).alias("f"))
     sums = draws.join(per, ["qid", "leaf_no"]).groupBy("qid", "rep", "grp").agg(F.sum("f").alias("sf"))
     return sums.join(F.broadcast(budgets), "qid").select("qid", "rep", "grp", (F.col("n") / F.col("budget") * F.col("sf")).alias("n_traj"))
@@ -206,15 +240,29 @@ def shared_estimates(draws: DataFrame, allocation: DataFrame, values: DataFrame,
     return sums.withColumn("mean", F.try_divide(F.col("total"), F.nullif("n_traj", F.lit(0.0))))
 
 
+def shared_sweep(signed: DataFrame, n: DataFrame, values: DataFrame, ratios: list[int], seed: int, reps: int) -> DataFrame:
+    """``ratio, qid, rep, n_traj``: shared estimates at all ratios (thousandths), each from the first draws of the same strata."""
+    grid = F.explode(F.array(*(F.struct(F.lit(r).alias("ratio"), per_mille(F.col("n"), r).alias("budget")) for r in ratios))).alias("g")
+    rows = strata(signed).select("sig", "m", F.explode("qids").alias("qid")).join(F.broadcast(n.select("qid", "n", grid).select("qid", "n", "g.*")), "qid")
+    rows = rows.withColumn("share", F.expr(ROUNDING["ceil"]))
+    draws = draw_strata(signed, rows.groupBy("sig", "m").agg(F.max("share").alias("drawn")), seed, reps)
+    used = draws.join(F.broadcast(rows), "sig").filter("t <= share").join(values, ["qid", "leaf_no"], "left")
+    return used.groupBy("ratio", "qid", "rep").agg(F.sum(F.col("m") / F.col("share") * F.coalesce("f", F.lit(0.0))).alias("n_traj"))
+
+
 def estimate_shared(indexed: Indexed, queries: DataFrame, cover: DataFrame, attr_maps: DataFrame, budgets: DataFrame, seed: int, reps: int = 1, weights: str = "exact", rounding: str = "ceil", measure: str = "length") -> DataFrame:
-    """Shared stratified leaf sampling of a set of queries; each drawn leaf is read once for all of them."""
+    """Shared stratified leaf sampling of a set of queries; each drawn leaf is read once for all of them, and of a stored index no other leaf."""
     if weights == "exact" and rounding != "ceil":
         raise ValueError("exact weights need ceil: another rounding may give a stratum no draw")
     signed = signatures(cover)
     allocation = allocate(strata(signed), budgets, rounding)
+    if indexed.path:
+        allocation = store.settled(allocation).frame
     draws = draw_strata(signed, allocation, seed, reps)
+    reads = placed(draws, indexed)
+    draws = draws if reads is None else reads.frame.select("sig", "rep", "t", "leaf_no")
     leaves = draws.select("sig", "leaf_no").distinct().join(F.broadcast(allocation.select("sig", "qid")), "sig").select("qid", "leaf_no")
-    return shared_estimates(draws, allocation, leaf_values(indexed, queries, cover, attr_maps, leaves, measure=measure), weights)
+    return shared_estimates(draws, allocation, leaf_values(indexed, queries, cover, attr_maps, leaves, measure=measure, reads=reads), weights)
 
 
 def budget_saving(allocation: DataFrame, budgets: DataFrame) -> DataFrame:
@@ -240,19 +288,29 @@ def theoretical_variance(values: DataFrame, cover: DataFrame, signed: DataFrame,
 # ---- from guarantees to answers ----
 
 
-def answer(indexed: Indexed, queries: DataFrame, cover: DataFrame, attr_maps: DataFrame, eps: float, alpha: float, seed: int) -> DataFrame:
-    """``qid, plan, n, budget, n_traj``: each query within ``eps`` of its count with probability 1 - alpha at least.
+def needs(indexed: Indexed, queries: DataFrame, cover: DataFrame) -> DataFrame:
+    """``qid, n, budget, plan`` of each query that covers a leaf, from its own ``eps`` and ``alpha`` and the fullest leaf that it covers (a bound known
+    from the catalog); ``exact`` where the budget reaches all its leaves, or no guarantee is asked for."""
+    fullest = cover.join(indexed.catalog.select("leaf_no", "n_traj"), "leaf_no").groupBy("qid").agg(F.count("*").alias("n"), F.max("n_traj").alias("delta"))
+    need = fullest.join(F.broadcast(queries.select("qid", "eps", "alpha")), "qid")
+    need = need.withColumn("budget", F.coalesce(budget_module.required_budget_column(F.col("n"), F.col("delta"), F.col("eps"), F.col("alpha")), F.col("n")))
+    return need.select("qid", "n", "budget", F.when(F.col("budget") >= F.col("n"), "exact").otherwise("sample").alias("plan"))
+
+
+def answer(indexed: Indexed, queries: DataFrame, cover: DataFrame, attr_maps: DataFrame, seed: int) -> DataFrame:
+    """``qid, plan, n, budget, n_traj``: each query within its ``eps`` of its count with probability 1 - ``alpha`` at least.
 
-    Budgets follow from the guarantee and the fullest leaf; queries whose budget reaches all their leaves are answered exactly, the others share stratified draws."""
-    budget_module.check(eps, alpha)
-    delta = F.broadcast(indexed.catalog.agg(F.max("n_traj").alias("delta")))  # one row
-    need = sizes(cover).crossJoin(delta).withColumn("budget", budget_module.required_budget_column(F.col("n"), F.col("delta"), F.lit(eps), F.lit(alpha))).drop("delta")
-    plans = need.withColumn("plan", F.when(F.col("budget") >= F.col("n"), "exact").otherwise("sample"))
+    Queries whose budget reaches all their leaves are answered exactly, the others share stratified draws; queries that cover no leaf count 0."""
+    asked = {r["qid"]: (r["eps"], r["alpha"]) for r in queries.select("qid", "eps", "alpha").collect()}  # as many as the caller asks
+    for eps, alpha in asked.values():
+        budget_module.check(eps, alpha)
+    plans = store.settled(needs(indexed, queries, cover)).frame if indexed.path else needs(indexed, queries, cover)
     only = lambda df, plan: df.join(F.broadcast(plans.filter(F.col("plan") == plan).select("qid")), "qid", "left_semi")
     whole = exact(indexed, only(queries, "exact"), only(cover, "exact"), attr_maps).select("qid", F.col("n_traj").cast("double").alias("n_traj"))
-    drawn = only(need, "sample").select("qid", "n", "budget")
+    drawn = plans.filter("plan = 'sample'").select("qid", "n", "budget")
     part = estimate_shared(indexed, only(queries, "sample"), only(cover, "sample"), attr_maps, drawn, seed).select("qid", "n_traj")
-    return plans.join(whole.unionByName(part), "qid", "left").select("qid", "plan", "n", "budget", F.coalesce("n_traj", F.lit(0.0)).alias("n_traj"))
+    every = queries.select("qid").join(plans, "qid", "left").join(whole.unionByName(part), "qid", "left")
+    return every.select("qid", F.coalesce("plan", F.lit("exact")).alias("plan"), F.coalesce("n", F.lit(0)).alias("n"), F.coalesce("budget", F.lit(0)).alias("budget"), F.coalesce("n_traj", F.lit(0.0)).alias("n_traj"))
 
 
 def point_totals(points: DataFrame, queries: DataFrame) -> DataFrame:

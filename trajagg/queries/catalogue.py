@@ -5,15 +5,17 @@ Doubles are rounded to six digits on both sides, as sums may run in any order.
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import budget as bounds
-from ..plans import attributes, cover, index, metrics, noindex, sampling, stored, workload
+from ..plans import attributes, cover, index, metrics, noindex, sampling, workload
 from ..sources import mappings
 from ..sources.mappings import EVENTS
 from . import sql
-from .fixtures import GRANULARITIES, GRID, INDEX, LIMITED, PACKED, PLAIN, RATIO, REPS, SEED, TIMEQUAD, Setting
+from .fixtures import CHOSEN, FINE, GRANULARITIES, GRID, GUARDED, INDEX, LIMITED, MANY, PACKED, PLAIN, RATIO, REPS, SEED, SEGMENTS, TIMEQUAD, Setting
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -33,10 +35,10 @@ def case(name: str, text: str | None = None):
     return add
 
 
-def on(name: str, text: str | None = None, specs=PLAIN):
-    """A query of the common setting."""
+def on(name: str, text: str | None = None, specs=PLAIN, **how):
+    """A query of the common setting, or of another mapping and index."""
     def add(f):
-        case(name, text)(lambda spark, sf_dir: f(Setting(spark, sf_dir, specs)))
+        case(name, text)(lambda spark, sf_dir: f(Setting(spark, sf_dir, specs, **how)))
         return f
 
     return add
@@ -111,6 +113,17 @@ def _(s):
     return out
 
 
+@on("index_target_leaves")
+def _(s):
+    """Capacities that give about so many leaves: found by search, so there is no SQL."""
+    out = None
+    for target in (50, 200):
+        i = INDEX.with_leaves(s.points, EVENTS, target)
+        one = i.build(s.points, EVENTS).catalog.agg(F.lit(target).alias("target"), F.lit(i.cell_cap).alias("cell_cap"), F.lit(i.slot_cap).alias("slot_cap"), F.count("*").alias("leaves"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @on("leaf_bound_observed", f"{PTS}, {sql.quad()} SELECT max(n_traj) AS delta FROM catalog")
 def _(s):
     return index.leaf_bound(s.indexed.catalog)
@@ -280,7 +293,25 @@ def _(s):
 
 @on("sls_count_stored", f"{sql.with_values()} SELECT {EST} FROM est")
 def _(s):
-    return stored.estimate(s.spark, s.stored, s.queries, s.cover, s.maps, s.budgets, SEED, REPS)
+    return _single(s)  # reads the drawn leaves of the store
+
+
+@on("sls_count_unstored", f"{sql.with_values()} SELECT {EST} FROM est")
+def _(s):
+    return sampling.estimate(s.loose, s.queries, s.cover, s.maps, s.budgets, SEED, REPS)
+
+
+ITEM_VALUES = sql.with_values(CHOSEN, mapping="customer_items", index=SEGMENTS)
+
+
+@on("exact_members_count", f"{ITEM_VALUES} SELECT qid, n_traj FROM truth", CHOSEN, mapping="customer_items", index=SEGMENTS)
+def _(s):
+    return s.truth.select("qid", "n_traj")
+
+
+@on("sls_count_members", f"{ITEM_VALUES} SELECT {EST} FROM est", CHOSEN, mapping="customer_items", index=SEGMENTS)
+def _(s):
+    return _single(s)
 
 
 @on("sls_count_attr", f"{sql.with_values(LIMITED)} SELECT qid, rep, {r('n_traj')} FROM est", LIMITED)
@@ -304,17 +335,12 @@ def _(s):
 
 
 _ratios = ", ".join(f"({x})" for x in workload.RATIOS)
-FULL_DRAWS = f"""fd AS (SELECT qid, rep, t, leaf_no FROM (SELECT qid, rep, t, {sql.U.format(f"'{SEED}:' || qid || ':' || rep || ':' || t")} % n AS rank
-  FROM nn, (SELECT unnest(range(1, {REPS + 1})) AS rep), LATERAL (SELECT unnest(range(1, greatest(1, (n * 256 + 500) // 1000) + 1)) AS t)) JOIN rk USING (qid, rank)),
-rat(ratio) AS (VALUES {_ratios}),
-sw AS (SELECT qid, rep, ratio, budget, n / budget::DOUBLE * sum(coalesce(f, 0.0)) AS n_traj FROM (SELECT qid, n, ratio, greatest(1, (n * ratio + 500) // 1000) AS budget FROM nn, rat)
-  JOIN fd USING (qid) LEFT JOIN fv USING (qid, leaf_no) WHERE t <= budget GROUP BY qid, rep, ratio, n, budget),
-er AS (SELECT qid, rep, ratio, sw.budget, (sw.n_traj - truth.n_traj) / truth.n_traj AS err FROM sw JOIN truth USING (qid))"""
+FULL_DRAWS, MANY_DRAWS = sql.sweep(), sql.sweep(MANY)
 
 
-def _sweep(s):
+def _sweep(s, reps=REPS):
     most = s.n.withColumn("budget", sampling.per_mille(F.col("n"), workload.RATIOS[-1]))
-    return sampling.sweep(sampling.draw_leaves(s.cover, most, SEED, REPS), s.values, s.n, list(workload.RATIOS))
+    return sampling.sweep(sampling.draw_leaves(s.cover, most, SEED, reps), s.values, s.n, list(workload.RATIOS))
 
 
 @on("sls_sweep", f"{sql.with_values(PLAIN, FULL_DRAWS)} SELECT qid, rep, ratio, budget, {r('n_traj')} FROM sw")
@@ -358,6 +384,18 @@ def _(s):
     return sampling.progressive(sampling.draw_leaves(s.cover, most, SEED, REPS), s.values, s.n, STEPS)
 
 
+@on(
+    "sls_early_stop",
+    f"{sql.with_values(PLAIN, FULL_DRAWS)}, pb(budget) AS (VALUES (5), (10), (20), (40)), pr AS (SELECT qid, rep, budget, n * avg(coalesce(f, 0.0)) AS n_traj, "
+    "1.959963984540054 * n * sqrt(var_pop(coalesce(f, 0.0)) / budget) AS half_width FROM fd LEFT JOIN fv USING (qid, leaf_no) JOIN nn USING (qid), pb WHERE t <= budget GROUP BY qid, rep, n, budget), "
+    "po AS (SELECT *, half_width <= 3.0 AS reached, row_number() OVER (PARTITION BY qid, rep ORDER BY half_width > 3.0, CASE WHEN half_width <= 3.0 THEN budget ELSE -budget END) AS turn FROM pr) "
+    f"SELECT qid, rep, budget, {r('n_traj', 'half_width')}, reached FROM po WHERE turn = 1",
+)
+def _(s):
+    most = s.n.withColumn("budget", sampling.per_mille(F.col("n"), 256))
+    return sampling.stop_early(sampling.progressive(sampling.draw_leaves(s.cover, most, SEED, REPS), s.values, s.n, STEPS), 3.0)
+
+
 @on("route_plan", f"{sql.base()} SELECT qid, n, budget, CASE WHEN n < 40 OR budget >= n THEN 'exact' ELSE 'sample' END AS plan FROM bud")
 def _(s):
     return sampling.route(s.budgets, 40)
@@ -436,6 +474,21 @@ def _(s):
     return _shared(s).select("qid", "rep", "draws_used", "n_traj")
 
 
+@on("ssls_count_stored", f"{SHARED} SELECT qid, rep, draws_used, {r('n_traj')} FROM sest")
+def _(s):
+    return _shared(s).select("qid", "rep", "draws_used", "n_traj")  # reads the drawn leaves of the store
+
+
+@on("ssls_count_unstored", f"{SHARED} SELECT qid, rep, draws_used, {r('n_traj')} FROM sest")
+def _(s):
+    return sampling.estimate_shared(s.loose, s.queries, s.cover, s.maps, s.budgets, SEED, REPS).select("qid", "rep", "draws_used", "n_traj")
+
+
+@on("isls_count_stored", f"{sql.with_values(LIMITED)} SELECT {EST} FROM est", LIMITED)
+def _(s):
+    return _single(s)
+
+
 @on("ssls_count_printed_weights", f"{sql.with_values(PLAIN, sql.shared(), sql.shared_estimates('n / budget::DOUBLE'))} SELECT qid, rep, {r('n_traj')} FROM sest")
 def _(s):
     return _shared(s, weights="printed").select("qid", "rep", "n_traj")
@@ -487,14 +540,29 @@ def _(s):
     return sampling.theoretical_variance(s.values, s.cover, s.signed, s.budgets)
 
 
-@on(
-    "answer_with_guarantee",
-    f"{sql.with_values(LIMITED)}, dl AS (SELECT max(n_traj) AS delta FROM catalog), gb AS (SELECT qid, n, greatest(1, ceil(ln(2 / 0.05::DOUBLE) * pow(delta * n, 2) / (2 * 20.0::DOUBLE * 20.0::DOUBLE)))::BIGINT AS budget FROM nn, dl) "
-    "SELECT qid, 'exact' AS plan, n, budget, n_traj::DOUBLE AS n_traj FROM gb JOIN truth USING (qid)",
-    LIMITED,
+ANSWER = (
+    ", plans AS (SELECT qid, n, budget, CASE WHEN budget >= n THEN 'exact' ELSE 'sample' END AS plan FROM bud) SELECT qid, coalesce(plan, 'exact') AS plan, coalesce(n, 0)::BIGINT AS n, coalesce(budget, 0)::BIGINT AS budget, "
+    "round(coalesce(CASE WHEN plan = 'sample' THEN sest.n_traj ELSE truth.n_traj END, 0.0), 6) AS n_traj FROM goal LEFT JOIN plans USING (qid) LEFT JOIN truth USING (qid) LEFT JOIN sest USING (qid)"
 )
+
+
+def _guarded(specs, **how) -> str:
+    """Only the queries that are to be sampled make strata."""
+    strata = sql.shared(reps=1).replace("FROM cover GROUP BY leaf_no)", "FROM cover JOIN bud USING (qid) WHERE budget < n GROUP BY leaf_no)", 1)
+    return sql.with_values(specs, strata, sql.shared_estimates(), budget=sql.GOAL, **how) + ANSWER
+
+
+@on("answer_with_guarantee", _guarded(GUARDED, mapping="order_items", index=FINE), GUARDED, mapping="order_items", index=FINE)
+def _(s):
+    return sampling.answer(s.indexed, s.queries, s.cover, s.maps, SEED)
+
+
+WISHES = [replace(q, eps=20.0, alpha=0.05) for q in LIMITED]
+
+
+@on("answer_exact_routes", _guarded(WISHES), WISHES)
 def _(s):
-    return sampling.answer(s.indexed, s.queries, s.cover, s.maps, 20.0, 0.05, SEED)
+    return sampling.answer(s.loose, s.queries, s.cover, s.maps, SEED)
 
 
 @on("point_totals", f"{sql.base()} SELECT qid, count(*) AS n_points, round(sum(w), 6) AS total_w, round(avg(w), 6) AS mean_w FROM inpts GROUP BY qid")
@@ -510,36 +578,70 @@ def _(s):
     return metrics.relative_error(_sweep(s), s.truth).select("qid", "rep", "ratio", "budget", "err")
 
 
-@on("nmse_single", f"{sql.with_values(PLAIN, FULL_DRAWS)} SELECT qid, ratio, round(sqrt(avg(err * err)), 6) AS nmse FROM er GROUP BY qid, ratio")
+@on("nmse_single", f"{sql.with_values(PLAIN, MANY_DRAWS)} SELECT qid, ratio, round(sqrt(avg(err * err)), 6) AS nmse FROM er GROUP BY qid, ratio")
 def _(s):
-    return metrics.nmse(metrics.relative_error(_sweep(s), s.truth), ["ratio"])
+    return metrics.nmse(metrics.relative_error(_sweep(s, MANY), s.truth), ["ratio"])
+
+
+def _shared_errors(s):
+    return metrics.relative_error(sampling.shared_sweep(s.signed, s.n, s.values, list(workload.RATIOS), SEED, MANY), s.truth)
+
 
+SHARED_GRID = sql.with_values(PLAIN, sql.shared(), sql.shared_sweep())
 
-@on("nmse_shared", f"{SHARED} SELECT qid, round(sqrt(avg(pow((sest.n_traj - truth.n_traj) / truth.n_traj, 2))), 6) AS nmse FROM sest JOIN truth USING (qid) GROUP BY qid")
+
+@on("nmse_shared_grid", f"{SHARED_GRID} SELECT qid, ratio, round(sqrt(avg(err * err)), 6) AS nmse FROM ger GROUP BY qid, ratio")
 def _(s):
-    return metrics.nmse(metrics.relative_error(_shared(s), s.truth), [])
+    return metrics.nmse(_shared_errors(s), ["ratio"])
 
 
-@on(
-    "box_summary",
-    f"{sql.with_values(PLAIN, FULL_DRAWS)}, bq AS (SELECT ratio, quantile_cont(err, 0.25) AS q1, quantile_cont(err, 0.5) AS med, quantile_cont(err, 0.75) AS q3 FROM er GROUP BY ratio) "
-    f"SELECT ratio, {r('q1', 'med', 'q3')}, round(min(err) FILTER (err BETWEEN q1 - 1.5 * (q3 - q1) AND q3 + 1.5 * (q3 - q1)), 6) AS low, round(max(err) FILTER (err BETWEEN q1 - 1.5 * (q3 - q1) AND q3 + 1.5 * (q3 - q1)), 6) AS high, "
-    "count(*) FILTER (NOT (err BETWEEN q1 - 1.5 * (q3 - q1) AND q3 + 1.5 * (q3 - q1))) AS outliers FROM er JOIN bq USING (ratio) GROUP BY ratio, q1, med, q3",
-)
+@on("nmse_shared", f"{SHARED_GRID} SELECT qid, round(sqrt(avg(err * err)), 6) AS nmse FROM ger WHERE ratio = 16 GROUP BY qid")
 def _(s):
-    return metrics.box_summary(metrics.relative_error(_sweep(s), s.truth), ["ratio"])
+    return metrics.nmse(_shared_errors(s).filter("ratio = 16"), [])
+
+
+@on("box_summary", sql.with_values(PLAIN, MANY_DRAWS) + sql.box("er"))
+def _(s):
+    return metrics.box_summary(metrics.relative_error(_sweep(s, MANY), s.truth), ["ratio"])
+
+
+@on("box_summary_shared", SHARED_GRID + sql.box("ger"))
+def _(s):
+    return metrics.box_summary(_shared_errors(s), ["ratio"])
+
+
+@case(
+    "nmse_by_granularity",
+    "\nUNION ALL ".join(
+        f"SELECT {c} AS slot_cap, * FROM ({sql.with_values(PLAIN, MANY_DRAWS, index=_sized(c))} SELECT qid, n, ratio, round(sqrt(avg(err * err)), 6) AS nmse FROM er JOIN nn USING (qid) GROUP BY qid, n, ratio)" for c in GRANULARITIES
+    ),
+)
+def _(spark, sf_dir):
+    out = None
+    for c in GRANULARITIES:
+        s = Setting(spark, sf_dir, index=_sized(c))
+        one = metrics.nmse(metrics.relative_error(_sweep(s, MANY), s.truth), ["ratio"]).join(F.broadcast(s.n), "qid").select(F.lit(c).alias("slot_cap"), "qid", "n", "ratio", "nmse")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+MANY_VALUES = sql.with_values(reps=MANY)
+
+
+def _many(s):
+    return sampling.estimates(sampling.draw_leaves(s.cover, s.budgets, SEED, MANY), s.values, s.budgets)
 
 
-@on("coverage_hoeffding", f"{sql.with_values()}, dl AS (SELECT max(n_traj) AS delta FROM catalog) SELECT qid, round(avg(CASE WHEN abs(est.n_traj - truth.n_traj) > delta * est.n * sqrt(ln(2 / 0.05::DOUBLE) / (2 * budget)) THEN 1.0 ELSE 0.0 END), 6) AS violations FROM est JOIN truth USING (qid), dl GROUP BY qid")
+@on("coverage_hoeffding", f"{MANY_VALUES}, dl AS (SELECT max(n_traj) AS delta FROM catalog) SELECT qid, round(avg(CASE WHEN abs(est.n_traj - truth.n_traj) > delta * est.n * sqrt(ln(2 / 0.05::DOUBLE) / (2 * budget)) THEN 1.0 ELSE 0.0 END), 6) AS violations FROM est JOIN truth USING (qid), dl GROUP BY qid")
 def _(s):
     d = index.leaf_bound(s.indexed.catalog)
-    e = _single(s).crossJoin(F.broadcast(d))  # one row
+    e = _many(s).crossJoin(F.broadcast(d))  # one row
     return metrics.coverage(e, s.truth, bounds.error_bound_column(F.col("n"), F.col("delta"), F.col("budget"), F.lit(0.05)))
 
 
-@on("bias_variance", f"{sql.with_values()} SELECT qid, round(avg(est.n_traj - truth.n_traj), 6) AS bias, round(var_pop(est.n_traj), 6) AS variance FROM est JOIN truth USING (qid) GROUP BY qid")
+@on("bias_variance", f"{MANY_VALUES} SELECT qid, round(avg(est.n_traj - truth.n_traj), 6) AS bias, round(var_pop(est.n_traj), 6) AS variance FROM est JOIN truth USING (qid) GROUP BY qid")
 def _(s):
-    return metrics.bias_variance(_single(s), s.truth)
+    return metrics.bias_variance(_many(s), s.truth)
 
 
 @on(

@@ -9,11 +9,12 @@ from pyspark.sql import functions as F
 
 from ..plans import attributes, cover, sampling
 from ..plans.cover import Query
-from ..plans.index import GridIndex, PackedIndex, QuadTimeIndex
+from ..plans.index import GridIndex, Indexed, PackedIndex, QuadTimeIndex
 from ..sources import mappings, store
-from ..sources.mappings import DAY_US, EVENTS
+from ..sources.mappings import DAY_US, EVENTS, ITEMS
 
 SEED, REPS, RATIO = 7, 3, 200
+MANY = 200  # repetitions of accuracy measures
 
 
 def day(k: int) -> int:
@@ -31,27 +32,46 @@ TIMEQUAD = QuadTimeIndex(slot_cap=2000, cell_cap=120, order="time_space")
 GRANULARITIES = (160, 80, 40)
 
 
-_built: dict[tuple[str, str], str] = {}
+#: Order trajectories in small leaves, where a guarantee needs fewer draws than leaves; the last query wants more than sampling can give.
+FINE = QuadTimeIndex(8, 200, 12, DAY_US)
+GUARDED = [
+    Query(1, (0.0, 131072.0), (900.0, 1000.0), (ITEMS.t0, ITEMS.t1), eps=1500.0, alpha=0.05),
+    Query(2, (0.0, 60000.0), (900.0, 980.0), (ITEMS.t0, ITEMS.t1), eps=1500.0, alpha=0.2),
+    Query(3, (20000.0, 30000.0), (920.0, 960.0), (ITEMS.t0, ITEMS.t1), eps=5.0, alpha=0.05),
+]
+#: Customer trajectories, limited by the customers' segment.
+SEGMENTS = QuadTimeIndex(8, 2000, 100, DAY_US)
+CHOSEN = [
+    Query(1, (0.0, 60000.0), (900.0, 980.0), (ITEMS.t0, ITEMS.t1), members=(("mktsegment", ("BUILDING", "MACHINERY")),)),
+    Query(2, (10000.0, 131072.0), (920.0, 1000.0), (ITEMS.t0, ITEMS.t1), (("n_points", 5.0, 60.0),), (("mktsegment", ("AUTOMOBILE",)),)),
+    Query(3, (0.0, 131072.0), (900.0, 1000.0), (ITEMS.t0, ITEMS.t1)),
+]
+
+_built: dict[tuple, str] = {}
 
 
 class Setting:
     """Lazily built parts of the setting; nothing is computed until a query's result is."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str, queries=PLAIN):
-        self.spark, self.sf_dir, self.specs = spark, sf_dir, queries
+    def __init__(self, spark: SparkSession, sf_dir: str, queries=PLAIN, mapping: str = "user_events", index=INDEX):
+        self.spark, self.sf_dir, self.specs, self.mapping, self.index = spark, sf_dir, queries, mapping, index
 
     @cached_property
     def points(self) -> DataFrame:
-        return mappings.user_events(self.spark, self.sf_dir)
+        return mappings.MAPPINGS[self.mapping][0](self.spark, self.sf_dir)
 
     @cached_property
     def stored(self) -> str:
         """The index and the attributes are built once for a session and table folder, and stored; queries read them."""
-        key = (self.spark.sparkContext.applicationId, self.sf_dir)
+        key = (self.spark.sparkContext.applicationId, self.sf_dir, self.mapping, self.index)
         if key not in _built:
             path = store.scratch(self.spark, "index")
-            store.write(INDEX.build(self.points, EVENTS), path)
-            attributes.trajectory_attributes(self.points).write.parquet(f"{path}/attrs")
+            store.write(self.index.build(self.points, mappings.MAPPINGS[self.mapping][1]), path)
+            attrs = attributes.trajectory_attributes(self.points)
+            if self.mapping == "customer_items":
+                segments = mappings.load(self.spark, self.sf_dir, "customer").select(F.col("c_custkey").alias("traj_id"), F.col("c_mktsegment").alias("mktsegment"))
+                attrs = attrs.join(segments, "traj_id", "left")
+            attrs.write.parquet(f"{path}/attrs")
             _built[key] = path
         return _built[key]
 
@@ -59,6 +79,11 @@ class Setting:
     def indexed(self):
         return store.read(self.spark, self.stored)
 
+    @cached_property
+    def loose(self) -> Indexed:
+        """The same tables as an index that is not known to be stored."""
+        return Indexed(self.indexed.points, self.indexed.catalog, self.indexed.members)
+
     @cached_property
     def attrs(self) -> DataFrame:
         return self.spark.read.parquet(f"{self.stored}/attrs")

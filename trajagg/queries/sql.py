@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
+from ..plans import workload
 from ..sources.mappings import EVENTS, ITEMS
-from .fixtures import GRID, INDEX, PACKED, PLAIN, RATIO, REPS, SEED
+from .fixtures import GRID, INDEX, MANY, PACKED, PLAIN, RATIO, REPS, SEED
 
 SOURCES = {
     "user_events": ("SELECT user_id AS traj_id, value AS x, CAST(json_extract_string(props, '$.k') AS INTEGER)::DOUBLE AS y, epoch_us(ts) AS t_us, value AS w, event_id AS tie FROM events", EVENTS),
@@ -88,36 +89,49 @@ kcatalog AS (SELECT leaf_no, {EXTENT} FROM kp GROUP BY ALL)"""
 def query_rows(specs=PLAIN) -> str:
     rows = ", ".join(f"({q.qid}, {q.x[0]}::DOUBLE, {q.x[1]}::DOUBLE, {q.y[0]}::DOUBLE, {q.y[1]}::DOUBLE, {q.t[0]}, {q.t[1]})" for q in specs)
     limits = ", ".join(f"({q.qid}, '{a}', {lo}::DOUBLE, {hi}::DOUBLE)" for q in specs for a, lo, hi in q.ranges) or "(NULL::INTEGER, '', 0.0::DOUBLE, 0.0::DOUBLE)"
+    goals = ", ".join(f"({q.qid}, {q.eps or 'NULL'}::DOUBLE, {q.alpha or 'NULL'}::DOUBLE)" for q in specs)
     return f"""q(qid, x_lo, x_hi, y_lo, y_hi, t_lo, t_hi) AS (VALUES {rows}),
+goal(qid, eps, alpha) AS (VALUES {goals}),
 lim(qid, attr, lo, hi) AS (VALUES {limits})"""
 
 
-def covers(catalog: str = "catalog", points: str = "lp") -> str:
+def segments(specs) -> str:
+    """``seg``: the segments that a query allows."""
+    rows = ", ".join(f"({q.qid}, '{v}')" for q in specs for _, among in q.members for v in among)
+    return f"seg(qid, v) AS (VALUES {rows})"
+
+
+SEGMENT = " AND (q.qid NOT IN (SELECT qid FROM seg) OR EXISTS (SELECT 1 FROM seg JOIN customer ON c_mktsegment = seg.v WHERE seg.qid = q.qid AND c_custkey = a.traj_id))"
+GOAL = "SELECT qid, n, coalesce(greatest(1, ceil(ln(2 / alpha) * pow(delta * n, 2) / (2 * eps * eps)))::BIGINT, n) AS budget FROM (SELECT qid, count(*) AS n, max(n_traj) AS delta FROM cover JOIN catalog USING (leaf_no) GROUP BY qid) JOIN goal USING (qid)"
+SHARE = f"SELECT qid, n, greatest(1, (n * {RATIO} + 500) // 1000) AS budget FROM nn"
+
+
+def covers(catalog: str = "catalog", points: str = "lp", budget: str = SHARE, also: str = "") -> str:
     return f"""cover AS (SELECT q.qid, c.leaf_no, c.x_lo >= q.x_lo AND c.x_hi < q.x_hi AND c.y_lo >= q.y_lo AND c.y_hi < q.y_hi AND c.t_lo >= q.t_lo AND c.t_hi < q.t_hi AS whole
   FROM {catalog} c JOIN q ON c.x_lo < q.x_hi AND c.x_hi >= q.x_lo AND c.y_lo < q.y_hi AND c.y_hi >= q.y_lo AND c.t_lo < q.t_hi AND c.t_hi >= q.t_lo),
 members AS (SELECT DISTINCT leaf_no, traj_id FROM {points}),
 nn AS (SELECT qid, count(*) AS n FROM cover GROUP BY qid),
-bud AS (SELECT qid, n, greatest(1, (n * {RATIO} + 500) // 1000) AS budget FROM nn),
+bud AS ({budget}),
 inpts AS (SELECT q.qid, p.* FROM {points} p JOIN q ON p.x >= q.x_lo AND p.x < q.x_hi AND p.y >= q.y_lo AND p.y < q.y_hi AND p.t_us >= q.t_lo AND p.t_us < q.t_hi),
 cpairs AS (SELECT qid, leaf_no, traj_id FROM members JOIN cover USING (leaf_no)),
 ipairs AS (SELECT DISTINCT qid, leaf_no, traj_id FROM inpts),
 along AS (UNPIVOT (SELECT traj_id, n_points::DOUBLE AS n_points, duration_s, span_area, per_hour, length, mean_speed, total_w FROM attrs) ON n_points, duration_s, span_area, per_hour, length, mean_speed, total_w INTO NAME attr VALUE v),
 failed AS (SELECT DISTINCT l.qid, a.traj_id FROM along a JOIN lim l ON a.attr = l.attr WHERE NOT (v BETWEEN lo AND hi)),
-mt AS (SELECT q.qid, a.traj_id, a.n_points, a.length, a.mean_speed FROM attrs a CROSS JOIN q WHERE NOT EXISTS (SELECT 1 FROM failed f WHERE f.qid = q.qid AND f.traj_id = a.traj_id))"""
+mt AS (SELECT q.qid, a.traj_id, a.n_points, a.length, a.mean_speed FROM attrs a CROSS JOIN q WHERE NOT EXISTS (SELECT 1 FROM failed f WHERE f.qid = q.qid AND f.traj_id = a.traj_id){also})"""
 
 
-def values(pairs: str = "cpairs") -> str:
+def values(pairs: str = "cpairs", reps: int = REPS) -> str:
     return f"""kk AS (SELECT qid, traj_id, count(*) AS k FROM {pairs} GROUP BY ALL),
 fv AS (SELECT qid, leaf_no, sum(1.0 / k) AS f, sum(length / k) AS h, count(*) AS g FROM {pairs} JOIN kk USING (qid, traj_id) JOIN mt USING (qid, traj_id) GROUP BY ALL),
 rk AS (SELECT qid, leaf_no, row_number() OVER (PARTITION BY qid ORDER BY leaf_no) - 1 AS rank FROM cover),
 truth AS (SELECT qid, count(*) AS n_traj, sum(length) AS total, avg(length) AS mean FROM (SELECT DISTINCT qid, traj_id FROM {pairs}) JOIN mt USING (qid, traj_id) GROUP BY qid),
 dr AS (SELECT qid, rep, t, leaf_no FROM (SELECT qid, rep, t, {U.format(f"'{SEED}:' || qid || ':' || rep || ':' || t")} % n AS rank
-  FROM bud, (SELECT unnest(range(1, {REPS + 1})) AS rep), LATERAL (SELECT unnest(range(1, budget + 1)) AS t)) JOIN rk USING (qid, rank)),
+  FROM bud, (SELECT unnest(range(1, {reps + 1})) AS rep), LATERAL (SELECT unnest(range(1, budget + 1)) AS t)) JOIN rk USING (qid, rank)),
 est AS (SELECT qid, rep, n, budget, count(DISTINCT leaf_no) AS leaves_read, n / budget::DOUBLE * sum(coalesce(f, 0.0)) AS n_traj, n / budget::DOUBLE * sum(coalesce(h, 0.0)) AS total,
   sum(coalesce(h, 0.0)) / nullif(sum(coalesce(f, 0.0)), 0) AS mean FROM dr LEFT JOIN fv USING (qid, leaf_no) JOIN bud USING (qid) GROUP BY qid, rep, n, budget)"""
 
 
-def shared(rounding: str = "(budget * m + n - 1) // n") -> str:
+def shared(rounding: str = "(budget * m + n - 1) // n", reps: int = REPS) -> str:
     return f"""sg AS (SELECT leaf_no, string_agg(qid::VARCHAR, ',' ORDER BY qid) AS sig FROM cover GROUP BY leaf_no),
 sm AS (SELECT sig, count(*) AS m FROM sg GROUP BY sig),
 al0 AS (SELECT sig, m, CAST(unnest(string_split(sig, ',')) AS INTEGER) AS qid FROM sm),
@@ -125,7 +139,7 @@ al1 AS (SELECT sig, qid, m, n, budget, {rounding} AS share FROM al0 JOIN bud USI
 al AS (SELECT *, max(share) OVER (PARTITION BY sig) AS drawn FROM al1),
 srk AS (SELECT sig, leaf_no, row_number() OVER (PARTITION BY sig ORDER BY leaf_no) - 1 AS rank FROM sg),
 sdr AS (SELECT sig, rep, t, leaf_no FROM (SELECT sig, rep, t, {U.format(f"'{SEED}:' || sig || ':' || rep || ':' || t")} % m AS rank
-  FROM (SELECT DISTINCT sig, m, drawn FROM al WHERE drawn > 0), (SELECT unnest(range(1, {REPS + 1})) AS rep), LATERAL (SELECT unnest(range(1, drawn + 1)) AS t)) JOIN srk USING (sig, rank))"""
+  FROM (SELECT DISTINCT sig, m, drawn FROM al WHERE drawn > 0), (SELECT unnest(range(1, {reps + 1})) AS rep), LATERAL (SELECT unnest(range(1, drawn + 1)) AS t)) JOIN srk USING (sig, rank))"""
 
 
 def shared_estimates(weights: str = "m / share::DOUBLE") -> str:
@@ -133,11 +147,45 @@ def shared_estimates(weights: str = "m / share::DOUBLE") -> str:
   FROM sdr JOIN al USING (sig) LEFT JOIN fv USING (qid, leaf_no) WHERE t <= share GROUP BY ALL)"""
 
 
-def base(specs=PLAIN, *more: str, mapping: str = "user_events") -> str:
-    source, _ = SOURCES[mapping]
-    return ",\n".join([f"WITH pts AS ({source})", attrs(), quad(), query_rows(specs), covers(), *more])
+RATIOS = f"rat(ratio) AS (VALUES {', '.join(f'({x})' for x in workload.RATIOS)})"
+
+
+def sweep(reps: int = REPS) -> str:
+    """``sw`` and ``er``: single estimates and their errors at all ratios, from prefixes of one draw list."""
+    return f"""fd AS (SELECT qid, rep, t, leaf_no FROM (SELECT qid, rep, t, {U.format(f"'{SEED}:' || qid || ':' || rep || ':' || t")} % n AS rank
+  FROM nn, (SELECT unnest(range(1, {reps + 1})) AS rep), LATERAL (SELECT unnest(range(1, greatest(1, (n * 256 + 500) // 1000) + 1)) AS t)) JOIN rk USING (qid, rank)),
+{RATIOS},
+sw AS (SELECT qid, rep, ratio, budget, n / budget::DOUBLE * sum(coalesce(f, 0.0)) AS n_traj FROM (SELECT qid, n, ratio, greatest(1, (n * ratio + 500) // 1000) AS budget FROM nn, rat)
+  JOIN fd USING (qid) LEFT JOIN fv USING (qid, leaf_no) WHERE t <= budget GROUP BY qid, rep, ratio, n, budget),
+er AS (SELECT qid, rep, ratio, sw.budget, (sw.n_traj - truth.n_traj) / truth.n_traj AS err FROM sw JOIN truth USING (qid))"""
+
+
+def shared_sweep(reps: int = MANY) -> str:
+    """``ger``: errors of the shared estimates at all ratios, after ``shared()``."""
+    return f"""{RATIOS},
+bg AS (SELECT ratio, qid, n, greatest(1, (n * ratio + 500) // 1000) AS budget FROM nn, rat),
+gal AS (SELECT ratio, sig, qid, m, (budget * m + n - 1) // n AS share FROM al0 JOIN bg USING (qid)),
+gdr AS (SELECT sig, rep, t, leaf_no FROM (SELECT sig, rep, t, {U.format(f"'{SEED}:' || sig || ':' || rep || ':' || t")} % m AS rank
+  FROM (SELECT sig, m, max(share) AS drawn FROM gal GROUP BY ALL), (SELECT unnest(range(1, {reps + 1})) AS rep), LATERAL (SELECT unnest(range(1, drawn + 1)) AS t)) JOIN srk USING (sig, rank)),
+gest AS (SELECT ratio, qid, rep, sum(m / share::DOUBLE * coalesce(f, 0.0)) AS n_traj FROM gdr JOIN gal USING (sig) LEFT JOIN fv USING (qid, leaf_no) WHERE t <= share GROUP BY ALL),
+ger AS (SELECT ratio, qid, rep, (gest.n_traj - truth.n_traj) / truth.n_traj AS err FROM gest JOIN truth USING (qid))"""
+
+
+def box(errors: str) -> str:
+    """Quartiles, whiskers and outliers of ``err`` by ratio."""
+    fits = "err BETWEEN q1 - 1.5 * (q3 - q1) AND q3 + 1.5 * (q3 - q1)"
+    return (
+        f", bq AS (SELECT ratio, quantile_cont(err, 0.25) AS q1, quantile_cont(err, 0.5) AS med, quantile_cont(err, 0.75) AS q3 FROM {errors} GROUP BY ratio) "
+        f"SELECT ratio, round(q1, 6) AS q1, round(med, 6) AS med, round(q3, 6) AS q3, round(min(err) FILTER ({fits}), 6) AS low, round(max(err) FILTER ({fits}), 6) AS high, "
+        f"count(*) FILTER (NOT ({fits})) AS outliers FROM {errors} JOIN bq USING (ratio) GROUP BY ratio, q1, med, q3"
+    )
+
 
+def base(specs=PLAIN, *more: str, mapping: str = "user_events", index=INDEX, **how) -> str:
+    source, domain = SOURCES[mapping]
+    listed = [segments(specs)] if any(q.members for q in specs) else []
+    return ",\n".join([f"WITH pts AS ({source})", attrs(), quad(index, domain), query_rows(specs), *listed, covers(also=SEGMENT if listed else "", **how), *more])
 
-def with_values(specs=PLAIN, *more: str, pairs: str = "cpairs") -> str:
-    return base(specs, values(pairs), *more)
 
+def with_values(specs=PLAIN, *more: str, pairs: str = "cpairs", reps: int = REPS, **how) -> str:
+    return base(specs, values(pairs, reps), *more, **how)

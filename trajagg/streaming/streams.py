@@ -78,5 +78,5 @@ def answer_stream(query_rows: DataFrame, indexed: Indexed, attr_maps: DataFrame,
 
 
 def append_points(points: DataFrame, assign, path: str):
-    """New points get leaf numbers by ``assign(batch)`` (an Indexed of the stored index) and are added to the store."""
+    """New points get leaf numbers by ``assign(batch)`` (the batch with ``leaf_no``) and are added to the store."""
     return points.writeStream.foreachBatch(lambda batch, _: store.append(assign(batch), path))
