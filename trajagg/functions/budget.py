@@ -36,8 +36,13 @@ def confidence(n: float, delta: float, budget: int, eps: float) -> float:
     return 1 - tail_bound(n, delta, budget, eps)
 
 
+def exact_budget_column(n, delta, eps, alpha):
+    """The budget before it is rounded up."""
+    return F.ln(2 / alpha) * F.pow(delta * n, 2) / (2 * eps * eps)
+
+
 def required_budget_column(n, delta, eps, alpha):
-    return F.greatest(F.lit(1), F.ceil(F.ln(2 / alpha) * F.pow(delta * n, 2) / (2 * eps * eps))).cast("long")
+    return F.greatest(F.lit(1), F.ceil(exact_budget_column(n, delta, eps, alpha))).cast("long")
 
 
 def tail_bound_column(n, delta, budget, eps):

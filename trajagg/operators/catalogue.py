@@ -66,9 +66,9 @@ def _(spark, sf_dir):
     return load(spark, sf_dir, "customer").filter(F.col("c_mktsegment").isin("BUILDING", "MACHINERY")).select("c_custkey", "c_mktsegment")
 
 
-@op("filter_like", "SELECT p_partkey, p_name FROM part WHERE regexp_matches(p_name, '[0-9]*7$')")
+@op("filter_like", "SELECT p_partkey, p_name FROM part WHERE p_name LIKE 'blue%' OR regexp_matches(p_name, 'ring$')")
 def _(spark, sf_dir):
-    return load(spark, sf_dir, "part").filter(F.col("p_name").rlike("[0-9]*7$")).select("p_partkey", "p_name")
+    return load(spark, sf_dir, "part").filter(F.col("p_name").like("blue%") | F.col("p_name").rlike("ring$")).select("p_partkey", "p_name")
 
 
 @op("filter_null", "SELECT event_id FROM events WHERE nullif(event_type, 'view') IS NOT DISTINCT FROM NULL")

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..functions import budget as bounds
 from ..plans import attributes, cover, index, metrics, noindex, sampling, workload
-from ..sources import mappings
+from ..sources import mappings, store
 from ..sources.mappings import EVENTS
 from . import sql
 from .fixtures import CHOSEN, FINE, GRANULARITIES, GRID, GUARDED, INDEX, LIMITED, MANY, PACKED, PLAIN, RATIO, REPS, SEED, SEGMENTS, TIMEQUAD, Setting
@@ -124,6 +124,13 @@ def _(s):
     return out
 
 
+@case("leaf_bound_capacity", "SELECT page, record, page // record AS delta FROM (VALUES (134217728, 7742), (4096, 100), (100, 100)) v(page, record)")
+def _(spark, sf_dir):
+    """The bound from the page's and the record's size, where no catalog is at hand."""
+    rows = [(p, r, index.leaf_bound(page_bytes=p, record_bytes=r)) for p, r in ((134217728, 7742), (4096, 100), (100, 100))]
+    return spark.createDataFrame(rows, "page int, record int, delta int")
+
+
 @on("leaf_bound_observed", f"{PTS}, {sql.quad()} SELECT max(n_traj) AS delta FROM catalog")
 def _(s):
     return index.leaf_bound(s.indexed.catalog)
@@ -191,6 +198,14 @@ def _(s):
     return cover.array_visits(cover.postings_array(s.indexed.members), s.cover)
 
 
+@on("visits_k_lookup", f"{sql.with_values()} SELECT qid, traj_id, k FROM kk WHERE traj_id IN (SELECT traj_id FROM cpairs JOIN dr USING (qid, leaf_no))")
+def _(s):
+    """k looked up in the stored postings for the trajectories that the drawn leaves hold."""
+    reads = sampling.placed(s.draws, s.indexed)
+    touched = store.read_leaves(s.spark, s.indexed.path, reads).select("traj_id").distinct()
+    return cover.visits(store.read_postings(s.spark, s.indexed.path, touched, sampling.most_touched(reads)).join(s.cover.select("qid", "leaf_no"), "leaf_no"))
+
+
 @on("inclusion_probability", f"{sql.with_values()} SELECT qid, traj_id, round(k / n::DOUBLE, 6) AS p FROM kk JOIN nn USING (qid)")
 def _(s):
     return sampling.inclusion_probability(cover.visits(cover.pairs(s.indexed, s.queries, s.cover)), s.n)
@@ -429,6 +444,14 @@ def _(spark, sf_dir):
     return _grid(spark).withColumn("half_width", bounds.error_bound_column(F.col("n"), F.col("delta"), F.lit(50), F.col("alpha")))
 
 
+@case("budget_scaling", GRIDDED + "SELECT n, delta, eps::DOUBLE AS eps, alpha::DOUBLE AS alpha, round(b2 / b, 6) AS by_n, round(b3 / b, 6) AS by_delta FROM (SELECT *, ln(2 / alpha::DOUBLE) * pow(delta * n, 2) / (2 * eps::DOUBLE * eps::DOUBLE) AS b, "
+    "ln(2 / alpha::DOUBLE) * pow(delta * 2 * n, 2) / (2 * eps::DOUBLE * eps::DOUBLE) AS b2, ln(2 / alpha::DOUBLE) * pow(3 * delta * n, 2) / (2 * eps::DOUBLE * eps::DOUBLE) AS b3 FROM g)")
+def _(spark, sf_dir):
+    """Budgets grow with the square of the leaves and of the leaf bound (before rounding up)."""
+    b = lambda n, d: bounds.exact_budget_column(F.col("n") * n, F.col("delta") * d, F.col("eps"), F.col("alpha"))
+    return _grid(spark).select("n", "delta", "eps", "alpha", (b(2, 1) / b(1, 1)).alias("by_n"), (b(1, 3) / b(1, 1)).alias("by_delta"))
+
+
 @case("budget_confidence", GRIDDED + f"SELECT {KEYS}, round(1 - least(1.0, 2 * exp(-2 * 50 * pow(eps::DOUBLE / (n * delta), 2))), 6) AS level FROM g")
 def _(spark, sf_dir):
     return _grid(spark).withColumn("level", 1 - bounds.tail_bound_column(F.col("n"), F.col("delta"), F.lit(50), F.col("eps")))
@@ -461,6 +484,18 @@ def _(s):
     return s.strata_draws
 
 
+@case(
+    "two_query_shares",
+    "WITH strata(sig, m) AS (VALUES ('1', 21), ('1,2', 7), ('2', 21)), q(qid, n, budget) AS (VALUES (1, 28, 28), (2, 28, 28)), "
+    "al AS (SELECT sig, m, qid, (budget * m + n - 1) // n AS share FROM strata JOIN q ON list_contains(string_split(sig, ','), qid::VARCHAR)) SELECT sig, max(share)::BIGINT AS drawn FROM al GROUP BY sig",
+)
+def _(spark, sf_dir):
+    """Two queries of equal budgets whose strata hold 3, 1 and 3 parts of their leaves: 21, 7 and 21 draws serve both."""
+    cover_rows = spark.createDataFrame([(1, k) for k in range(28)] + [(2, k) for k in range(21, 49)], "qid int, leaf_no long")
+    b = cover.sizes(cover_rows).withColumn("budget", F.lit(28).cast("long"))
+    return sampling.allocate(sampling.strata(sampling.signatures(cover_rows)), b).select("sig", "drawn").distinct()
+
+
 def _shared(s, **how):
     return sampling.estimate_shared(s.indexed, s.queries, s.cover, s.maps, s.budgets, SEED, REPS, **how)
 

@@ -13,7 +13,7 @@ SOURCES = {
         "FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey", ITEMS),
     "order_items": ("SELECT l_orderkey AS traj_id, l_extendedprice AS x, p_retailprice AS y, epoch_us(l_shipdate) AS t_us, l_quantity AS w, 0 AS tie FROM lineitem JOIN part ON l_partkey = p_partkey", ITEMS),
     "supplier_items": ("SELECT l_suppkey AS traj_id, l_extendedprice AS x, p_retailprice AS y, epoch_us(l_shipdate) AS t_us, l_quantity AS w, 0 AS tie FROM lineitem JOIN part ON l_partkey = p_partkey", ITEMS),
-    "conversation_turns": ("SELECT conv_id AS traj_id, least(length(coalesce(text, '')), 65535)::DOUBLE AS x, "
+    "conversation_turns": ("SELECT conv_id AS traj_id, length(coalesce(text, ''))::DOUBLE AS x, "
         "CASE role WHEN 'system' THEN 0.0 WHEN 'user' THEN 1.0 WHEN 'assistant' THEN 2.0 ELSE 3.0 END::DOUBLE AS y, turn * 1000000 AS t_us, 1.0::DOUBLE AS w, md5(text) AS tie FROM conversations", None),
 }
 EXTENT = "count(*) AS n_points, count(DISTINCT traj_id) AS n_traj, min(x) AS x_lo, max(x) AS x_hi, min(y) AS y_lo, max(y) AS y_hi, min(t_us) AS t_lo, max(t_us) AS t_hi"
