@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from trajagg.functions import budget
 from trajagg.plans import cover, metrics, sampling, workload
 from trajagg.plans.index import GridIndex, Indexed, PackedIndex, QuadTimeIndex
-from trajagg.queries.fixtures import INDEX, PLAIN, Setting
+from trajagg.queries.fixtures import FINE, GUARDED, INDEX, PLAIN, Setting
 from trajagg.sources.mappings import EVENTS, MAPPINGS, validate
 
 LEAVES = {0: [1, 2], 1: [2, 3], 2: [3, 4, 5], 3: [5]}
@@ -216,3 +216,18 @@ def test_workload_shapes():
 def test_routing(spark):
     n = spark.createDataFrame([(1, 3, 1), (2, 500, 500), (3, 500, 50)], "qid int, n long, budget long")
     assert {r["qid"]: r["plan"] for r in sampling.route(n, 10).collect()} == {1: "exact", 2: "exact", 3: "sample"}
+
+
+def test_answers_keep_their_guarantee(spark, sf):
+    """Sampled answers lie within their query's eps, exact ones are exact, whatever the seed and wherever the index is."""
+    s = Setting(spark, sf, GUARDED, mapping="order_items", index=FINE)
+    truth = {r["qid"]: r["n_traj"] for r in s.truth.collect()}
+    wanted = {q.qid: q.eps for q in GUARDED}
+    for seed, where in ((1, s.indexed), (2, s.indexed), (2, s.loose)):
+        got = {r["qid"]: r for r in sampling.answer(where, s.queries, s.cover, s.maps, seed).collect()}
+        assert set(got) == set(wanted) and {got[1]["plan"], got[2]["plan"]} == {"sample"} and got[3]["plan"] == "exact"
+        for q, r in got.items():
+            assert abs(r["n_traj"] - truth.get(q, 0)) <= (wanted[q] if r["plan"] == "sample" else 1e-9)
+        assert got[1]["budget"] < got[1]["n"]
+    one = {r["qid"]: r["n_traj"] for r in sampling.answer(s.loose, s.queries, s.cover, s.maps, 2).collect()}
+    assert one == pytest.approx({q: r["n_traj"] for q, r in got.items()})

@@ -92,4 +92,6 @@ def matching(seen: DataFrame, attr_maps: DataFrame, queries: DataFrame) -> DataF
     ranges = F.forall("ranges", lambda r: F.coalesce(F.try_element_at(F.col("attrs"), r["attr"]).between(r["lo"], r["hi"]), F.lit(False)))
     members = F.forall("members", lambda m: F.coalesce(F.array_contains(m["among"], F.try_element_at(F.col("tags"), m["attr"])), F.lit(False)))
     limits = F.broadcast(queries.select("qid", "ranges", "members"))
+    if "tags" not in attr_maps.columns:
+        attr_maps = attr_maps.withColumn("tags", F.lit(None).cast("map<string,string>"))
     return seen.join(attr_maps, "traj_id").join(limits, "qid").filter(ranges & members).drop("ranges", "members")
