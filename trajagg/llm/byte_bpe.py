@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_rows, discard, documents, shuffle_partitions, sliced, stored, tidy
+from .common import arrow_rows, discard, documents, short_plans, shuffle_partitions, sliced, stored, tidy, tidy_driver
 
 BLOCK_WORDS, BLOCK_BYTES, FOLD_BYTES, GROUP = 400_000, 64_000_000, 1024, 64
 DICTIONARY_WORDS, DICTIONARY_BYTES = 800_000, 32
@@ -65,16 +65,15 @@ def rank_rows(pairs: dict[tuple[int, int], int]) -> tuple[list[int], list[int |
     for a, b in pairs:
         rows[a].append(b)
     shift, wide = [0] * (max(rows, default=-1) + 1), max((b for _, b in pairs), default=0) + 1
-    size = 3 * len(pairs) + wide
     order = sorted(rows, key=lambda a: (-len(rows[a]), a))
-    free, at = np.ones(size, bool), 0
+    free, at, used = np.ones(2 * wide + 512, bool), 0, 1
     for a in order:
         if len(rows[a]) <= SHORT:
             break
         b, at = np.array(rows[a]), max(0, at - 1024)  # what lies further back is full for longer rows
         while True:
             if at + wide + 512 > len(free):
-                free = np.concatenate((free, np.ones(size, bool)))
+                free = np.concatenate((free, np.ones(wide + 512, bool)))
             s = np.arange(at, at + 512)
             for other in b:
                 s = s[free[s + other]]
@@ -85,30 +84,32 @@ def rank_rows(pairs: dict[tuple[int, int], int]) -> tuple[list[int], list[int |
             at += 512
         shift[a] = int(s[0])
         free[shift[a] + b] = False
-    taken = bytearray(~free)
-    tries = len(taken) - wide
+        used = max(used, shift[a] + int(b.max()) + 1)
+    # short rows: seeded shifts (they may be negative) in as much room as the pairs take, and a little more after many tries
+    taken, room = bytearray(~free[:used]), max(used, len(pairs) * 5 // 4)
+    taken.extend(bytes(room - used))
     for a in order:
         if len(rows[a]) <= SHORT:
-            s = a * 40503 % tries
-            while any(taken[s + b] for b in rows[a]):
-                s = (s + 30011) % tries if tries > 30011 else (s + 1) % tries
-            shift[a] = s
+            low, high = min(rows[a]), max(rows[a])
+            tries, s = 0, a * 40503
+            while True:
+                s, tries = s + 30011, tries + 1
+                if tries % 4096 == 0:
+                    taken.extend(bytes(len(taken) // 8 + high - low + 1))
+                if high - low < len(taken):
+                    first = s % (len(taken) - high + low) - low
+                    if not any(taken[first + b] for b in rows[a]):
+                        break
+            shift[a] = first
             for b in rows[a]:
-                taken[s + b] = 1
+                taken[first + b] = 1
     table: list[int | None] = [None] * len(taken)
     for (a, b), r in pairs.items():
         table[shift[a] + b] = (a << ID) + r
     return shift, table
 
 
-_made: dict[int, tuple] = {}
-
-
-def _rows(ranks: dict[bytes, int]):
-    """``rank_rows`` of a vocabulary, made once for each."""
-    if id(ranks) not in _made:
-        _made[id(ranks)] = (ranks, rank_rows(pair_ranks(ranks)))
-    return _made[id(ranks)][1]
+_made: dict[int, tuple] = {}  # of each vocabulary: itself and its literals, made once
 
 
 def literal(values: list, of: str):
@@ -117,9 +118,12 @@ def literal(values: list, of: str):
 
 def rank_literal(ranks: dict[bytes, int]):
     """The literal rank map, the bytes' ids beside it: ``shift``, ``table``, ``bytes``."""
-    shift, table = _rows(ranks)
-    own = [ranks.get(bytes([k])) for k in range(256)]
-    return F.struct(literal(shift, "int").alias("shift"), literal(table, "bigint").alias("table"), literal(own, "int").alias("bytes"))
+    if id(ranks) not in _made:
+        shift, table = rank_rows(pair_ranks(ranks))
+        own = [ranks.get(bytes([k])) for k in range(256)]
+        _made[id(ranks)] = (ranks, *(json.dumps(x, separators=(",", ":")) for x in (shift, table, own)))
+    arrays = zip(("shift", "table", "bytes"), ("int", "bigint", "int"), _made[id(ranks)][1:], strict=True)
+    return F.struct(*(F.from_json(F.lit(text), f"array<{of}>").alias(name) for name, of, text in arrays))
 
 
 def rank_of(maps, a, b):
@@ -375,17 +379,20 @@ def assembled(blocks: DataFrame, id_type: str, digest: bool) -> DataFrame:
 
 def encode(docs: DataFrame, ranks: dict[bytes, int], pattern: str, id_col: str = "doc_id", text_col: str = "text", digest: bool = False, shape=None, block_words: int = BLOCK_WORDS, block_bytes: int = BLOCK_BYTES, dictionary_words: int = DICTIONARY_WORDS) -> DataFrame:
     """``id_col, ids array<int>`` for each row, with ``digest`` also ``ids_sha256``, as a table in the shared folder; ``shape`` may make other columns of them first."""
+    spark = docs.sparkSession
     texts = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     coded = stored(split_texts(texts, ranks, pattern, block_words, block_bytes), "bpe-coded")
     maps = rank_literal(ranks)
-    frequent = frequent_words(coded, maps, dictionary_words)
-    with arrow_rows(docs.sparkSession, 1):  # a block is a wide row
+    with short_plans(spark):
+        frequent = frequent_words(coded, maps, dictionary_words)
+    with short_plans(spark), arrow_rows(spark, 1):  # a block is a wide row
         blocks = looked_up(coded, frequent)
         del frequent
         blocks = blocks.withColumn("open", bound(maps, lambda m: F.transform("open", lambda w: merged_ids(w, m))))
         made = assembled(blocks, texts.schema["id"].dataType.simpleString(), digest).withColumnRenamed("id", id_col)
         made = stored(shape(made) if shape else made, "bpe-ids")
     discard(coded)
+    tidy_driver(spark)
     return made
 
 

@@ -23,9 +23,11 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; one of our own only where the session names none (tests)."""
+    """The folder of ``spark.checkpoint.dir``; one of our own only on a local master that names none (tests)."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         folder = "file://" + tempfile.mkdtemp(prefix="trajagg-scratch-")
         spark.sparkContext.setCheckpointDir(folder)
         folder = spark.sparkContext.getCheckpointDir()
@@ -33,10 +35,12 @@ def shared_folder(spark: SparkSession) -> str:
 
 
 def stored(df: DataFrame, tag: str) -> DataFrame:
-    """Cut the lineage: write ``df`` to the shared folder and read it back with its own schema."""
+    """Cut the lineage: write ``df`` to the shared folder and read it back with its own schema.  What ``discard`` does not delete before goes with the session."""
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(at)
     out = spark.read.schema(df.schema).parquet(path)
     out._scratch = path
     return out
@@ -59,11 +63,18 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-def sliced(batches, rows: int = 128):
-    """Arrow batches cut into smaller ones, so that what a worker makes of a batch stays small; gives memory back at the end."""
+def sliced(batches, rows: int = 128, most: int = 4 << 20):
+    """Arrow batches cut into smaller ones, of ``rows`` rows and ``most`` bytes (or one row), so that what a worker makes of a batch stays small; gives memory
+    back at the end."""
     for b in batches:
-        for k in range(0, max(b.num_rows, 1), rows):
-            yield b.slice(k, rows)
+        k = 0
+        while k < max(b.num_rows, 1):
+            n, part = rows, b.slice(k, rows)
+            while n > 1 and part.nbytes > most:
+                n //= 2
+                part = b.slice(k, n)
+            yield part
+            k += n
     tidy()
 
 
@@ -74,6 +85,9 @@ def tidy() -> None:
 
     import pyarrow
 
+    from .hashing import forget
+
+    forget()
     gc.collect()
     pyarrow.default_memory_pool().release_unused()
     try:
@@ -85,20 +99,60 @@ def tidy() -> None:
 def without(docs: DataFrame, lost: DataFrame, id_col: str) -> DataFrame:
     """``docs`` less the rows whose id is in ``lost`` (one column): few ids are sent out, so that no text is shuffled; many are joined."""
     lost = stored(lost.toDF("__lost").distinct(), "lost")
-    small = lost.count() <= SMALL_IDS
-    return docs.join(F.broadcast(lost) if small else lost, docs[id_col] == F.col("__lost"), "left_anti")
+    return docs.join(F.broadcast(lost) if sendable(lost, "__lost") else lost, docs[id_col] == F.col("__lost"), "left_anti")
+
+
+SMALL_IDS, ID_BYTES = 250_000, 20  # of ids that are sent out: their number, and bytes as text each on average
+
 
+def sendable(df: DataFrame, key: str) -> bool:
+    """Whether the ids of ``df`` may be sent to every executor: few, and short in all."""
+    size = df.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length(F.col(key).cast("string"))), F.lit(0)).alias("bytes")).first()
+    return size["n"] <= SMALL_IDS and size["bytes"] <= SMALL_IDS * ID_BYTES
+ROW = "__row"
 
-SMALL_IDS = 1_000_000  # 16 MB
+
+def by_row(docs: DataFrame, id_col: str, work) -> DataFrame:
+    """``work(docs, id_col)``, which goes by ids, done by rows: where ids are null or repeat, rows are numbered in the order of their ids (null last)
+    and those numbers are the ids.  So a row never goes for another row's sake, and of repeated rows one can stay."""
+    odd = docs.groupBy(F.col(id_col).alias("id")).agg(F.count("*").alias("rows")).filter("rows > 1 or id is null")
+    if odd.isEmpty():
+        return work(docs, id_col)
+    order = [F.col(id_col).asc_nulls_last(), F.xxhash64(*docs.columns)]
+    numbered = docs.repartitionByRange(*order).sortWithinPartitions(*order).withColumn(ROW, F.monotonically_increasing_id())
+    return work(stored(numbered, "rows"), ROW).drop(ROW)
 
 
 @contextmanager
-def arrow_rows(spark: SparkSession, rows: int):
-    """What is computed inside gets Arrow batches of at most ``rows`` rows, so that wide rows do not fill a worker; the session's value returns after."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    before = spark.conf.get(key)
-    spark.conf.set(key, str(rows))
+def settings(spark: SparkSession, **values):
+    """What is computed inside runs with these session settings (dots as two underscores); the session's own values return after."""
+    values = {k.replace("__", "."): str(v) for k, v in values.items()}
+    before = {k: spark.conf.get(k, None) for k in values}
+    for k, v in values.items():
+        spark.conf.set(k, v)
     try:
         yield
     finally:
-        spark.conf.set(key, before)
+        for k, v in before.items():
+            if v is None:
+                spark.conf.unset(k)
+            else:
+                spark.conf.set(k, v)
+
+
+def arrow_rows(spark: SparkSession, rows: int):
+    """What is computed inside gets Arrow batches of at most ``rows`` rows, so that wide rows do not fill a worker."""
+    return settings(spark, spark__sql__execution__arrow__maxRecordsPerBatch=rows)
+
+
+def short_plans(spark: SparkSession):
+    """Plans are described in a few thousand characters: those with large literals would fill the driver with their descriptions, one for each job."""
+    return settings(spark, spark__sql__maxPlanStringLength=8192)
+
+
+def tidy_driver(spark: SparkSession) -> None:
+    """The driver's garbage goes, in Python and in the JVM, and with it the files of shuffles and broadcasts that nobody reads any more."""
+    tidy()
+    spark._jvm.System.gc()
+
+

@@ -39,6 +39,11 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _powers["up"], _powers["down"]
 
 
+def forget() -> None:
+    """The powers go: they are as long as the longest buffer met."""
+    _powers.update(up=np.ones(1, U), down=np.ones(1, U))
+
+
 def text_buffer(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes, offsets): the UTF-8 bytes of a string column, nulls as empty, and where each text begins and the last ends."""
     column = column.cast(pa.large_binary()) if not pa.types.is_large_binary(column.type) else column

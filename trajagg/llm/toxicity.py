@@ -76,21 +76,23 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     chosen = marks.join(docs.select(F.col(id_col).alias("id")), "id", "left_semi").orderBy(F.xxhash64("id"), "id").limit(sample_rows)
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(F.broadcast(chosen), "id")
 
-    def run(batches):
+    def featured(batches):
         for b in sliced(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([f.tobytes() for f in text_features(b.column(2))], pa.binary())], ["id", "y", "f"])
 
-    got = rows.select("id", "y", "text").mapInArrow(run, f"id {rows.schema['id'].dataType.simpleString()}, y int, f binary").toArrow().sort_by([("id", "ascending"), ("f", "ascending")])
-    y = np.array(got.column("y").to_pylist(), float)
-    if not len(y):
+    def trained(batches):
+        sample = sorted((i, f, y) for b in batches for i, y, f in zip(*(c.to_pylist() for c in b.columns), strict=True))
+        if sample:
+            at, w, bias = train([np.frombuffer(f, np.int32) for _, f, _ in sample], np.array([y for _, _, y in sample], float))
+            yield pa.RecordBatch.from_arrays([pa.array([at.tobytes()]), pa.array([w.tobytes()]), pa.array([bias])], ["places", "weights", "bias"])
+        tidy()
+
+    features = rows.select("id", "y", "text").mapInArrow(featured, f"id {rows.schema['id'].dataType.simpleString()}, y int, f binary")
+    # one task learns, from the bounded sample; the driver gets the weights alone
+    learnt = features.repartition(1).mapInArrow(trained, "places binary, weights binary, bias double").collect()
+    if not learnt:
         return np.zeros(0, np.int64), np.zeros(0), -2.0
-    packed = got.column("f").combine_chunks().cast(pa.large_binary())
-    ends = np.frombuffer(packed.buffers()[1], np.int64, len(packed) + 1, packed.offset * 8)
-    data = np.frombuffer(packed.buffers()[2], np.uint8) if ends[-1] else np.zeros(0, np.uint8)
-    model = train([data[i:j].view(np.int32) for i, j in zip(ends[:-1], ends[1:], strict=True)], y)
-    del got, packed, ends, data
-    tidy()
-    return model
+    return np.frombuffer(learnt[0]["places"], np.int64).copy(), np.frombuffer(learnt[0]["weights"], np.float64).copy(), learnt[0]["bias"]
 
 
 def dense_weights(model) -> np.ndarray:
