@@ -123,10 +123,10 @@ def test_rules_by_brute_force(spark):
     urls = [f"http{rnd.choice(['', 's'])}://{rnd.choice(hosts).upper() if k % 5 == 0 else rnd.choice(hosts)}{rnd.choice(paths)}{rnd.choice(['', '?q=1', '#t'])}" for k in range(500)]
     urls += [None, "", "no scheme", "://", "http://", "http://COM", "x://a?b/c", urls[0], urls[0]]
     d = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
-    got = {r["page_id"]: (r["host"], r["path"], r["rule"], r["verdict"]) for r in url_filter.judge_urls(d, spark.createDataFrame(rules, "host string, path string, verdict string"), len(rules)).collect()}
+    got = {r["page_id"]: (r["host"], r["path"], r["rule"], r["verdict"]) for r in url_filter.judge_urls(d, spark.createDataFrame(rules, "host string, path string, verdict string")).collect()}
     assert got == {k: judge(u, rules) for k, u in enumerate(urls)}
-    assert url_filter.judge_urls(d.limit(0), spark.createDataFrame(rules, "host string, path string, verdict string"), len(rules)).count() == 0
-    empty = url_filter.judge_urls(d, spark.createDataFrame([], "host string, path string, verdict string"), 0)
+    assert url_filter.judge_urls(d.limit(0), spark.createDataFrame(rules, "host string, path string, verdict string")).count() == 0
+    empty = url_filter.judge_urls(d, spark.createDataFrame([], "host string, path string, verdict string"))
     assert {r["verdict"] for r in empty.collect()} == {"allow"}
 
 
@@ -186,7 +186,8 @@ def test_conversations_same_as_sql_on_chains(spark, tmp_path):
     spark.createDataFrame(talk, "conv_id long, turn long, role string, text string").repartition(4).write.parquet(str(tmp_path / "conversations.parquet"))
     c = duckdb.connect()
     c.sql(f"create view conversations as select * from '{tmp_path}/conversations.parquet/*.parquet'")
-    same(queries.queries()["op3_chat_conversations"](spark, str(tmp_path)), c.sql(queries.oracle_sql()["op3_chat_conversations"]))
+    for name in ("op3_chat_conversations", "op3_chat_format", "op3_chat_quoted"):
+        same(queries.queries()[name](spark, str(tmp_path)), c.sql(queries.oracle_sql()[name]))
 
 
 # ---- 4 fingerprints ----
@@ -244,6 +245,13 @@ def test_near_groups_by_brute_force(spark, texts, k, percent, rounds):
     assert got == components_of(texts, k, percent)
 
 
+@pytest.mark.parametrize("rounds", [0, 1])
+def test_near_groups_cut_finer(spark, texts, rounds):
+    """Groups above a block of two members meet again in groups that share more bands."""
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near_dedup.near_groups(frame(spark, texts), 3, 85, rounds=rounds, block=2).collect()}
+    assert got == components_of(texts, 3, 85)
+
+
 def test_near_edges(odd, none):
     rows = near_dedup.near_groups(odd).collect()
     assert len(rows) == len(ODD) and {r["component_id"] for r in rows if r["doc_id"] in (3, 4)} == {3}
@@ -447,3 +455,240 @@ def test_cores_of_one_hash_are_told_apart():
     data = np.frombuffer(b"abcXabcYabdXabcX", np.uint8)
     digits = np.stack(repeats.same_cores(data, np.array([0, 4, 8, 12]), np.array([7, 7, 7, 9]), 3), axis=1).tolist()
     assert digits[0] == digits[1] != digits[2] and digits[3] not in digits[:3]
+
+
+# ---- brute force for what SQL cannot express ----
+
+
+def shares(sizes, weights, most=3):
+    """Targets by plain water-filling: whoever would pass its limit gets the limit, until nobody does."""
+    total, left, target = sum(sizes), dict(enumerate(weights)), {}
+    while left:
+        rest = total - sum(target.values())
+        over = [k for k in left if rest * left[k] / sum(left.values()) > most * sizes[k]]
+        if not over:
+            target.update({k: rest * w / sum(left.values()) for k, w in left.items()})
+            break
+        for k in over:
+            target[k] = most * sizes[k]
+            del left[k]
+    return [target[k] for k in range(len(sizes))]
+
+
+def test_targets_by_brute_force():
+    rnd = random.Random(8)
+    for _ in range(200):
+        sizes = [rnd.choice([0, 1, 10, 500, 10**6, rnd.randint(1, 10**4)]) for _ in range(rnd.randint(1, 9))]
+        weights = [(5.0, 2.0, 1.0)[k % 3] for k in range(len(sizes))]
+        assert mixing.targets(sizes, weights, 3) == pytest.approx(shares(sizes, weights))
+
+
+def test_training_by_brute_force():
+    """The vectorised learner against one that walks every coordinate by itself."""
+    rnd = np.random.default_rng(3)
+    rows = [np.unique(rnd.integers(0, 40, rnd.integers(0, 9))).astype(np.int32) for _ in range(60)]
+    labels = np.array([float(3 in r or 7 in r) for r in rows])
+    how = dict(epochs=3, alpha=0.7, beta=1.0, l1=0.4, l2=0.1)
+    places, weights, bias = toxicity.train(rows, labels, dimensions=64, seed=2, **how)
+    z, n = [0.0] * 65, [0.0] * 65  # the last is the intercept, free of penalties
+    turn = np.random.default_rng(2)
+
+    def weight(i):
+        if i == 64:
+            return -z[i] / ((how["beta"] + n[i] ** 0.5) / how["alpha"])
+        if abs(z[i]) <= how["l1"]:
+            return 0.0
+        return -(z[i] - (how["l1"] if z[i] > 0 else -how["l1"])) / ((how["beta"] + n[i] ** 0.5) / how["alpha"] + how["l2"])
+
+    for _ in range(how["epochs"]):
+        for k in turn.permutation(len(rows)):
+            x = [*rows[k].tolist(), 64]
+            w = {i: weight(i) for i in x}
+            g = 1 / (1 + np.exp(-sum(w.values()))) - labels[k]
+            for i in x:
+                sigma = ((n[i] + g * g) ** 0.5 - n[i] ** 0.5) / how["alpha"]
+                z[i] += g - sigma * w[i]
+                n[i] += g * g
+    want = {i: weight(i) for i in range(64) if weight(i)}
+    assert places.tolist() == sorted(want) and weights.tolist() == pytest.approx([want[i] for i in sorted(want)]) and bias == pytest.approx(weight(64))
+
+
+def plain_fingerprint(text, k=5, scale_bits=fingerprints.SCALE_BITS):
+    """Every distinct shingle's hash, one by one with Python integers, kept under the threshold."""
+    words = [w.translate(FOLD).encode() for w in WORD.findall(text)]
+    mask, base = (1 << 64) - 1, int(hashing.BASE)
+
+    def spread(x):
+        x ^= x >> 30
+        x = x * 0xBF58476D1CE4E5B9 & mask
+        x ^= x >> 27
+        x = x * 0x94D049BB133111EB & mask
+        return x ^ x >> 31
+
+    def word(w):
+        return spread(sum((c + 1) * pow(base, i, 1 << 64) for i, c in enumerate(w)) + len(w) & mask)
+
+    def shingle(ws):
+        acc = 0
+        for w in ws:
+            acc = acc * base + word(w) & mask
+        return spread(acc + len(ws) & mask)
+
+    sets = {shingle(words[i : i + k]) for i in range(len(words) - k + 1)} if len(words) >= k else {shingle(words)} if words else set()
+    kept = sorted({h >> (32 - scale_bits) for h in sets if h < 1 << (64 - scale_bits)})
+    return "".join(f"{h:08x}" for h in kept) or "-" + (f"{min(sets):016x}" if sets else "")
+
+
+def test_fingerprints_by_brute_force(spark, texts):
+    rows = texts[:40] + [(900, "a B c d e f g"), (901, "one"), (902, "  "), (903, None)]
+    got = {r["doc_id"]: r["fingerprint"] for r in fingerprints.fingerprints(frame(spark, rows)).collect()}
+    marks = {i: plain_fingerprint(t or "") for i, t in rows}
+    assert got == marks
+    x, y = ({h[k : k + 8] for k in range(0, len(h), 8)} for h in (marks[1], marks[2]))
+    assert fingerprints.likeness(marks[1], marks[2]) == pytest.approx(len(x & y) / len(x | y))
+
+
+@pytest.fixture(scope="module")
+def corpus(spark, tmp_path_factory):
+    """A folder with documents (copies, near copies, toxic ones, null and repeated ids, a clashing column) and labels."""
+    rnd = random.Random(12)
+    words = [f"w{k}" for k in range(900)]
+    docs, labels = [], []
+    for i in range(260):
+        t = [rnd.choice(words) for _ in range(rnd.randint(30, 90))]
+        toxic = i % 5 == 0
+        for _ in range(4 * toxic):
+            t[rnd.randrange(len(t))] = rnd.choice(["idiot", "moron", "scum"])
+        docs.append([i, " ".join(t), f"s{i % 4}" if i % 11 else None])
+        labels.append((i, int(toxic)))
+    for i in range(260, 330):
+        j = rnd.randrange(200)
+        t = docs[j][1].split()
+        if i % 2:
+            t[rnd.randrange(len(t))] = "edit"  # five shingles of at least 26 differ
+        docs.append([i, ("  " if i % 3 else " ").join(t), "s1"])
+    docs += [[330, None, "s0"], [331, "", "s0"], [None, "clean text without an id", "s2"], [None, docs[1][1], "s2"], [7, "another clean text of the same id", "s2"], [7, docs[7][1], "s3"], [332, "long " * 40_000 + "end", "s0"]]
+    path = str(tmp_path_factory.mktemp("corpus"))
+    rows = [(i, t, "en", s, len(t or ""), f"h{k}") for k, (i, t, s) in enumerate(docs)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long, h string").repartition(4).write.parquet(f"{path}/documents.parquet")
+    spark.createDataFrame(labels, "doc_id long, toxic int").write.parquet(f"{path}/labels.parquet")
+    return path
+
+
+def test_pipeline_by_brute_force(spark, corpus):
+    """Each stage's rows, named by the column ``h``, against plain Python on what the stage before kept; the last against the tokenizer library."""
+    import corpus_pipeline as p
+    import tiktoken
+
+    docs = spark.read.parquet(f"{corpus}/documents.parquet")
+    for name, stage in p.STAGES[:-1]:
+        seen = {r["h"]: r for r in docs.collect()}
+        made = stage(spark, docs, corpus)
+        assert made.columns == docs.columns
+        got = collections.Counter(r["h"] for r in made.collect())
+        order = sorted(seen, key=lambda h: (seen[h]["doc_id"] is None, seen[h]["doc_id"] or 0))
+        if name == "toxicity":
+            bad = {h for h in seen if any(w in (seen[h]["text"] or "").split() for w in ("idiot", "moron", "scum"))}
+            assert len(bad & set(got)) <= 0.05 * len(bad) and len(set(seen) - bad - set(got)) == 0 and max(got.values()) == 1
+        elif name == "exact_dedup":
+            groups = collections.defaultdict(list)
+            for h in order:
+                groups[re.sub(r"[\x20\x09-\x0D]+", " ", seen[h]["text"] or "")].append(h)
+            assert sum(got.values()) == len(groups) and all(sum(got[h] for h in hs) == 1 for hs in groups.values())
+            assert all(seen[h]["doc_id"] == seen[hs[0]]["doc_id"] for hs in groups.values() for h in hs if got[h])
+        elif name == "near_dedup":
+            root = components_of([(k, seen[h]["text"]) for k, h in enumerate(order)], 5, 80)
+            assert got == collections.Counter(h for k, h in enumerate(order) if root[k][1] == k)
+        else:
+            key = docs.withColumn("number", F.substring("h", 2, 9).cast("long"))
+            taken = {f"h{r['number']}": round(r["taken"] / r["size"]) for r in mixing.mix_sources(key, id_col="number").collect() if r["size"]}
+            odd_ids = len({seen[h]["doc_id"] for h in seen}) < len(seen) or any(seen[h]["doc_id"] is None for h in seen)
+            words = {h: len(WORD.findall(seen[h]["text"] or "")) for h in seen}
+            sizes, took = collections.Counter(), collections.Counter()
+            for h in seen:
+                sizes[seen[h]["source"]] += words[h]
+                took[seen[h]["source"]] += got[h] * words[h]
+            names = sorted(s for s in sizes if s is not None) + [None] * (None in sizes)
+            for s, want in zip(names, shares([sizes[s] for s in names], [(5.0, 2.0, 1.0)[k % 3] for k in range(len(names))])):
+                assert abs(took[s] - want) <= 0.1 * want + 2 * max(words[h] for h in seen if seen[h]["source"] == s), s
+            assert max(got.values()) <= 3 and (odd_ids or taken) and not any(got[h] for h in seen if not words[h])
+        path = f"{corpus}/{name}"
+        made.write.mode("overwrite").parquet(path)
+        docs = spark.read.parquet(path)
+    ranks, pattern = byte_bpe.vocabulary()
+    library = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
+    want = collections.Counter((r["doc_id"], tuple(library.encode_ordinary(r["text"] or ""))) for r in docs.collect())
+    assert collections.Counter((r["doc_id"], tuple(r["ids"])) for r in p.run(spark, corpus).collect()) == want
+
+
+def test_pipeline_of_nothing(spark, tmp_path):
+    import corpus_pipeline as p
+
+    d = spark.createDataFrame([], "doc_id long, text string, lang string, source string, n_chars long")
+    d.write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([], "doc_id long, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    assert p.run(spark, str(tmp_path)).count() == 0
+
+
+# ---- very long texts and clashing columns ----
+
+
+def test_very_long_texts(spark):
+    """A text of some megabytes beside short ones, through every operator of documents."""
+    rnd = random.Random(5)
+    words = [f"v{k}" for k in range(5000)]
+    long = " ".join(rnd.choice(words) for _ in range(450_000))
+    assert len(long) > 2_000_000
+    rows = [(0, long), (1, "short"), (2, long + " more"), (3, None), (4, long)]
+    d = spark.createDataFrame([(i, t, "s", 1) for i, t in rows], "doc_id long, text string, source string, f int").repartition(2)
+    assert {r["doc_id"]: r["size"] for r in mixing.mix_sources(d).collect()} == {i: len((t or "").split()) for i, t in rows}
+    got = {r["doc_id"]: r for r in fingerprints.with_next(d).collect()}
+    assert got[0]["fingerprint"] == got[4]["fingerprint"] and got[0]["n_chars"] == len(long) and got[0]["edited_sha256"] == hashlib.sha256((long[: len(long) - len(long) // 4] + "short").encode()).hexdigest()
+    assert {r["doc_id"]: r["component_id"] for r in near_dedup.near_groups(d).collect()} == {0: 0, 1: 1, 2: 0, 3: 3, 4: 0}
+    assert {r["doc_id"]: r["keep_id"] for r in exact_dedup.exact_groups(d).collect()} == {0: 0, 1: 1, 2: 2, 3: 3, 4: 0}
+    assert toxicity.toxicity(d, spark.createDataFrame([(1, 0)], "doc_id long, toxic int")).count() == 5
+    import tiktoken
+
+    ranks, pattern = byte_bpe.vocabulary()
+    library = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
+    for r in byte_bpe.token_digests(d).collect():
+        ids = library.encode_ordinary(rows[r["doc_id"]][1] or "")
+        assert r["n_tokens"] == len(ids) and r["ids_sha256"] == hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest()
+    left = {r["doc_id"]: (r["n_bytes"], r["n_removed"]) for r in repeats.remove_repeats(d, repeats.digest, "n_bytes long, n_removed long, n_spans long, kept_sha256 string").collect()}
+    assert left[0] == left[4] == (len(long), len(long)) and left[2] == (len(long) + 5, len(long)) and left[1] == (5, 0)
+    assert {r["verdict"] for r in url_filter.judge_urls(d.select(F.col("doc_id").alias("page_id"), F.concat(F.lit("http://x.com/"), "text").alias("url")), spark.createDataFrame([("com", "/", "block")], "host string, path string, verdict string")).collect()} == {"block", "allow"}
+
+
+def test_clashing_columns(spark, odd):
+    """Columns named like the operators' own change nothing."""
+    bare = odd.select("doc_id", "text")
+    names = ["h", "seg", "th", "at", "off", "len", "s", "r", "bytes", "c", "d", "id"]
+    more = odd.drop("id").select("*", *(F.lit(k).alias(n) for k, n in enumerate(names)))
+    cut_ = lambda d: sorted(map(tuple, repeats.remove_repeats(d, repeats.digest, "n_bytes long, n_removed long, n_spans long, kept_sha256 string").collect()), key=str)
+    assert cut_(bare) == cut_(more)
+    rules = spark.createDataFrame([("com", "/", "block", 1)], "host string, path string, verdict string, key int")
+    urls = spark.createDataFrame([(1, "http://a.com/x"), (2, None)], "page_id long, url string")
+    clash = urls.select("*", *(F.lit(k).alias(n) for k, n in enumerate(["host", "path", "rule", "verdict", "key", "low", "high", "id"])))
+    assert sorted(map(tuple, url_filter.judge_urls(urls, rules).select("page_id", "host", "path", "rule", "verdict").collect())) == sorted(map(tuple, url_filter.judge_urls(clash, rules).select("page_id", "host", "path", "rule", "verdict").collect()))
+
+
+def test_many_templates_are_joined(spark, odd):
+    """Templates as tables report what templates as literals do."""
+    rnd = random.Random(9)
+    words = [f"t{k}" for k in range(60)]
+    more = {f"made-{k}": " ".join(rnd.choice(words) for _ in range(rnd.randint(5, 60))) for k in range(30)} | licenses.TEMPLATES
+    names = sorted(more)
+    rows = [(k, " ".join([*(rnd.choice(words) for _ in range(20)), more[rnd.choice(names)], *(rnd.choice(words) for _ in range(20)), more[rnd.choice(names)]])) for k in range(150)]
+    rows += [(500, None), (501, "few"), (None, more[names[0]]), (None, more[names[0]]), (7, more[names[1]])]
+    for d in (frame(spark, rows), odd):
+        one, two = (sorted(map(tuple, licenses.scan(d, more, literals=n).collect()), key=str) for n in (100, 0))
+        assert one == two and len(one) == d.count()
+    assert sum(bool(r["licenses"]) for r in licenses.scan(frame(spark, rows), more, literals=0).collect()) >= 150
+
+
+def test_slices_are_bounded():
+    from trajagg.llm.common import sliced
+
+    b = pa.RecordBatch.from_arrays([pa.array(range(10)), pa.array(["x"] * 5 + ["y" * 3_000_000] * 5)], ["a", "b"])
+    parts = list(sliced([b, b.slice(0, 0)], 4))
+    assert [p.num_rows for p in parts] == [4, 2, 1, 1, 1, 1, 0] and pa.concat_arrays([p.column(0) for p in parts]).to_pylist() == list(range(10))

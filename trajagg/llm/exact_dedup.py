@@ -25,7 +25,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import SPACE, documents, shuffle_partitions, stored, without
+from .common import SPACE, by_row, documents, shuffle_partitions, stored, without
 
 BLOCK_BYTES = 4096
 
@@ -104,8 +104,8 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 
 def drop_exact_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` without the rows that lose to an equal text of smaller id; all columns stay."""
-    return without(docs, exact_groups(docs, id_col, text_col).filter(~F.col("kept")).select(id_col), id_col)
+    """``docs`` without the rows that lose to an equal text of smaller id; all columns stay.  Of rows that repeat, one stays."""
+    return by_row(docs, id_col, lambda rows, key: without(rows, exact_groups(rows, key, text_col).filter(~F.col("kept")).select(key), key))
 
 
 def op8_exact_dedup(spark, sf_dir):

@@ -28,9 +28,9 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import SMALL_IDS, WORD, documents, stored
+from .common import WORD, by_row, documents, sendable, stored
 
-BLOCK_WORDS, MIN_BLOCKS, SHARD_ROWS, MAX_SHARDS = 64, 64, 1024, 4096
+BLOCK_WORDS, MIN_BLOCKS, SHARD_ROWS, MAX_SHARDS, MAX_SOURCES = 64, 64, 1024, 4096, 1_000_000
 CYCLE = (5.0, 2.0, 1.0)
 
 
@@ -92,7 +92,9 @@ def mix_sources(docs: DataFrame, weights=None, seed: int = 7, max_repeats: int =
     spark = docs.sparkSession
     size = F.coalesce(F.regexp_count(F.col(text_col), F.lit(WORD)), F.lit(0)).cast("long")
     sized = stored(docs.select(F.col(id_col).alias("id"), F.col(source_col).cast("string").alias("source"), size.alias("size")), "mix-sizes")
-    found = sized.groupBy("source").agg(F.sum("size").alias("words"), F.count("*").alias("rows")).collect()
+    found = sized.groupBy("source").agg(F.sum("size").alias("words"), F.count("*").alias("rows")).limit(MAX_SOURCES + 1).collect()
+    if len(found) > MAX_SOURCES:
+        raise ValueError(f"weights are given for {MAX_SOURCES} sources at most; group them first")
     names = sorted((r["source"] for r in found if r["source"] is not None)) + [None] * any(r["source"] is None for r in found)
     by_name = {r["source"]: r for r in found}
     share = (weights or cycle_weights)(names)
@@ -133,12 +135,17 @@ def mix_sources(docs: DataFrame, weights=None, seed: int = 7, max_repeats: int =
 
 
 def apply_mix(docs: DataFrame, id_col: str = "doc_id", **how) -> DataFrame:
-    """``docs`` with each row as many times as the mix takes it, cut ends of a run rounded to whole rows; all columns stay."""
-    mix = mix_sources(docs, id_col=id_col, **how)
-    times = mix.filter("taken > 0").groupBy(F.col(id_col).alias("__id")).agg(F.max(F.round(F.col("taken") / F.col("size")).cast("int")).alias("__times")).filter("`__times` > 0")
-    times = stored(times, "mix-times")
-    kept = docs.join(F.broadcast(times) if times.count() <= SMALL_IDS else times, docs[id_col] == F.col("__id"))
-    return kept.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__times")))).select(*(docs[c] for c in docs.columns))
+    """``docs`` with each row as many times as the mix takes it, cut ends of a run rounded to whole rows; all columns stay.  Rows are told apart even where
+    they share an id or have none."""
+
+    def work(rows: DataFrame, key: str) -> DataFrame:
+        taken = mix_sources(rows, id_col=key, **how).filter("taken > 0")
+        times = taken.select(F.col(key).alias("__id"), F.round(F.col("taken") / F.col("size")).cast("int").alias("__times")).filter("`__times` > 0")
+        times = stored(times, "mix-times")
+        kept = rows.join(F.broadcast(times) if sendable(times, "__id") else times, rows[key] == F.col("__id"))
+        return kept.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__times")))).select(*(rows[c] for c in rows.columns))
+
+    return by_row(docs, id_col, work)
 
 
 def op1_mix_sources(spark, sf_dir):

@@ -1,17 +1,19 @@
 """MinHash near-deduplication with compressed registers.
 
 1. One pass over the texts makes each set of distinct k-word shingles into ``BUCKETS`` registers of 16 bits: the smallest hash of a bucket as
-   its leading-zero count (6 bits) and the ``MANTISSA`` bits after its leading one.  Set size and a 128-bit fingerprint of the set go with it.
-2. Rows with equal fingerprints are one class, held by its smallest id; copies are never paired.
+   its leading-zero count (6 bits) and the ``MANTISSA`` bits after its leading one.  Set size and the SHA-256 of the whole sorted set go with it.
+2. Rows with equal sets (by that digest of the full set) are one class, held by its smallest id; copies are never paired.
 3. Registers of classes are cut into ``BANDS`` bands of ``BAND`` registers (empty ones borrow from another bucket in a fixed pseudo-random order, so every
    register agrees with probability J).  At J = 0.85 a pair shares no band with probability 4e-7, at 0.8 with 5e-5.
 4. Classes that share a band are candidates.  Pairs inside a band group are not all written out: each round takes one pivot for a group and pairs it with
    the members of other components, so a round is linear in the rows.  Candidates pass a size bound and the collision-corrected Jaccard estimate
    of their registers (kept down to five standard errors under the limit), then the exact test on full shingle sets.
-5. Links are joined into components; groups that are one component are settled.  After ``ROUNDS`` rounds, what is left is finished exactly: in the
-   groups still split, members are compared with those of other components by their registers, in blocks of ``BLOCK`` members and only in the first
-   band that a pair shares; members with a likely partner are tested on full sets inside the block, which gives out one link for each two
-   components that it joins, not one for each pair.
+5. Links are joined into components; groups that are one component are settled.  What is left after ``ROUNDS`` rounds is finished by size.  In groups of up to
+   ``BLOCK`` members, members are compared with those of other components by their registers, and only in the first band that a pair shares; members
+   with a likely partner are tested on full sets, which gives out one link for each two components that it joins, not one for each pair.
+6. Larger groups (a band that very many unlike texts share) are cut finer: their members meet again in the groups that share one band more, any of their
+   other bands, and steps 4 and 5 follow.  A pair at J = 0.85 that shares one band shares no second with probability 8e-7, so each member is written out
+   once for each band and never for each pair.  After ``LEVELS`` levels (groups that share four bands, unlike and still larger) pairs of blocks are compared.
 
 So no link between different texts is lost once a band is shared, and no group is held by one task.  Tables between steps lie in the shared folder.
 
@@ -22,18 +24,19 @@ share an id are one node of the link graph; a row with a null id goes with an eq
 
 from __future__ import annotations
 
+import hashlib
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_rows, discard, documents, shuffle_partitions, sliced, stored, without
+from .common import arrow_rows, by_row, discard, documents, sendable, shuffle_partitions, sliced, stored, without
 from .components import components
 from .hashing import U, mix, text_shingles
 
-BUCKETS, MANTISSA, BAND, BANDS, ROUNDS, BLOCK = 128, 10, 5, 25, 2, 2048
+BUCKETS, MANTISSA, BAND, BANDS, ROUNDS, BLOCK, LEVELS = 128, 10, 5, 25, 2, 2048, 4
 ARROW_ROWS = 2_000
-SMALL = 1_000_000  # ids that may be broadcast: 16 MB
 
 
 def registers(hashes: np.ndarray) -> np.ndarray:
@@ -80,17 +83,16 @@ def estimate(a: np.ndarray, b: np.ndarray, na, nb) -> np.ndarray:
 
 
 def sketches(docs: DataFrame, shingle: int, id_col: str, text_col: str) -> DataFrame:
-    """``id, n, f1, f2, regs``: set size, set fingerprint and registers of each row."""
+    """``id, n, f, regs``: set size, digest of the whole set and registers of each row."""
 
     def run(batches):
         for b in sliced(batches):
             sets = text_shingles(b.column(1), shingle)
-            f1 = [int(mix(h).sum(dtype=U).astype(np.int64)) for h in sets]
-            f2 = [int(mix(h ^ U(0x5851F42D4C957F2D)).sum(dtype=U).astype(np.int64)) for h in sets]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(h) for h in sets], pa.int64()), pa.array(f1, pa.int64()), pa.array(f2, pa.int64()), pa.array([registers(h).tobytes() for h in sets], pa.binary())], ["id", "n", "f1", "f2", "regs"])
+            whole = [hashlib.sha256(h).digest() for h in sets]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(h) for h in sets], pa.int64()), pa.array(whole, pa.binary()), pa.array([registers(h).tobytes() for h in sets], pa.binary())], ["id", "n", "f", "regs"])
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(run, "id long, n long, f1 long, f2 long, regs binary")
+    return rows.mapInArrow(run, "id long, n long, f binary, regs binary")
 
 
 def shingle_sets(docs: DataFrame, wanted: DataFrame, shingle: int, id_col: str, text_col: str) -> DataFrame:
@@ -100,7 +102,7 @@ def shingle_sets(docs: DataFrame, wanted: DataFrame, shingle: int, id_col: str,
         for b in sliced(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([h.tobytes() for h in text_shingles(b.column(1), shingle)], pa.binary())], ["id", "grams"])
 
-    wanted = F.broadcast(wanted) if wanted.count() <= SMALL else wanted
+    wanted = F.broadcast(wanted) if sendable(wanted, "id") else wanted
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).join(wanted, "id", "left_semi")
     return rows.mapInArrow(run, "id long, grams binary")
 
@@ -162,9 +164,9 @@ def split_groups(members: DataFrame, labels: DataFrame | None, turn: int) -> Dat
     return rows.join(groups.select("key", F.col("pick.rep").alias("pivot"), F.col("pick.c").alias("pc")), "key")
 
 
-def in_blocks(rows: DataFrame) -> DataFrame:
-    """``key, i, j, at, rep, c``: groups dealt as pairs of blocks of about ``BLOCK`` members, each member to the pairs that hold its block."""
-    sizes = rows.groupBy("key").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("cut"))
+def in_blocks(rows: DataFrame, block: int) -> DataFrame:
+    """``key, i, j, at, rep, c``: groups dealt as pairs of blocks of about ``block`` members, each member to the pairs that hold its block."""
+    sizes = rows.groupBy("key").agg(F.ceil(F.count("*") / F.lit(block)).cast("int").alias("cut"))
     rows = rows.join(sizes, "key").withColumn("at", F.pmod(F.xxhash64("rep"), F.col("cut")).cast("int"))
     spread = rows.select("key", "rep", "c", "at", F.explode(F.sequence(F.lit(0), F.col("cut") - 1)).alias("other"))
     return spread.select("key", F.least("at", "other").alias("i"), F.greatest("at", "other").alias("j"), "at", "rep", "c")
@@ -202,12 +204,13 @@ class Members:
         self.c, self.percent = self.c.copy(), percent
         self.regs = np.frombuffer(b"".join(table.column("regs").to_pylist()), np.uint16).reshape(-1, BUCKETS)
         bands = band_keys(np.stack([filled(r) for r in self.regs]))
-        self.bands, self.band = bands, (bands == self.key[:, None]).argmax(axis=1)
+        own = bands == self.key[:, None]
+        self.bands, self.band = bands, np.where(own.any(axis=1), own.argmax(axis=1), -1)  # -1: a group of several bands
 
     def good(self, a, b):
         """Of pairs of rows: in different components, sizes fit, this is the first band that they share, the estimate passes."""
         ok = (self.c[a] != self.c[b]) & (np.minimum(self.n[a], self.n[b]) * 100 >= np.maximum(self.n[a], self.n[b]) * self.percent)
-        ok &= (self.bands[a] == self.bands[b]).argmax(axis=1) == self.band[a]
+        ok &= (self.band[a] < 0) | ((self.bands[a] == self.bands[b]).argmax(axis=1) == self.band[a])
         pick = np.flatnonzero(ok)
         ok[pick] = pass_mark(self.regs[a[pick]], self.regs[b[pick]], self.n[a[pick]], self.n[b[pick]], self.percent)
         return ok
@@ -219,10 +222,10 @@ class Members:
         return rest[self.good(np.full(len(rest), k), rest)] if len(rest) else rest
 
 
-def candidates_left(rows: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
+def candidates_left(rows: DataFrame, reps: DataFrame, percent: int, block: int) -> DataFrame:
     """``key, rep, c`` of the members with a likely partner in another component of their group."""
     parts = _parts(rows)
-    spread = in_blocks(rows).join(reps.select("rep", "n", "regs"), "rep").repartition(parts, "key", "i", "j").sortWithinPartitions("key", "i", "j", "rep")
+    spread = in_blocks(rows, block).join(reps.select("rep", "n", "regs"), "rep").repartition(parts, "key", "i", "j").sortWithinPartitions("key", "i", "j", "rep")
 
     def run(batches):
         for table, bounds in whole_runs(batches, ("key", "i", "j")):
@@ -242,11 +245,11 @@ def candidates_left(rows: DataFrame, reps: DataFrame, percent: int) -> DataFrame
     return spread.select(*names).mapInArrow(run, "key long, rep long, c long").distinct()
 
 
-def block_links(rows: DataFrame, reps: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def block_links(rows: DataFrame, reps: DataFrame, sets: DataFrame, percent: int, block: int) -> DataFrame:
     """Links that join all components of the groups which have a link at all: likely partners are tested on full sets inside
     the block, and a member is no longer tested against what it has been joined with, so at most one link a member comes out."""
     parts = _parts(rows)
-    spread = in_blocks(rows).join(reps.select("rep", "n", "regs"), "rep").join(sets.toDF("rep", "grams"), "rep")
+    spread = in_blocks(rows, block).join(reps.select("rep", "n", "regs"), "rep").join(sets.toDF("rep", "grams"), "rep")
     spread = spread.repartition(parts, "key", "i", "j").sortWithinPartitions("key", "i", "j", "rep")
 
     def run(batches):
@@ -276,19 +279,47 @@ def block_links(rows: DataFrame, reps: DataFrame, sets: DataFrame, percent: int)
     return spread.select(*names).mapInArrow(run, "a long, b long")
 
 
+def finer(large: DataFrame, reps: DataFrame) -> DataFrame:
+    """``key, rep, used``: groups that share one band more than those of ``large``, each of its members with all its other bands."""
+    own = keyed(reps.join(large.select("rep").distinct(), "rep", "left_semi")).withColumnRenamed("key", "band")
+    rows = large.select("rep", "used").join(own, "rep").filter(~F.array_contains("used", F.col("band")))
+    rows = rows.select("rep", F.array_sort(F.array_append("used", F.col("band"))).alias("used")).distinct()
+    rows = rows.withColumn("key", F.xxhash64("used"))
+    return rows.join(rows.groupBy("key").agg(F.count("*").alias("m")).filter("m > 1").select("key"), "key").select("key", "rep", "used")
+
+
+def _again(new: DataFrame, old: DataFrame) -> DataFrame:
+    """``new`` as a table, in place of the table ``old`` that it is made of."""
+    made = stored(new, "near-members")
+    discard(old)
+    return made
+
+
+def _joined(links: DataFrame, labels: DataFrame | None) -> DataFrame | None:
+    """The components after more links."""
+    links = stored(links, "near-links")
+    if links.isEmpty():
+        discard(links)
+        return labels
+    edges = links if labels is None else links.unionByName(labels.select(F.col("node").alias("a"), F.col("label").alias("b")))
+    new = components(edges)
+    discard(links, *([labels] if labels is not None else []))
+    return new
+
+
 def _parts(df: DataFrame) -> int:
     return shuffle_partitions(df.sparkSession)
 
 
-def near_groups(docs: DataFrame, shingle: int = 3, percent: int = 85, id_col: str = "doc_id", text_col: str = "text", rounds: int = ROUNDS) -> DataFrame:
+def near_groups(docs: DataFrame, shingle: int = 3, percent: int = 85, id_col: str = "doc_id", text_col: str = "text", rounds: int = ROUNDS, block: int = BLOCK) -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` for every row of ``docs``."""
     with arrow_rows(docs.sparkSession, ARROW_ROWS):  # all Python stages run inside, as stored tables
-        return _near_groups(docs, shingle, percent, id_col, text_col, rounds)
+        return _near_groups(docs, shingle, percent, id_col, text_col, rounds, block)
 
 
-def _near_groups(docs: DataFrame, shingle: int, percent: int, id_col: str, text_col: str, rounds: int) -> DataFrame:
+def _near_groups(docs: DataFrame, shingle: int, percent: int, id_col: str, text_col: str, rounds: int, block: int) -> DataFrame:
     rows = stored(sketches(docs, shingle, id_col, text_col), "near-sketches")
-    classes = rows.filter("n > 0 and id is not null").groupBy("n", "f1", "f2").agg(F.min("id").alias("rep"), F.count("*").alias("size"), F.first("regs").alias("regs"))
+    classes = rows.filter("n > 0 and id is not null").groupBy("n", "f").agg(F.min("id").alias("rep"), F.count("*").alias("size"), F.first("regs").alias("regs"))
     reps = stored(classes, "near-classes")
     bands = stored(keyed(reps), "near-bands")
     crowded = bands.groupBy("key").agg(F.count("*").alias("m")).filter("m > 1").select("key")
@@ -296,41 +327,46 @@ def _near_groups(docs: DataFrame, shingle: int, percent: int, id_col: str, text_
     discard(bands)
     involved = stored(members.select(F.col("rep").alias("id")).distinct(), "near-ids")
     sets = stored(shingle_sets(docs, involved, shingle, id_col, text_col), "near-sets")
-    labels = None
-    for turn in range(rounds + 1):
-        left = stored(split_groups(members, labels, turn), "near-left")
+    members = _again(members.withColumn("used", F.array("key")), members)
+    labels, turn = None, 0
+    for level in range(LEVELS):
+        for _ in range(rounds):
+            left = stored(split_groups(members, labels, turn), "near-left")
+            turn += 1
+            if left.isEmpty():
+                discard(left)
+                break
+            pairs = left.filter("c <> pc").select(F.least("rep", "pivot").alias("a"), F.greatest("rep", "pivot").alias("b")).distinct()
+            members = _again(left.select("key", "rep", "used"), members)
+            labels = _joined(confirmed(likely(pairs, reps, percent), sets, percent), labels)
+            discard(left)
+        left = stored(split_groups(members, labels, turn).select("key", "rep", "c", "used"), "near-left")
+        turn += 1
+        sizes = left.groupBy("key").agg(F.count("*").alias("m"))
         if left.isEmpty():
             discard(left)
             break
-        if turn < rounds:
-            pairs = left.filter("c <> pc").select(F.least("rep", "pivot").alias("a"), F.greatest("rep", "pivot").alias("b")).distinct()
-            pairs = likely(pairs, reps, percent)
-            links = stored(confirmed(pairs, sets, percent), "near-links")
-        else:
-            likely_left = stored(candidates_left(left.select("key", "rep", "c"), reps, percent), "near-likely")
-            links = stored(block_links(likely_left, reps, sets, percent), "near-links")
-            discard(likely_left)
-        members_left = stored(left.select("key", "rep"), "near-members")
-        discard(left, members)
-        members = members_left
-        if links.isEmpty():
-            discard(links)
-            continue
-        edges = links if labels is None else links.unionByName(labels.select(F.col("node").alias("a"), F.col("label").alias("b")))
-        new = components(edges)
-        discard(links, *([labels] if labels is not None else []))
-        labels = new
+        large = stored(sizes.filter(F.col("m") > (block if level + 1 < LEVELS else 1 << 62)).select("key"), "near-large")
+        done = large.isEmpty()
+        small = left if done else left.join(large, "key", "left_anti")
+        likely_left = stored(candidates_left(small.select("key", "rep", "c"), reps, percent, block), "near-likely")
+        labels = _joined(block_links(likely_left, reps, sets, percent, block), labels)
+        if not done:
+            members = _again(finer(left.join(large, "key", "left_semi"), reps), members)
+        discard(left, large, likely_left)
+        if done:
+            break
     discard(members, involved, sets)
-    copies = reps.filter("size > 1").select("n", "f1", "f2", "rep")
-    out = rows.drop("regs").join(copies, ["n", "f1", "f2"], "left").withColumn("rep", F.coalesce("rep", "id"))
+    copies = reps.filter("size > 1").select("n", "f", "rep")
+    out = rows.drop("regs").join(copies, ["n", "f"], "left").withColumn("rep", F.coalesce("rep", "id"))
     if labels is not None:
         out = out.join(labels.withColumnRenamed("node", "rep"), "rep", "left").withColumn("rep", F.coalesce("label", "rep"))
     return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.col("rep").alias("component_id"), F.col("id").eqNullSafe(F.col("rep")).alias("kept"))
 
 
 def drop_near_copies(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` with one document of each group; all columns stay."""
-    return without(docs, near_groups(docs, shingle, percent, id_col, text_col).filter(~F.col("kept")).select(id_col), id_col)
+    """``docs`` with one document of each group; all columns stay.  Rows are told apart even where they share an id."""
+    return by_row(docs, id_col, lambda rows, key: without(rows, near_groups(rows, shingle, percent, key, text_col).filter(~F.col("kept")).select(key), key))
 
 
 def op5_near_dedup(spark, sf_dir):
