@@ -137,11 +137,22 @@ def op3_chat_format(spark, sf_dir):
     return linked(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
 
 
+def quoting(talk: DataFrame) -> DataFrame:
+    """The conversations with each message quoting the text before it, for tables that hold no quote."""
+    before = F.lag("text").over(Window.partitionBy("conv_id").orderBy("turn", "role", "text"))
+    quote = F.concat(F.lit("> "), F.replace("before", F.lit("\n"), F.lit("\n> ")), F.lit("\n"), F.coalesce("text", F.lit("")))
+    return talk.withColumn("before", before).select("conv_id", "turn", "role", F.when(F.col("before").isNull(), F.col("text")).otherwise(quote).alias("text"))
+
+
+def op3_chat_quoted(spark, sf_dir):
+    return linked(quoting(spark.read.parquet(f"{sf_dir}/conversations.parquet")))
+
+
 def op3_chat_conversations(spark, sf_dir):
     return conversations(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
 
 
-ORACLE = r"""
+_PIECES = r"""
 WITH m AS (
   SELECT conv_id, turn, role, coalesce(text, '') AS text, string_split(coalesce(text, ''), chr(10)) AS lines FROM conversations),
 lv AS (
@@ -162,22 +173,15 @@ o AS (
   SELECT conv_id, piece, min(turn) AS first FROM (
     SELECT conv_id, turn, trim(regexp_replace(translate(unnest(list_concat([body], string_split(body, chr(10)))),
       'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+', ' ', 'g')) AS piece FROM b) WHERE piece <> '' GROUP BY conv_id, piece),
-l AS (
-  SELECT p.conv_id, p.turn, p.text, count(*) AS n_quotes, count(o.first) AS n_linked,
-    arg_max(o.first, (1000000 - level) * 1000000 + o.first) AS parent_turn
-  FROM p LEFT JOIN o ON p.conv_id = o.conv_id AND p.passage = o.piece AND o.first < p.turn WHERE passage <> '' GROUP BY p.conv_id, p.turn, p.text)
-SELECT b.conv_id, b.turn, b.role, b.body, b.quote_level, coalesce(n_quotes, 0) AS n_quotes, coalesce(n_linked, 0) AS n_linked, parent_turn,
-  coalesce(parent_turn, b.turn) AS root_turn, '<|start|>' || coalesce(b.role, '') || chr(10) || b.body || '<|end|>' || chr(10) AS formatted
-FROM b LEFT JOIN l ON b.conv_id = l.conv_id AND b.turn = l.turn AND b.text = l.text
 """
 
 
-def _conversations_oracle() -> str:
-    """Own SQL for the conversations: the lines and pieces as above, then runs of lines, roots by recursion, and null ids as one conversation."""
+def _oracle(of_messages: str, result: str) -> str:
+    """Own SQL: the lines and pieces as above, then runs of lines, roots by recursion, and null ids as one conversation."""
     normed = lambda x: f"trim(regexp_replace(translate({x}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\\x20\\x09-\\x0D]+', ' ', 'g'))"
     cut = lambda x: f"list_filter(list_transform({x}, lambda y: {normed('y')}), lambda y: y <> '')"
     fenced = lambda x: f"chr(10) || array_to_string({x}, chr(10)) || chr(10)"
-    return ORACLE[: ORACLE.index("\nl AS (")].replace("WITH m AS", "WITH RECURSIVE m AS", 1) + f"""
+    return "WITH RECURSIVE " + _PIECES.replace("FROM conversations)", f"FROM ({of_messages}))", 1).removeprefix("\nWITH ") + f"""
 p2 AS (
   SELECT row_number() OVER () AS id, *, {normed("array_to_string(quoted, ' ')")} AS passage2, {cut("quoted")} AS ls FROM (
     SELECT conv_id, turn, text, level, list(regexp_replace(line, '^[ \\t]*(>[ \\t]*)+', '') ORDER BY pos) AS quoted FROM r GROUP BY conv_id, turn, text, level, run)),
@@ -191,21 +195,29 @@ g AS (
 h AS (
   SELECT w.conv_id, w.turn, w.text, level, coalesce(whole, began) AS first FROM w LEFT JOIN g USING (id)),
 l AS (
-  SELECT conv_id, turn, text, arg_max(first, (1000000 - level) * 1000000 + first) AS parent_turn FROM h WHERE first IS NOT NULL GROUP BY conv_id, turn, text),
+  SELECT conv_id, turn, text, count(*) AS n_quotes, count(first) AS n_linked, arg_max(first, (1000000 - level) * 1000000 + first) FILTER (first IS NOT NULL) AS parent_turn
+  FROM h GROUP BY conv_id, turn, text),
 up AS (
-  SELECT conv_id, turn, max(parent_turn) AS parent FROM l GROUP BY conv_id, turn),
+  SELECT conv_id, turn, max(parent_turn) AS parent FROM l WHERE parent_turn IS NOT NULL GROUP BY conv_id, turn),
 above AS (
   SELECT conv_id, turn, parent AS root FROM up
   UNION ALL SELECT above.conv_id, above.turn, up.parent FROM above JOIN up ON above.conv_id IS NOT DISTINCT FROM up.conv_id AND above.root = up.turn),
 roots AS (
   SELECT conv_id, turn, min(root) AS root FROM above GROUP BY conv_id, turn),
 f AS (
-  SELECT b.conv_id, b.turn, b.role, coalesce(root, b.turn) AS root_turn, '<|start|>' || coalesce(b.role, '') || chr(10) || b.body || '<|end|>' || chr(10) AS formatted
-  FROM b LEFT JOIN roots ON b.conv_id IS NOT DISTINCT FROM roots.conv_id AND b.turn IS NOT DISTINCT FROM roots.turn),
+  SELECT b.*, coalesce(n_quotes, 0) AS n_quotes, coalesce(n_linked, 0) AS n_linked, parent_turn, coalesce(root, b.turn) AS root_turn,
+    '<|start|>' || coalesce(b.role, '') || chr(10) || b.body || '<|end|>' || chr(10) AS formatted
+  FROM b LEFT JOIN roots ON b.conv_id IS NOT DISTINCT FROM roots.conv_id AND b.turn IS NOT DISTINCT FROM roots.turn
+    LEFT JOIN l ON b.conv_id IS NOT DISTINCT FROM l.conv_id AND b.turn IS NOT DISTINCT FROM l.turn AND b.text = l.text),
 n AS (
   SELECT *, row_number() OVER (PARTITION BY conv_id ORDER BY root_turn NULLS FIRST, turn NULLS FIRST, role NULLS FIRST, formatted) - 1 AS position FROM f)
-SELECT conv_id, position // {PART} AS part, count(*) AS n_messages, string_agg(formatted, '' ORDER BY position) AS rendered FROM n GROUP BY conv_id, part
+{result}
 """
 
 
-CONVERSATIONS_ORACLE = _conversations_oracle()
+_MESSAGES = "SELECT conv_id, turn, role, body, quote_level, n_quotes, n_linked, parent_turn, root_turn, formatted FROM f"
+_RENDERED = f"SELECT conv_id, position // {PART} AS part, count(*) AS n_messages, string_agg(formatted, '' ORDER BY position) AS rendered FROM n GROUP BY conv_id, part"
+_QUOTED = """SELECT conv_id, turn, role, CASE WHEN before IS NULL THEN text ELSE '> ' || replace(before, chr(10), chr(10) || '> ') || chr(10) || coalesce(text, '') END AS text
+  FROM (SELECT *, lag(text) OVER (PARTITION BY conv_id ORDER BY turn NULLS FIRST, role NULLS FIRST, text NULLS FIRST) AS before FROM conversations)"""
+ORACLE, CONVERSATIONS_ORACLE = _oracle("SELECT * FROM conversations", _MESSAGES), _oracle("SELECT * FROM conversations", _RENDERED)
+QUOTED_ORACLE = _oracle(_QUOTED, _MESSAGES)

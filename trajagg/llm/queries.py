@@ -39,6 +39,7 @@ def queries():
         "op2_url_filter": url_filter.op2_url_filter,
         "op3_chat_conversations": chat.op3_chat_conversations,
         "op3_chat_format": chat.op3_chat_format,
+        "op3_chat_quoted": chat.op3_chat_quoted,
         "op4_fingerprints": fingerprints.op4_fingerprints,
         "op5_near_dedup": near_dedup.op5_near_dedup,
         "op6_toxicity": toxicity.op6_toxicity,
@@ -55,6 +56,7 @@ def oracle_sql():
         "op2_url_filter": url_filter.ORACLE,
         "op3_chat_conversations": chat.CONVERSATIONS_ORACLE,
         "op3_chat_format": chat.ORACLE,
+        "op3_chat_quoted": chat.QUOTED_ORACLE,
         "op8_exact_dedup": exact_dedup.ORACLE,
         "op9_license_scan": licenses.ORACLE,
     }
