@@ -7,9 +7,9 @@ that stack changes at interval ends only: each rule host yields two boundary row
 The sweep takes the last boundary at or before each url; among the rules of its stack whose path opens the url's path,
 the longest one (host and path together, then the longer host, then text order) decides.
 
-The sweep is dealt over many independent slices by a hash of the url's row, with the boundaries copied into each slice, so
-that a host with a third of all urls is no heavier than any other.  Boundary copies = rules x slices, and
-the slices shrink in number when there are many rules (``MAX_BOUNDARY_ROWS``).  All of it is DataFrame code on the JVM.
+Urls and boundaries are sorted together by ranges of the key; equal keys are dealt on by a hash of the url's row, so that a host with a third of all
+urls is many runs.  Each run is swept by itself and starts with the last stack of the runs before it (a window over a row for each run), so boundaries stand
+once, however many there are.  All of it is DataFrame code on the JVM.
 
 Edge cases: a null url or one without ``://`` has an empty host and path, fits no rule and gets the default verdict, as does an
 empty host; rules with an empty host fit no url; repeated rules with different verdicts: block wins; an empty rule list gives
@@ -21,9 +21,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import lower_ascii, shuffle_partitions
+from .common import lower_ascii, shuffle_partitions, stored
 
-MAX_BOUNDARY_ROWS = 20_000_000
 DEFAULT = "allow"
 RULES = [("com", "/", "allow"), ("example.com", "/en/", "block"), ("www.example.com", "/en/", "allow"), ("net", "/es/", "block"), ("net", "/fr/", "block")]
 
@@ -55,32 +54,37 @@ def boundaries(rules: DataFrame) -> DataFrame:
     return stacks.select(key.alias("key"), F.col("opened").alias("stack")).unionByName(stacks.select(end.alias("key"), F.col("closed").alias("stack")))
 
 
-def judge_urls(urls: DataFrame, rules: DataFrame, n_rules: int, id_col: str = "page_id", url_col: str = "url", default: str = DEFAULT) -> DataFrame:
+def judge_urls(urls: DataFrame, rules: DataFrame, id_col: str = "page_id", url_col: str = "url", default: str = DEFAULT) -> DataFrame:
     """``id, host, path, rule, verdict`` for each row.  ``rules``: host, path (with its first slash), verdict."""
-    slices = max(1, min(8 * shuffle_partitions(urls.sparkSession), MAX_BOUNDARY_ROWS // max(1, 2 * n_rules)))
     host, path = parts(F.col(url_col))
-    rows = urls.select(F.col(id_col).alias("id"), host.alias("host"), path.alias("path"), F.pmod(F.xxhash64(id_col, url_col), F.lit(slices)).alias("slice"))
+    rows = urls.select(F.col(id_col).alias("id"), host.alias("host"), path.alias("path"), F.xxhash64(id_col, url_col).alias("deal"))
     marks = boundaries(rules)
     stack_type = marks.schema["stack"].dataType
-    rows = rows.select("slice", reversed_key(F.col("host")).alias("key"), F.lit(1).alias("is_url"), "id", "host", "path", F.lit(None).cast(stack_type).alias("stack"))
-    marks = marks.select(F.explode(F.sequence(F.lit(0).cast("long"), F.lit(slices - 1).cast("long"))).alias("slice"), "key", F.lit(0).alias("is_url"), *(F.lit(None).cast(rows.schema[c].dataType).alias(c) for c in ("id", "host", "path")), "stack")
-    sweep = Window.partitionBy("slice").orderBy("key", "is_url").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    swept = rows.unionByName(marks).withColumn("open", F.last("stack", ignorenulls=True).over(sweep)).filter("is_url = 1")
-    fits = F.filter("open", lambda r: F.startswith(F.col("path"), r["path"]))
+    rows = rows.select(reversed_key(F.col("host")).alias("key"), F.lit(1).alias("is_url"), "deal", "id", "host", "path", F.lit(None).cast(stack_type).alias("stack"))
+    marks = marks.select("key", F.lit(0).alias("is_url"), *(F.lit(None).cast(rows.schema[c].dataType).alias(c) for c in ("deal", "id", "host", "path")), "stack")
+    # runs of the sorted whole: equal keys are dealt on by a hash, so a host of very many urls is many runs
+    runs = rows.unionByName(marks).repartitionByRange(4 * shuffle_partitions(urls.sparkSession), "key", "is_url", "deal").withColumn("run", F.spark_partition_id())
+    runs = stored(runs, "url-runs")
+    held = runs.groupBy("run").agg(F.max(F.when(F.col("is_url") == 0, F.struct("key", "stack"))).alias("last"))  # a row for each run
+    before = F.last("last", ignorenulls=True).over(Window.orderBy("run").rowsBetween(Window.unboundedPreceding, -1))
+    held = held.select(F.col("run").alias("of"), before["stack"].alias("entering"))
+    sweep = Window.partitionBy("run").orderBy("key", "is_url").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    swept = runs.withColumn("open", F.last("stack", ignorenulls=True).over(sweep)).filter("is_url = 1").join(held, F.col("run") == F.col("of"))
+    fits = F.filter(F.coalesce("open", "entering"), lambda r: F.startswith(F.col("path"), r["path"]))
     best = F.array_max(F.transform(fits, lambda r: F.struct(r["len"].alias("len"), r["hlen"].alias("hlen"), r["rule"].alias("rule"), r["verdict"].alias("verdict"))))
     return swept.withColumn("best", best).select(
         F.col("id").alias(id_col), "host", "path", F.col("best.rule").alias("rule"), F.coalesce("best.verdict", F.lit(default)).alias("verdict")
     )
 
 
-def filter_urls(urls: DataFrame, rules: DataFrame, n_rules: int, **how) -> DataFrame:
+def filter_urls(urls: DataFrame, rules: DataFrame, **how) -> DataFrame:
     """The judged rows that are allowed."""
-    return judge_urls(urls, rules, n_rules, **how).filter("verdict = 'allow'")
+    return judge_urls(urls, rules, **how).filter("verdict = 'allow'")
 
 
 def op2_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url")
-    return judge_urls(pages, spark.createDataFrame(RULES, "host string, path string, verdict string"), len(RULES))
+    return judge_urls(pages, spark.createDataFrame(RULES, "host string, path string, verdict string"))
 
 
 ORACLE = r"""
