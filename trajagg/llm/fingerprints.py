@@ -106,19 +106,23 @@ def with_next(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
     """``doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next`` for each row."""
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     parts = 4 * shuffle_partitions(docs.sparkSession)
-    bounds = rows.select(F.percentile_approx("id", F.array(*(F.lit(k / parts) for k in range(1, parts))), F.lit(100_000))).first()[0] or []
-    bounds = sorted(set(bounds))
-    part = F.when(F.col("id").isNull(), F.lit(len(bounds))).otherwise(range_of(F.col("id"), bounds))
-    rows = rows.withColumn("part", part.cast("int"))
-    heads = rows.groupBy("part").agg(F.min("id").alias("head"), F.count("*").alias("n")).orderBy("part").collect()  # a row for each range
+    cuts = rows.select(F.percentile_approx("id", F.array(*(F.lit(k / parts) for k in range(1, parts))), F.lit(100_000))).first()[0] or []
+    hot = {a for a, b in zip(cuts, cuts[1:]) if a == b}  # an id that fills a range gets one of its own, cut by text hash; so do null ids
+    bounds = sorted(set(cuts) | {v + 1 for v in hot})
+    part = F.when(F.col("id").isNull(), F.lit(len(bounds) + 1)).otherwise(range_of(F.col("id"), bounds))
+    fine = F.col("id").isNull() | F.col("id").isin(sorted(hot))
+    rows = rows.withColumn("th", F.xxhash64("text")).withColumn("part", (part * 64 + F.when(fine, F.shiftrightunsigned("th", 58)).otherwise(0)).cast("int"))
+    first_row = F.min(F.struct(F.col("id").alias("head"), F.shiftrightunsigned("th", 1).alias("u"), F.col("th").alias("head_th"))).alias("h")
+    heads = rows.groupBy("part").agg(first_row).select("part", "h.*").orderBy("part").collect()  # a row for each range
     if not heads:
         turn = {}
     else:
         turn = {heads[k]["part"]: heads[(k + 1) % len(heads)] for k in range(len(heads))}
-    leads = docs.sparkSession.createDataFrame([(p, h["part"], h["head"]) for p, h in turn.items()], "to int, of int, head long")
-    first = rows.join(F.broadcast(leads), (F.col("part") == F.col("of")) & F.col("id").eqNullSafe(F.col("head")))
-    first = first.groupBy("to", "head").agg(F.min("text").alias("text")).select(F.col("head").alias("id"), "text", F.col("to").alias("part"), F.lit(1).alias("lead"))
-    dealt = rows.withColumn("lead", F.lit(0)).unionByName(first).repartition(parts, "part").sortWithinPartitions("part", "lead", F.col("id").asc_nulls_last(), "text")
+    leads = docs.sparkSession.createDataFrame([(p, h["part"], h["head"], h["head_th"]) for p, h in turn.items()], "to int, of int, head long, head_th long")
+    first = rows.join(F.broadcast(leads), (F.col("part") == F.col("of")) & F.col("id").eqNullSafe(F.col("head")) & (F.col("th") == F.col("head_th")))
+    first = first.groupBy("to", "head", "head_th").agg(F.min("text").alias("text")).select(F.col("head").alias("id"), "text", F.col("head_th").alias("th"), F.col("to").alias("part"), F.lit(1).alias("lead"))
+    order = ["part", "lead", F.col("id").asc_nulls_last(), F.shiftrightunsigned("th", 1), "th", "text"]
+    dealt = rows.withColumn("lead", F.lit(0)).unionByName(first).repartition(parts, "part").sortWithinPartitions(*order).select("id", "text", "part", "lead")
 
     def walk(batches):
         names = ["id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"]
