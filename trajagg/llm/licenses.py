@@ -6,7 +6,8 @@ begun ``STRIDE`` after the one before; a window's minima under ``SEEDS`` are its
 of whose distinct shingles k may be missing is also looked up by its k + 1 least hashes: a text without all of these misses too many, so every text that
 holds enough becomes a candidate.  Candidates are confirmed if the text holds ``percent`` of the template's distinct shingles.
 
-All steps are expressions on one row: no join, no shuffle, no Python.  The templates are a literal, so the plan grows with their number, not with the data.
+Up to ``LITERALS`` templates are literals and all steps are expressions on one row: no join, no shuffle.  More templates are tables, joined by their keys with the
+rows that share one; both ways report the same.  No Python in either.
 
 Edge cases: null texts and texts below five words match nothing; repeated rows are rows of their own; ties in containment are all reported; an empty table gives
 an empty result; other columns are ignored.
@@ -19,7 +20,7 @@ from pyspark.sql import functions as F
 
 from .common import documents, lower_ascii
 
-WINDOW, STRIDE, PERCENT = 16, 8, 80
+WINDOW, STRIDE, PERCENT, LITERALS = 16, 8, 80, 100
 SEEDS = (0x2545F4914F6CDD1D, 0x1B873593CC9E2D51, 0x5BD1E9955BD1E995, 0x3C6EF372FE94F82B, 0x27D4EB2F165667C5, 0x4CF5AD432745937F)
 
 #: Public license notices.
@@ -82,13 +83,23 @@ def template_index(spark, templates: dict[str, str], percent: int = PERCENT):
     return out
 
 
-def scan(docs: DataFrame, templates: dict[str, str] | None = None, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def scan(docs: DataFrame, templates: dict[str, str] | None = None, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text", literals: int = LITERALS) -> DataFrame:
     """``doc_id, n_words, licenses, containment`` for each row: the names of the templates it holds, in order, and the largest share held (0 if none)."""
     index = template_index(docs.sparkSession, templates or TEMPLATES, percent)
+    rows = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("th"), words_of(F.col(text_col)).alias("w"))
+    rows = rows.select("id", "th", F.size("w").cast("long").alias("n_words"), shingles_of(F.col("w")).alias("s"))
+    found = found_by_literals(rows, index, percent) if len(index) <= literals else found_by_join(rows, index, percent)
+    return found.select(
+        F.col("id").alias(id_col), "n_words", F.array_join(F.transform("found", lambda x: x["name"]), ",").alias("licenses"),
+        F.coalesce(F.array_max(F.transform("found", lambda x: x["share"])), F.lit(0.0)).alias("containment"),
+    )
+
+
+def found_by_literals(rows: DataFrame, index, percent: int) -> DataFrame:
+    """``id, n_words, found``: one expression for each template, no join."""
     longs = lambda values: F.from_json(F.lit("[" + ",".join(map(str, values)) + "]"), "array<bigint>")
     covers = longs(sorted({h for _, _, c, _ in index for h in c}))
     minima = longs(sorted({k for _, _, _, m in index for k in m}))
-    rows = docs.select(F.col(id_col).alias("id"), words_of(F.col(text_col)).alias("w")).select("id", F.size("w").cast("long").alias("n_words"), shingles_of(F.col("w")).alias("s"))
     rows = rows.withColumn("near", F.array_intersect("s", covers)).withColumn("keys", F.array_intersect(minima_of(F.col("s")), minima))
     found = []
     for name, s, c, m in index:
@@ -96,11 +107,24 @@ def scan(docs: DataFrame, templates: dict[str, str] | None = None, percent: int
         held = F.size(F.array_intersect(longs(s), "s"))
         share = F.when(F.when(F.size("near") + F.size("keys") > 0, candidate) & (held * 100 >= percent * len(s)), held / F.lit(float(len(s))))
         found.append(F.when(share.isNotNull(), F.struct(F.lit(name).alias("name"), share.alias("share"))))
-    rows = rows.select("id", "n_words", F.filter(F.array(*found), lambda x: x.isNotNull()).alias("found"))
-    return rows.select(
-        F.col("id").alias(id_col), "n_words", F.array_join(F.transform("found", lambda x: x["name"]), ",").alias("licenses"),
-        F.coalesce(F.array_max(F.transform("found", lambda x: x["share"])), F.lit(0.0)).alias("containment"),
-    )
+    return rows.select("id", "n_words", F.filter(F.array(*found), lambda x: x.isNotNull()).alias("found"))
+
+
+def found_by_join(rows: DataFrame, index, percent: int) -> DataFrame:
+    """The same for very many templates: their keys and shingles are tables; only rows that share a key with a template are joined with it."""
+    spark = rows.sparkSession
+    keys = spark.createDataFrame([(k, name) for name, _, c, m in index for k in {*c, *m}], "key long, name string")
+    held = spark.createDataFrame([(name, list(s)) for name, s, _, _ in index], "name string, whole array<bigint>")
+    own = rows.select("id", "th", "s", F.explode(F.array_union("s", F.filter(minima_of(F.col("s")), lambda h: h.isNotNull()))).alias("key"))
+    pairs = own.drop("s").join(keys, "key").select("id", "th", "name").distinct()
+    texts = rows.select(F.col("id").alias("of"), F.col("th").alias("hash"), "s").join(pairs.select(F.col("id").alias("i"), F.col("th").alias("t")).distinct(), F.col("of").eqNullSafe(F.col("i")) & (F.col("hash") == F.col("t")), "left_semi")
+    texts = texts.dropDuplicates(["of", "hash"])  # rows that repeat hold the same
+    pairs = pairs.join(held, "name").join(texts, F.col("id").eqNullSafe(F.col("of")) & (F.col("th") == F.col("hash")))
+    pairs = pairs.withColumn("held", F.size(F.array_intersect("whole", "s"))).filter(F.col("held") * 100 >= percent * F.size("whole"))
+    one = F.struct("name", (F.col("held") / F.size("whole").cast("double")).alias("share"))
+    found = pairs.groupBy(F.col("id").alias("of"), F.col("th").alias("hash")).agg(F.sort_array(F.collect_list(one)).alias("found"))  # at most one for each template
+    none = F.array().cast(found.schema["found"].dataType)
+    return rows.drop("s").join(found, F.col("id").eqNullSafe(F.col("of")) & (F.col("th") == F.col("hash")), "left").select("id", "n_words", F.coalesce("found", none).alias("found"))
 
 
 def op9_license_scan(spark, sf_dir):
