@@ -6,7 +6,7 @@ from trajagg.plans.experiments import Experiment
 
 
 def test_single_and_shared(spark, sf):
-    e = Experiment(spark, sf, "user_events", 1, copies=2).stored()
+    e = Experiment(spark, sf, "user_events", 1, doublings=1).stored()
     errors = e.single_accuracy(2, 20)
     by = {r["ratio"]: r["m"] for r in metrics.nmse(errors, ["ratio"]).groupBy("ratio").agg(F.avg("nmse").alias("m")).collect()}
     assert by[256] <= by[64] + 1e-9 and by[64] <= by[1] + 1e-9 and len(by) == 9

@@ -17,23 +17,22 @@ GRAINS = {"user_events": ((400, 160), (400, 80), (400, 40)), "customer_items": (
 
 
 class Experiment:
-    """``copies``: each point is stored so many times, for leaves that take long to read: answers stay, exhaustive reads grow."""
+    """``doublings``: the stored points are doubled so many times, for leaves that take long to read: answers stay, exhaustive reads grow."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str, mapping: str = "user_events", grain: int = 1, copies: int = 1):
+    def __init__(self, spark: SparkSession, sf_dir: str, mapping: str = "user_events", grain: int = 1, doublings: int = 0):
         read, self.domain = MAPPINGS[mapping]
         cell, slot = GRAINS[mapping][grain]
         bucket = 2_531_250_000 if mapping == "user_events" else DAY
-        self.spark, self.copies, self.points = spark, copies, read(spark, sf_dir)
+        self.spark, self.doublings, self.points = spark, doublings, read(spark, sf_dir)
         self.indexed = QuadTimeIndex(6 if mapping == "user_events" else 8, cell, slot, bucket).build(self.points, self.domain)
         self.maps = attributes.as_map(attributes.trajectory_attributes(self.points))
 
     def stored(self) -> Experiment:
         """Write the index to leaf-clustered tables and go on from those."""
         path = store.scratch(self.spark, "experiment")
-        if self.copies > 1:
-            one = F.explode(F.sequence(F.lit(1), F.lit(self.copies))).alias("copy")
-            self.indexed = Indexed(self.indexed.points.select("*", one), None)
         store.write(self.indexed, path, leaves_per_block=256)
+        for _ in range(self.doublings):
+            self.spark.read.parquet(f"{path}/points").sortWithinPartitions("block", "leaf_no").write.mode("append").partitionBy("block").parquet(f"{path}/points")
         self.indexed = store.read(self.spark, path)
         self.maps.write.parquet(f"{path}/maps")
         self.maps = self.spark.read.parquet(f"{path}/maps")

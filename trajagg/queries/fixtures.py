@@ -66,7 +66,7 @@ class Setting:
         key = (self.spark.sparkContext.applicationId, self.sf_dir, self.mapping, self.index)
         if key not in _built:
             path = store.scratch(self.spark, "index")
-            store.write(self.index.build(self.points, mappings.MAPPINGS[self.mapping][1]), path)
+            store.write(self.index.build(self.points, mappings.MAPPINGS[self.mapping][1]), path, 64 if self.index == INDEX else 1024)
             attrs = attributes.trajectory_attributes(self.points)
             if self.mapping == "customer_items":
                 segments = mappings.load(self.spark, self.sf_dir, "customer").select(F.col("c_custkey").alias("traj_id"), F.col("c_mktsegment").alias("mktsegment"))
