@@ -252,6 +252,37 @@ def test_near_groups_cut_finer(spark, texts, rounds):
     assert got == components_of(texts, 3, 85)
 
 
+def bandless(spark, seeds=(64, 5298)):
+    """Pairs of texts at exactly 0.8 (16 of 20 shingles of five words) whose registers share no band, with copies of other words around them."""
+    rows = []
+    for seed in seeds:
+        rnd = random.Random(seed)
+        words = [f"w{rnd.randrange(10**6)}" for _ in range(24)]
+        rows += [" ".join(words), " ".join(words[:-4]), " ".join(words[:12] + ["other"] * 12)]
+    return list(enumerate(rows))
+
+
+def test_near_links_without_a_band(spark):
+    """Links that no band shows are found by their prefixes."""
+    rows = bandless(spark)
+    sets = hashing.text_shingles(pa.array([t for _, t in rows]), 5)
+    keys = near_dedup.band_keys(np.stack([near_dedup.filled(near_dedup.registers(s)) for s in sets]))
+    assert not (keys[0] == keys[1]).any() and not (keys[3] == keys[4]).any()
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near_dedup.near_groups(frame(spark, rows), 5, 80).collect()}
+    assert got == components_of(rows, 5, 80) and got[1][1] == 0 and got[4][1] == 3
+    kept = {r["doc_id"] for r in near_dedup.drop_near_copies(frame(spark, rows)).collect()}
+    assert kept == {0, 2, 3, 5}
+
+
+@pytest.mark.parametrize("k, percent, listed", [(3, 85, 0), (3, 85, 1 << 18), (5, 80, 5)])
+def test_prefixes_alone_find_every_link(spark, texts, monkeypatch, k, percent, listed):
+    """Without any band the result is the same, whatever is taken as common and however small the blocks are."""
+    monkeypatch.setattr(near_dedup, "LISTED", listed)
+    monkeypatch.setattr(near_dedup, "keyed", lambda reps: reps.select(F.col("rep").alias("key"), "rep"))
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near_dedup.near_groups(frame(spark, texts), k, percent, block=3).collect()}
+    assert got == components_of(texts, k, percent)
+
+
 def test_near_edges(odd, none):
     rows = near_dedup.near_groups(odd).collect()
     assert len(rows) == len(ODD) and {r["component_id"] for r in rows if r["doc_id"] in (3, 4)} == {3}

@@ -7,15 +7,20 @@
    register agrees with probability J).  At J = 0.85 a pair shares no band with probability 4e-7, at 0.8 with 5e-5.
 4. Classes that share a band are candidates.  Pairs inside a band group are not all written out: each round takes one pivot for a group and pairs it with
    the members of other components, so a round is linear in the rows.  Candidates pass a size bound and the collision-corrected Jaccard estimate
-   of their registers (kept down to five standard errors under the limit), then the exact test on full shingle sets.
+   of their registers (kept down to where a pair at the limit falls with probability 2**-MISS_BITS), then the exact test on full shingle sets.
 5. Links are joined into components; groups that are one component are settled.  What is left after ``ROUNDS`` rounds is finished by size.  In groups of up to
    ``BLOCK`` members, members are compared with those of other components by their registers, and only in the first band that a pair shares; members
    with a likely partner are tested on full sets, which gives out one link for each two components that it joins, not one for each pair.
 6. Larger groups (a band that very many unlike texts share) are cut finer: their members meet again in the groups that share one band more, any of their
    other bands, and steps 4 and 5 follow.  A pair at J = 0.85 that shares one band shares no second with probability 8e-7, so each member is written out
    once for each band and never for each pair.  After ``LEVELS`` levels (groups that share four bands, unlike and still larger) pairs of blocks are compared.
+7. Bands find nearly every link, not every one: the rest is exact.  Each set is put in one order of all shingles, rare ones first, and only its first
+   n - ceil(percent * n / 100) + 1 are looked at: two sets at the limit share one of these, whatever the order.  Classes of different components that share one go
+   through the size bound, the bound by the places of the shared shingle, the registers and the full sets.  What is rare is taken from ``SAMPLE`` rows (about; ``LISTED`` shingles at most go
+   last, the others by hash): that sets the cost, never the result.
 
-So no link between different texts is lost once a band is shared, and no group is held by one task.  Tables between steps lie in the shared folder.
+So no link between different texts is lost, but where two shingles have one 64-bit hash or registers fail as seldom as that, and no group is held by one
+task.  Tables between steps lie in the shared folder.
 
 Edge cases: null texts and texts without words have an empty set, are linked with nothing and kept; texts of fewer than k words are one shingle; rows that
 share an id are one node of the link graph; a row with a null id goes with an equal set that has an id, and stands alone otherwise; an empty table gives an empty result; other columns pass
@@ -36,6 +41,7 @@ from .components import components
 from .hashing import U, mix, text_shingles
 
 BUCKETS, MANTISSA, BAND, BANDS, ROUNDS, BLOCK, LEVELS = 128, 10, 5, 25, 2, 2048, 4
+MISS_BITS, SAMPLE, LISTED = 64, 10_000, 1 << 17
 ARROW_ROWS = 2_000
 
 
@@ -82,17 +88,46 @@ def estimate(a: np.ndarray, b: np.ndarray, na, nb) -> np.ndarray:
     return np.where(either > 0, np.maximum(equal - chance, 0) / np.maximum(either, 1), 0.0)
 
 
-def sketches(docs: DataFrame, shingle: int, id_col: str, text_col: str) -> DataFrame:
-    """``id, n, f, regs``: set size, digest of the whole set and registers of each row."""
+def common_shingles(docs: DataFrame, shingle: int, id_col: str, text_col: str) -> tuple[np.ndarray, np.ndarray]:
+    """(sorted hashes, how common each is) of the shingles that most rows of a sample share, ``LISTED`` at most."""
+
+    def run(batches):
+        for b in sliced(batches):
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, U), *text_shingles(b.column(0), shingle)]).view(np.int64))], ["key"])
+
+    share = SAMPLE / max(docs.count(), SAMPLE)
+    some = docs.filter(F.pmod(F.xxhash64(F.col(id_col).cast("long"), F.col(text_col)), F.lit(1 << 30)) < F.lit(int(share * (1 << 30)))).select(F.col(text_col).alias("text"))
+    counts = some.mapInArrow(run, "key long").groupBy("key").count().filter("count > 1").orderBy(F.desc("count"), "key").limit(LISTED).toArrow()
+    keys = counts.column("key").to_numpy().view(U)
+    order = np.argsort(keys)
+    return keys[order], -order.astype(np.int64)  # the first has the highest count
+
+
+def prefix(hashes: np.ndarray, common: tuple[np.ndarray, np.ndarray], percent: int) -> np.ndarray:
+    """The first of a set's shingles in the order of all, so many that a set at the limit holds one of them among its own first ones."""
+    n, (listed, rank) = len(hashes), common
+    first = n - -(-n * percent // 100) + 1 if n else 0
+    at = np.minimum(np.searchsorted(listed, hashes), max(len(listed) - 1, 0))
+    hit = listed[at] == hashes if len(listed) else np.zeros(n, bool)
+    rare = hashes[~hit]
+    return rare[:first] if len(rare) >= first else np.concatenate((rare, hashes[hit][np.argsort(rank[at[hit]])]))[:first]
+
+
+def sketches(docs: DataFrame, shingle: int, percent: int, id_col: str, text_col: str) -> DataFrame:
+    """``id, n, f, regs, first``: set size, digest of the whole set, registers and prefix of each row."""
+    shared = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, shingle, id_col, text_col))
 
     def run(batches):
         for b in sliced(batches):
             sets = text_shingles(b.column(1), shingle)
             whole = [hashlib.sha256(h).digest() for h in sets]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(h) for h in sets], pa.int64()), pa.array(whole, pa.binary()), pa.array([registers(h).tobytes() for h in sets], pa.binary())], ["id", "n", "f", "regs"])
+            firsts = [prefix(h, shared.value, percent) for h in sets]
+            ends = np.cumsum([0, *map(len, firsts)])
+            firsts = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate([np.zeros(0, U), *firsts]).view(np.int64)))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(h) for h in sets], pa.int64()), pa.array(whole, pa.binary()), pa.array([registers(h).tobytes() for h in sets], pa.binary()), firsts], ["id", "n", "f", "regs", "first"])
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(run, "id long, n long, f binary, regs binary")
+    return rows.mapInArrow(run, "id long, n long, f binary, regs binary, first array<bigint>")
 
 
 def shingle_sets(docs: DataFrame, wanted: DataFrame, shingle: int, id_col: str, text_col: str) -> DataFrame:
@@ -134,10 +169,10 @@ def likely(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
 
 
 def pass_mark(ra, rb, na, nb, percent):
-    """Pairs whose estimate lies at most five standard errors (of the registers that are full in either) under the limit."""
-    p = percent / 100
+    """Pairs whose estimate is not so far under the limit (for the registers that are full in either) that one at the limit comes there with probability
+    2**-MISS_BITS at most: exp(-2 * registers * distance**2), by Hoeffding's bound."""
     either = np.maximum(((ra != 0) | (rb != 0)).sum(axis=-1), 1)
-    return estimate(ra, rb, na, nb) >= p - 5 * np.sqrt(p * (1 - p) / either)
+    return estimate(ra, rb, na, nb) >= percent / 100 - np.sqrt(MISS_BITS * np.log(2) / (2 * either))
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -288,6 +323,36 @@ def finer(large: DataFrame, reps: DataFrame) -> DataFrame:
     return rows.join(rows.groupBy("key").agg(F.count("*").alias("m")).filter("m > 1").select("key"), "key").select("key", "rep", "used")
 
 
+def in_places(left: DataFrame, percent: int, block: int) -> DataFrame:
+    """``key, rep, c`` of the prefix rows (key, rep, c, n, pos) that have a partner of another component which sizes and places allow: if the shared shingle is the first that two sets
+    share, they share no more than what follows it in either."""
+    parts = _parts(left)
+    spread = in_blocks(left, block).join(left.select("key", "rep", "n", "pos"), ["key", "rep"]).repartition(parts, "key", "i", "j")
+    a, b = (spread.select("key", "i", "j", *(F.col(c).alias(f"{c}_{side}") for c in ("at", "rep", "c", "n", "pos"))) for side in "ab")
+    fits = "rep_a < rep_b and c_a <> c_b and (i = j or at_a <> at_b)"
+    size = f"least(n_a, n_b) * 100 >= greatest(n_a, n_b) * {percent}"
+    places = f"least(n_a - pos_a, n_b - pos_b) * {100 + percent} >= (n_a + n_b) * {percent}"
+    found = a.join(b, ["key", "i", "j"]).filter(f"{fits} and {size} and {places}")
+    found = found.groupBy("rep_a", "rep_b", "c_a", "c_b").agg(F.min_by("key", "pos_a").alias("key"))  # each pair at the first shingle that it shares
+    return found.select("key", F.explode(F.array(*(F.struct(F.col(f"rep_{x}").alias("rep"), F.col(f"c_{x}").alias("c")) for x in "ab"))).alias("one")).select("key", "one.*").distinct()
+
+
+def prefix_links(docs: DataFrame, reps: DataFrame, labels: DataFrame | None, turn: int, shingle: int, percent: int, id_col: str, text_col: str, block: int) -> DataFrame | None:
+    """The components after the links that no band shows: every pair at the limit shares a shingle of both prefixes."""
+    rows = reps.select("rep", F.posexplode("first").alias("pos", "key"))
+    crowded = rows.groupBy("key").agg(F.count("*").alias("m")).filter("m > 1").select("key")
+    members = stored(rows.join(crowded, "key"), "near-prefixes")
+    left = split_groups(members, labels, turn).select("key", "rep", "c", "pos")
+    left = stored(left.join(reps.select("rep", "n"), "rep"), "near-left")
+    discard(members)
+    near = stored(in_places(left, percent, block), "near-places")
+    found = stored(candidates_left(near, reps, percent, block), "near-likely")
+    sets = stored(shingle_sets(docs, found.select(F.col("rep").alias("id")).distinct(), shingle, id_col, text_col), "near-sets")
+    labels = _joined(block_links(found, reps, sets, percent, block), labels)
+    discard(left, near, found, sets)
+    return labels
+
+
 def _again(new: DataFrame, old: DataFrame) -> DataFrame:
     """``new`` as a table, in place of the table ``old`` that it is made of."""
     made = stored(new, "near-members")
@@ -318,8 +383,8 @@ def near_groups(docs: DataFrame, shingle: int = 3, percent: int = 85, id_col: st
 
 
 def _near_groups(docs: DataFrame, shingle: int, percent: int, id_col: str, text_col: str, rounds: int, block: int) -> DataFrame:
-    rows = stored(sketches(docs, shingle, id_col, text_col), "near-sketches")
-    classes = rows.filter("n > 0 and id is not null").groupBy("n", "f").agg(F.min("id").alias("rep"), F.count("*").alias("size"), F.first("regs").alias("regs"))
+    rows = stored(sketches(docs, shingle, percent, id_col, text_col), "near-sketches")
+    classes = rows.filter("n > 0 and id is not null").groupBy("n", "f").agg(F.min("id").alias("rep"), F.count("*").alias("size"), F.first("regs").alias("regs"), F.first("first").alias("first"))
     reps = stored(classes, "near-classes")
     bands = stored(keyed(reps), "near-bands")
     crowded = bands.groupBy("key").agg(F.count("*").alias("m")).filter("m > 1").select("key")
@@ -357,8 +422,9 @@ def _near_groups(docs: DataFrame, shingle: int, percent: int, id_col: str, text_
         if done:
             break
     discard(members, involved, sets)
+    labels = prefix_links(docs, reps, labels, turn, shingle, percent, id_col, text_col, block)
     copies = reps.filter("size > 1").select("n", "f", "rep")
-    out = rows.drop("regs").join(copies, ["n", "f"], "left").withColumn("rep", F.coalesce("rep", "id"))
+    out = rows.drop("regs", "first").join(copies, ["n", "f"], "left").withColumn("rep", F.coalesce("rep", "id"))
     if labels is not None:
         out = out.join(labels.withColumnRenamed("node", "rep"), "rep", "left").withColumn("rep", F.coalesce("label", "rep"))
     return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.col("rep").alias("component_id"), F.col("id").eqNullSafe(F.col("rep")).alias("kept"))
