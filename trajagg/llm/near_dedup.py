@@ -42,7 +42,7 @@ from .hashing import U, mix, text_shingles
 
 BUCKETS, MANTISSA, BAND, BANDS, ROUNDS, BLOCK, LEVELS = 128, 10, 5, 25, 2, 2048, 4
 MISS_BITS, SAMPLE, LISTED = 64, 10_000, 1 << 17
-ARROW_ROWS = 2_000
+ARROW_ROWS, SLICE = 2_000, 1 << 20  # a worker's hashes take some 60 times the bytes of a slice
 
 
 def registers(hashes: np.ndarray) -> np.ndarray:
@@ -92,7 +92,7 @@ def common_shingles(docs: DataFrame, shingle: int, id_col: str, text_col: str) -
     """(sorted hashes, how common each is) of the shingles that most rows of a sample share, ``LISTED`` at most."""
 
     def run(batches):
-        for b in sliced(batches):
+        for b in sliced(batches, most=SLICE):
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, U), *text_shingles(b.column(0), shingle)]).view(np.int64))], ["key"])
 
     share = SAMPLE / max(docs.count(), SAMPLE)
@@ -118,7 +118,7 @@ def sketches(docs: DataFrame, shingle: int, percent: int, id_col: str, text_col:
     shared = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, shingle, id_col, text_col))
 
     def run(batches):
-        for b in sliced(batches):
+        for b in sliced(batches, most=SLICE):
             sets = text_shingles(b.column(1), shingle)
             whole = [hashlib.sha256(h).digest() for h in sets]
             firsts = [prefix(h, shared.value, percent) for h in sets]
@@ -134,7 +134,7 @@ def shingle_sets(docs: DataFrame, wanted: DataFrame, shingle: int, id_col: str,
     """``id, grams``: the sorted shingle hashes of the wanted ids."""
 
     def run(batches):
-        for b in sliced(batches):
+        for b in sliced(batches, most=SLICE):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([h.tobytes() for h in text_shingles(b.column(1), shingle)], pa.binary())], ["id", "grams"])
 
     wanted = F.broadcast(wanted) if sendable(wanted, "id") else wanted
