@@ -35,3 +35,13 @@ def test_search_for_leaves(spark, sf):
 def test_guarantee(spark, sf):
     g = Experiment(spark, sf, "order_items", 0).guarantee(0.25, 0.05, 60)
     assert g["missed"] <= g["alpha"]
+
+
+def test_granularities_are_computed_one_by_one(spark, sf):
+    """The query's plan joins nothing any more: each granularity was computed by itself, and the session's settings are as before."""
+    from trajagg.queries.catalogue import QUERIES
+
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    made = QUERIES["nmse_by_granularity"](spark, sf)
+    assert "Join" not in made._jdf.queryExecution().optimizedPlan().toString() and made.count() == 3 * 3 * 9
+    assert spark.conf.get("spark.sql.autoBroadcastJoinThreshold") == before
