@@ -283,6 +283,18 @@ def test_prefixes_alone_find_every_link(spark, texts, monkeypatch, k, percent, l
     assert got == components_of(texts, k, percent)
 
 
+def test_prefixes_know_rare_from_shared_over_all_rows(spark):
+    """Six texts each share their first shingle, in a table of which a sample of 10,000 rows would miss many: prefixes hold shingles of one text."""
+    rnd = random.Random(4)
+    word = lambda: f"w{rnd.randrange(10**9)}"
+    rows = []
+    for _ in range(4000):
+        opening = [word() for _ in range(3)]
+        rows += [" ".join(opening + [word() for _ in range(4)]) for _ in range(6)]
+    first = near_dedup.sketches(frame(spark, list(enumerate(rows))), 3, 85, "doc_id", "text").select(F.explode("first").alias("key"))
+    assert first.count() == len(rows) and first.groupBy("key").count().filter("count > 1").count() <= 40
+
+
 def test_near_edges(odd, none):
     rows = near_dedup.near_groups(odd).collect()
     assert len(rows) == len(ODD) and {r["component_id"] for r in rows if r["doc_id"] in (3, 4)} == {3}

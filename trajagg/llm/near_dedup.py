@@ -16,8 +16,9 @@
    once for each band and never for each pair.  After ``LEVELS`` levels (groups that share four bands, unlike and still larger) pairs of blocks are compared.
 7. Bands find nearly every link, not every one: the rest is exact.  Each set is put in one order of all shingles, rare ones first, and only its first
    n - ceil(percent * n / 100) + 1 are looked at: two sets at the limit share one of these, whatever the order.  Classes of different components that share one go
-   through the size bound, the bound by the places of the shared shingle, the registers and the full sets.  What is rare is taken from ``SAMPLE`` rows (about; ``LISTED`` shingles at most go
-   last, the others by hash): that sets the cost, never the result.
+   through the size bound, the bound by the places of the shared shingle, the registers and the full sets.  What is rare is counted over
+   all rows, in ``LISTED`` cells of hashes (a cell's count is that of all its shingles): that sets the cost, never the result.  Counted in a sample, what comes
+   in fewer rows than a sample shows would go first, and the groups that share it would grow with the table.
 
 So no link between different texts is lost, but where two shingles have one 64-bit hash or registers fail as seldom as that, and no group is held by one
 task.  Tables between steps lie in the shared folder.
@@ -36,12 +37,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_rows, by_row, discard, documents, sendable, shuffle_partitions, sliced, stored, without
+from .byte_bpe import packed, unpacked
+from .common import arrow_rows, by_row, discard, documents, sendable, shuffle_partitions, sliced, stored, tidy, without
 from .components import components
 from .hashing import U, mix, text_shingles
 
 BUCKETS, MANTISSA, BAND, BANDS, ROUNDS, BLOCK, LEVELS = 128, 10, 5, 25, 2, 2048, 4
-MISS_BITS, SAMPLE, LISTED = 64, 10_000, 1 << 17
+MISS_BITS, LISTED, PART = 64, 1 << 22, 1 << 16
 ARROW_ROWS, SLICE = 2_000, 1 << 20  # a worker's hashes take some 60 times the bytes of a slice
 
 
@@ -88,34 +90,58 @@ def estimate(a: np.ndarray, b: np.ndarray, na, nb) -> np.ndarray:
     return np.where(either > 0, np.maximum(equal - chance, 0) / np.maximum(either, 1), 0.0)
 
 
-def common_shingles(docs: DataFrame, shingle: int, id_col: str, text_col: str) -> tuple[np.ndarray, np.ndarray]:
-    """(sorted hashes, how common each is) of the shingles that most rows of a sample share, ``LISTED`` at most."""
+def crowding(docs: DataFrame, shingle: int, text_col: str) -> np.ndarray:
+    """uint16[a power of two]: how many rows hold the shingles of each cell (the lowest bits of a hash), counted over all rows, as a logarithm in steps of 1/2048."""
+    cells = 1 << max(LISTED, 1).bit_length() - 1
 
-    def run(batches):
-        for b in sliced(batches, most=SLICE):
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, U), *text_shingles(b.column(0), shingle)]).view(np.int64))], ["key"])
-
-    share = SAMPLE / max(docs.count(), SAMPLE)
-    some = docs.filter(F.pmod(F.xxhash64(F.col(id_col).cast("long"), F.col(text_col)), F.lit(1 << 30)) < F.lit(int(share * (1 << 30)))).select(F.col(text_col).alias("text"))
-    counts = some.mapInArrow(run, "key long").groupBy("key").count().filter("count > 1").orderBy(F.desc("count"), "key").limit(LISTED).toArrow()
-    keys = counts.column("key").to_numpy().view(U)
-    order = np.argsort(keys)
-    return keys[order], -order.astype(np.int64)  # the first has the highest count
+    def count(batches):
+        held, waiting, room = np.zeros(cells, np.uint32), [], 0
 
+        def add():
+            at, n = np.unique(np.concatenate(waiting) & U(cells - 1), return_counts=True)
+            held[at.astype(np.int64)] += n.astype(np.uint32)
 
-def prefix(hashes: np.ndarray, common: tuple[np.ndarray, np.ndarray], percent: int) -> np.ndarray:
-    """The first of a set's shingles in the order of all, so many that a set at the limit holds one of them among its own first ones."""
-    n, (listed, rank) = len(hashes), common
+        for b in sliced(batches, most=SLICE):
+            waiting += text_shingles(b.column(0), shingle)
+            room += b.num_rows and sum(map(len, waiting[-b.num_rows :]))
+            if room > SLICE // 4:
+                add()
+                waiting, room = [], 0
+        if waiting:
+            add()
+        at = np.flatnonzero(held.reshape(-1, min(cells, PART)).any(axis=1))
+        for k in at:
+            yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([packed(held.reshape(-1, min(cells, PART))[k])], pa.binary())], ["part", "counts"])
+        held = None
+        tidy()
+
+    def total(batches):
+        sums: dict[int, np.ndarray] = {}
+        for b in batches:
+            for k, raw in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                sums[k] = sums.get(k, 0) + unpacked(raw, min(cells, PART)).astype(np.uint64)
+        for k, held in sums.items():
+            scaled = np.minimum(np.round(np.log2(held + 1.0) * 2048), 65535).astype(np.uint16)
+            yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([pa.compress(scaled.tobytes(), codec="zstd", asbytes=True)], pa.binary())], ["part", "counts"])
+
+    rows = docs.select(F.col(text_col).alias("text")).mapInArrow(count, "part int, counts binary")
+    made = rows.repartition("part").mapInArrow(total, "part int, counts binary").toArrow()
+    out = np.zeros((-(-cells // PART), min(cells, PART)), np.uint16)
+    for k, raw in zip(*(c.to_pylist() for c in made.columns), strict=True):
+        out[k] = np.frombuffer(pa.decompress(raw, 2 * out.shape[1], codec="zstd"), np.uint16)
+    return out.ravel()
+
+
+def prefix(hashes: np.ndarray, crowd: np.ndarray, percent: int) -> np.ndarray:
+    """The first of a set's shingles in the order of all (by their cells' counts, then by hash), so many that a set at the limit holds one of them among its own first ones."""
+    n = len(hashes)
     first = n - -(-n * percent // 100) + 1 if n else 0
-    at = np.minimum(np.searchsorted(listed, hashes), max(len(listed) - 1, 0))
-    hit = listed[at] == hashes if len(listed) else np.zeros(n, bool)
-    rare = hashes[~hit]
-    return rare[:first] if len(rare) >= first else np.concatenate((rare, hashes[hit][np.argsort(rank[at[hit]])]))[:first]
+    return hashes[np.argsort(crowd[(hashes & U(len(crowd) - 1)).astype(np.int64)], kind="stable")[:first]]
 
 
 def sketches(docs: DataFrame, shingle: int, percent: int, id_col: str, text_col: str) -> DataFrame:
     """``id, n, f, regs, first``: set size, digest of the whole set, registers and prefix of each row."""
-    shared = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, shingle, id_col, text_col))
+    shared = docs.sparkSession.sparkContext.broadcast(crowding(docs, shingle, text_col))
 
     def run(batches):
         for b in sliced(batches, most=SLICE):
