@@ -357,6 +357,19 @@ def test_bytes_as_the_library_has_them(spark, odd, none, texts):
     assert byte_bpe.token_digests(odd).count() == len(ODD) and byte_bpe.token_digests(none).count() == 0
 
 
+def test_frequent_words_are_read_where_they_lie():
+    """The words' table comes to a worker as one run of its final types, and the look-up gives what a dictionary of Python gives."""
+    parts = pa.chunked_array([["the", "of"], ["and", "é", "zu"]]), pa.chunked_array([[[1], [2, 3]], [[4], [5], [6, 7, 8]]], pa.list_(pa.field("element", pa.int32())))
+    raw = byte_bpe.whole(pa.table(parts, names=["word", "ids"]))
+    table = pa.ipc.open_stream(raw).read_all()
+    assert table.column("word").num_chunks == 1 and table.column("ids").type == byte_bpe.INTS
+    assert pa.ipc.open_stream(byte_bpe.whole(pa.table({"word": pa.array([], pa.string()), "ids": pa.array([], byte_bpe.INTS)}))).read_all().num_rows == 0
+    words = pa.array(["zu", "x", "of", "é", "y"])
+    places, held = byte_bpe.found_in(table.column("word").chunk(0), words)
+    assert places.tolist() == [0, 2, 3] and held.tolist() == [4, 1, 3]
+    assert all(len(x) == 0 for x in byte_bpe.found_in(table.column("word").chunk(0), words[:0]))
+
+
 # ---- 8 exact copies ----
 
 
