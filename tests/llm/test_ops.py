@@ -1,17 +1,20 @@
 """The training-data operators against brute force, exact round trips and held-out accuracy, on small tables with every edge case."""
 
 import collections
+import gc
 import hashlib
 import itertools
 import random
 import re
+import time
 import zlib
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
-from trajagg.llm import byte_bpe, chat, exact_dedup, fingerprints, hashing, licenses, mixing, near_dedup, queries, repeats, suffix_array, toxicity, url_filter
+from trajagg.llm import byte_bpe, chat, common, exact_dedup, fingerprints, hashing, licenses, mixing, near_dedup, queries, repeats, suffix_array, toxicity, url_filter
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 FOLD = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -748,3 +751,24 @@ def test_slices_are_bounded():
     b = pa.RecordBatch.from_arrays([pa.array(range(10)), pa.array(["x"] * 5 + ["y" * 3_000_000] * 5)], ["a", "b"])
     parts = list(sliced([b, b.slice(0, 0)], 4))
     assert [p.num_rows for p in parts] == [4, 2, 1, 1, 1, 1, 0] and pa.concat_arrays([p.column(0) for p in parts]).to_pylist() == list(range(10))
+
+
+def test_the_drivers_native_memory_goes_back(spark):
+    """What the JVM has freed outside its heap is the system's again after tidy_driver (in a middle of the C library's blocks it would stay)."""
+    jvm, pid = spark._jvm, spark._jvm.java.lang.ProcessHandle.current().pid()
+
+    def settled():
+        for _ in range(2):
+            gc.collect()
+            jvm.System.gc()
+            time.sleep(0.5)
+        return int(re.search(r"\nPss_Anon:\s+(\d+)", Path(f"/proc/{pid}/smaps_rollup").read_text())[1]) >> 10
+
+    common.tidy_driver(spark)
+    held = [jvm.java.nio.ByteBuffer.allocateDirect(1 << 16) for _ in range(2_000)]  # 125 MB
+    full = settled()
+    del held[:-1]  # the last stays above the others
+    freed = settled()
+    common.tidy_driver(spark)
+    left = settled()
+    assert full - left > 80, (full, freed, left)

@@ -10,6 +10,7 @@ import tempfile
 import uuid
 from contextlib import contextmanager
 
+from py4j.protocol import Py4JError
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -151,8 +152,25 @@ def short_plans(spark: SparkSession):
 
 
 def tidy_driver(spark: SparkSession) -> None:
-    """The driver's garbage goes, in Python and in the JVM, and with it the files of shuffles and broadcasts that nobody reads any more."""
+    """The driver's garbage goes, in Python and in the JVM, and with it the files of shuffles and broadcasts that nobody reads any more; so does native memory
+    that the JVM has freed."""
     tidy()
     spark._jvm.System.gc()
+    trim_jvm(spark)
+
+
+def trim_jvm(spark: SparkSession) -> None:
+    """Give what the driver's JVM has freed outside its heap back to the system: the C library keeps that for its compilers and hundreds of planning threads,
+    and it grows with the number of plans."""
+    jvm, gateway = spark._jvm, spark.sparkContext._gateway
+    try:
+        server = jvm.java.lang.management.ManagementFactory.getPlatformMBeanServer()
+        given = gateway.new_array(jvm.Object, 4)
+        given[0], given[1] = jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand"), "systemTrimNativeHeap"
+        for m in jvm.java.lang.Class.forName("javax.management.MBeanServer").getMethods():  # the server's own class is closed to reflection
+            if m.getName() == "invoke":
+                m.invoke(server, given)
+    except Py4JError:  # another JVM without this command: nothing to trim
+        pass
 
 

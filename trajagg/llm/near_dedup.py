@@ -38,7 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .byte_bpe import packed, unpacked
-from .common import arrow_rows, by_row, discard, documents, sendable, shuffle_partitions, sliced, stored, tidy, without
+from .common import arrow_rows, by_row, discard, documents, sendable, shuffle_partitions, sliced, stored, tidy, tidy_driver, without
 from .components import components
 from .hashing import U, mix, text_shingles
 
@@ -448,6 +448,7 @@ def _near_groups(docs: DataFrame, shingle: int, percent: int, id_col: str, text_
         if done:
             break
     discard(members, involved, sets)
+    tidy_driver(docs.sparkSession)
     labels = prefix_links(docs, reps, labels, turn, shingle, percent, id_col, text_col, block)
     copies = reps.filter("size > 1").select("n", "f", "rep")
     out = rows.drop("regs", "first").join(copies, ["n", "f"], "left").withColumn("rep", F.coalesce("rep", "id"))
